@@ -9,7 +9,7 @@ address in the second person.
 Label model.  A generative model with a hidden label estimates, by expectation
 maximisation over the votes alone, how often each voter speaks for toxic and
 for other documents.  Voters whose votes agree beyond what the hidden label
-explains are correlated; each one's evidence is divided by its total
+explains are correlated; each one's evidence is divided by the root of its total
 correlation, so echoes do not count twice.
 
 Classifier.  A linear model over term indicators is fitted to the posterior
@@ -32,14 +32,18 @@ from graphsketch.llm.common import slices
 from graphsketch.llm.quality_model import held_out, sample_ids
 
 #: Most labelled documents that a fit uses, those of the least seeded hash.
-SAMPLE_DOCS = 12_000
+SAMPLE_DOCS = 10_000
 HOLD_EVERY, HOLD_REST = 5, 0
 THRESHOLD = 0.5
-PREFIXES = range(3, 10)
+PREFIXES = range(4, 8)
 #: Lexicon voters that stand alone; further terms vote in bands.
 SINGLE_VOTERS = 96
 MOST_TERMS = 4096
 LEAST_SUPPORT = 4
+#: Likelihood ratio statistics from which a term votes, and from which it is a column of the linear model.
+STRONG_EVIDENCE, WEAK_EVIDENCE = 30.0, 15.0
+#: Least share of toxic documents among those of a voter's term.
+LEAST_PRECISION = 0.8
 MEMO_WORDS = 300_000
 
 _WORD = re.compile(r"[^\W\d_]+")
@@ -70,15 +74,16 @@ class LabelModel:
     prior: float
 
     def posterior(self, votes: np.ndarray) -> np.ndarray:
-        """P(label 1) for rows of 0/1 votes (0: the voter is silent)."""
-        on = np.log(self.speaks[1] / self.speaks[0]) * self.weight
-        off = np.log((1 - self.speaks[1]) / (1 - self.speaks[0])) * self.weight
-        logit = np.log(self.prior / (1 - self.prior)) + votes @ (on - off) + off.sum()
+        """P(label 1) for rows of 0/1 votes; a voter's 0 is an abstention and no evidence."""
+        logit = np.log(self.prior / (1 - self.prior)) + votes @ (np.log(self.speaks[1] / self.speaks[0]) * self.weight)
         return 1 / (1 + np.exp(-np.clip(logit, -500, 500)))
 
 
-def fit_label_model(votes: np.ndarray, first_guess: np.ndarray, rounds: int = 25) -> LabelModel:
-    """Expectation maximisation over the votes from a first guess of the labels, then again with the correlations found."""
+def fit_label_model(votes: np.ndarray, first_guess: np.ndarray, echoes: np.ndarray, rounds: int = 25) -> LabelModel:
+    """Expectation maximisation over the votes from a first guess of the labels, then again with the correlations found.
+
+    Only voters in ``echoes`` lose weight to correlation.
+    """
     n, m = votes.shape
     weight, p = np.ones(m), first_guess.astype(float)
     model = LabelModel(np.full((2, m), 0.5), weight, 0.5)
@@ -88,20 +93,21 @@ def fit_label_model(votes: np.ndarray, first_guess: np.ndarray, rounds: int = 25
         speaks = np.clip(speaks, 1e-4, 1 - 1e-4)
         model = LabelModel(speaks, weight, float(np.clip(one / max(n, 1), 0.005, 0.5)))
         if turn == rounds // 2:
-            weight = 1 / correlations(votes, p, speaks).sum(axis=1)
+            weight = 1 / np.sqrt(correlations(votes, p, speaks).sum(axis=1))
+            weight[~echoes] = 1
             model = LabelModel(speaks, weight, model.prior)
         p = model.posterior(votes)
     return model
 
 
 def correlations(votes: np.ndarray, p: np.ndarray, speaks: np.ndarray, least: float = 0.2) -> np.ndarray:
-    """Absolute correlation of each pair of voters given the hidden label; weak ones count as zero, a voter's own is 1."""
+    """Positive correlation of each pair of voters given the hidden label; weak ones count as zero, a voter's own is 1."""
     n = len(votes)
     mean = p[:, None] * speaks[1] + (1 - p[:, None]) * speaks[0]
     rest = votes - mean
     cov = rest.T @ rest / max(n, 1)
     spread = np.sqrt(np.maximum(np.diag(cov), 1e-12))
-    out = np.abs(cov / np.outer(spread, spread))
+    out = cov / np.outer(spread, spread)
     out[out < least] = 0
     np.fill_diagonal(out, 1)
     return out
@@ -161,7 +167,14 @@ def fit(texts: list[str], labels: np.ndarray) -> Scorer:
     def lift(t: str) -> float:
         return float(np.log((ones[t] + 0.1) / (n1 + 1)) - np.log((zeros[t] + 0.5) / (n0 + 1)))
 
-    strong = sorted((t for t, k in ones.items() if k >= LEAST_SUPPORT and k > 2 * zeros[t]), key=lambda t: (-ones[t] * lift(t), t))
+    def evidence(t: str) -> float:
+        """Likelihood ratio statistic of the term against no connection with the label."""
+        seen = np.array([[ones[t], n1 - ones[t]], [zeros[t], n0 - zeros[t]]], float)
+        expected = seen.sum(axis=1, keepdims=True) * seen.sum(axis=0) / seen.sum()
+        return float(2 * (seen * np.log(np.maximum(seen, 1e-9) / np.maximum(expected, 1e-9))).sum())
+
+    frequent = {t: evidence(t) for t, k in ones.items() if k >= LEAST_SUPPORT and k > 2 * zeros[t] * n1 / n0}
+    strong = sorted((t for t, g in frequent.items() if g >= STRONG_EVIDENCE and ones[t] >= LEAST_PRECISION * (ones[t] + zeros[t])), key=lambda t: (-frequent[t], t))
     # a prefix and its longer prefixes speak in the same documents: one of them votes
     seen: dict[tuple[int, int, str], str] = {}
     voters = [t for t in strong if seen.setdefault((ones[t], zeros[t], t[:3]), t) == t]
@@ -169,16 +182,19 @@ def fit(texts: list[str], labels: np.ndarray) -> Scorer:
     bands: dict[str, int] = {t: SINGLE_VOTERS + int(np.clip(lift(t), 0, 7)) for t in banded}
     place = {t: i for i, t in enumerate(single)} | bands
     names = tuple(PATTERNS)
-    votes = np.zeros((len(texts), SINGLE_VOTERS + 8 + len(names)))
+    # the last voter speaks where the whole lexicon is silent
+    votes = np.zeros((len(texts), SINGLE_VOTERS + 8 + len(names) + 1))
     for i, (terms, text) in enumerate(zip(terms_of, texts, strict=True)):
         for t in terms & place.keys():
             votes[i, place[t]] = 1
         for k, name in enumerate(names):
             votes[i, SINGLE_VOTERS + 8 + k] = bool(text) and PATTERNS[name].search(text) is not None
     lexicon = votes[:, : SINGLE_VOTERS + 8].sum(axis=1)
-    model = fit_label_model(votes, np.where(lexicon > 0, 0.9, 0.02))
+    votes[:, -1] = lexicon == 0
+    model = fit_label_model(votes, np.where(lexicon > 0, 0.9, 0.02), np.arange(votes.shape[1]) < votes.shape[1] - 1)
     soft = model.posterior(votes)
-    weak = sorted((t for t, k in (ones + zeros).items() if k >= 8 and t not in place), key=lambda t: (-abs(lift(t)) * min(ones[t] + zeros[t], 50), t))
+    rest = {t: g for t, g in frequent.items() if g >= WEAK_EVIDENCE and ones[t] >= 0.6 * (ones[t] + zeros[t]) and t not in place}
+    weak = sorted(rest, key=lambda t: (-rest[t], t))
     column = {t: i for i, t in enumerate(dict.fromkeys([*strong, *weak][:MOST_TERMS]))}
     for name in names:
         column[f"\0{name}"] = len(column)
