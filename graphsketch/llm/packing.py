@@ -11,10 +11,10 @@ rests fit together.
 
 from __future__ import annotations
 
+import json
 import os
 import re
 from collections.abc import Callable, Iterator
-from itertools import repeat
 
 import numpy as np
 import pandas as pd
@@ -29,14 +29,8 @@ GROUP_DOCS = 4096
 #: A cut never leaves a piece below so many tokens, unless it already was.
 LEAST_PIECE = 32
 END_ID = 1
-#: Distinct text units that a worker remembers.
-MEMO_UNITS = 400_000
-
-#: A unit is one optional space and a run of other characters, or white space
-#: as the vocabulary's own splitting takes it: its ids don't depend on the rest.
-_UNIT = re.compile(r" ?\S+|\s+(?!\S)|\s+")
-#: Where Python's white space differs from the vocabulary's, and its special token.
-_WHOLE = re.compile(r"[\x1c-\x1f]|<\|")
+#: White space on which regular expression engines differ.
+_ODD_SPACE = re.compile(r"[\x1c-\x1f]")
 
 PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
 
@@ -132,34 +126,46 @@ def _dissolve(open_: list[list[tuple[int, int, int]]], capacity: int, least_piec
     return [s for s in order if s]
 
 
-def unit_encoder(path: str) -> Callable[[list[str]], list[np.ndarray]]:
-    """Whole texts to ids of the vocabulary file, remembering the ids of units."""
+def merge_ranks(model: dict) -> dict[bytes, int] | None:
+    """Ranks by byte string, if the vocabulary is a byte-level BPE whose ids follow the order of its merges."""
+    if model["model"]["type"] != "BPE" or (model.get("pre_tokenizer") or {}).get("type") != "ByteLevel" or model.get("normalizer") or model["pre_tokenizer"]["add_prefix_space"]:
+        return None
+    # the format writes printable bytes as themselves and the others, in order, from 256 on
+    shown = [b for b in range(256) if chr(b).isprintable() and b not in (0x20, 0xA0, 0xAD)]
+    letters = {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in shown)}
+    added = {t["content"] for t in model["added_tokens"]}
+    ranks = {bytes(letters[c] for c in token): i for token, i in model["model"]["vocab"].items() if token not in added}
+    merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["model"]["merges"]]
+    made = [model["model"]["vocab"][a + b] for a, b in merges]
+    return ranks if made == sorted(made) and len(made) + 256 == len(ranks) else None
+
+
+def encoder(path: str) -> Callable[[list[str]], list[np.ndarray]]:
+    """Whole texts to the ids that the vocabulary file gives them, special tokens not added.
+
+    A byte-level vocabulary runs on a faster encoder of the same merges; texts
+    that hold an added token's string, or white space on which regular
+    expressions differ, and other vocabularies run on the file's own library.
+    """
     os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+    from graphsketch import _tokenizer_assets
+    import tiktoken
     from tokenizers import Tokenizer
 
     tokenizer = Tokenizer.from_file(path)
-    narrow = tokenizer.get_vocab_size() <= 1 << 16
-    kind = np.dtype("<u2" if narrow else "<u4")
-    memo: dict[str, bytes] = {}
-
-    def encode(texts: list[str]) -> list[np.ndarray]:
-        if len(memo) > MEMO_UNITS:
-            memo.clear()
-        cut = [None if _WHOLE.search(t) else _UNIT.findall(t) for t in texts]
-        new = list({u for units in cut if units for u in units if u not in memo})
-        for at in range(0, len(new), 4096):
-            part = new[at : at + 4096]
-            for unit, found in zip(part, tokenizer.encode_batch(part, add_special_tokens=False), strict=True):
-                memo[unit] = np.array(found.ids, kind).tobytes()
-        out = []
-        for text, units in zip(texts, cut, strict=True):
-            if units is None:
-                out.append(np.array(tokenizer.encode(text, add_special_tokens=False).ids, kind))
-            else:
-                out.append(np.frombuffer(b"".join(map(memo.__getitem__, units)), kind))
-        return out
+    with open(path, encoding="utf-8") as file:
+        model = json.load(file)
+    kind = np.dtype("<u2" if tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
+    ranks = merge_ranks(model)
+    added = [t["content"] for t in model["added_tokens"]]
+    fast = tiktoken.Encoding("merges", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}) if ranks else None
+
+    def one(text: str) -> np.ndarray:
+        if fast is None or any(t in text for t in added) or _ODD_SPACE.search(text):
+            return np.array(tokenizer.encode(text, add_special_tokens=False).ids, kind)
+        return fast.encode_to_numpy(text, disallowed_special=()).astype(kind)
 
-    return encode
+    return lambda texts: [one(t) for t in texts]
 
 
 def token_counts_dtype(width: int) -> np.dtype:
@@ -170,7 +176,7 @@ def tokenize(docs: DataFrame, vocabulary: str, groups: int, id_col: str = "doc_i
     """``(doc_id, group_no, width, ids)``: the ids of each text and the end id, packed in ``width`` bytes each."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = unit_encoder(vocabulary)
+        encode = encoder(vocabulary)
         for batch in slices(batches, 256):
             found = encode(["" if t is None else t for t in batch.column(2).to_pylist()])
             ids = [np.r_[x, np.array([end_id], x.dtype)].tobytes() for x in found]
