@@ -156,6 +156,14 @@ def ship_weeks(spark: SparkSession, sf_dir: str, nations: int | None = None) ->
     return SampleMatrix(dense(sums.join(F.broadcast(keys), "nation").select("row_id", "var_id", "value"), rows, keys.select("var_id")))
 
 
+def return_weeks(spark: SparkSession, sf_dir: str) -> SampleMatrix:
+    """Shipped quantity per seven-day bin and return flag."""
+    week = F.floor(F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ'1992-01-01 00:00:00', l_shipdate) / 604800")).cast("long")
+    sums = _table(spark, sf_dir, "lineitem").groupBy(week.alias("row_id"), F.col("l_returnflag").alias("flag")).agg(F.sum("l_quantity").alias("value"))
+    keys = sums.select("flag").distinct().select("flag", (F.row_number().over(Window.orderBy("flag")) - 1).alias("var_id"))
+    return SampleMatrix(dense(sums.join(F.broadcast(keys), "flag").select("row_id", "var_id", "value"), sums.select("row_id").distinct(), keys.select("var_id")))
+
+
 def ship_days(spark: SparkSession, sf_dir: str, suppliers: int | None = None) -> SampleMatrix:
     """Shipped quantity per day and supplier."""
     day = F.floor(F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ'1992-01-01 00:00:00', l_shipdate) / 86400")).cast("long")
@@ -184,6 +192,7 @@ FIXTURES = {
     "doc_terms": document_terms,
     "ship_week_nation": ship_weeks,
     "ship_day_supplier": ship_days,
+    "ship_week_flag": return_weeks,
     "planted_noise": planted_noise,
 }
 
