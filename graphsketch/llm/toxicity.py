@@ -50,7 +50,7 @@ _WORD = re.compile(r"[^\W\d_]+")
 PATTERNS = {
     "shouting": re.compile(r"!{2,}"),
     "capitals": re.compile(r"\b[A-Z]{6,}\b"),
-    "pressed": re.compile(r"([A-Za-z])\1{3,}"),
+    "pressed": re.compile(r"([A-Za-z])\1{5,}"),
     "masked": re.compile(r"\b[A-Za-z]+[*@$#]+[A-Za-z]+\b"),
     "address": re.compile(r"\byou(?:'re| are)\b", re.IGNORECASE),
 }
@@ -158,11 +158,28 @@ class Scorer:
 def fit(texts: list[str], labels: np.ndarray) -> Scorer:
     """Voters, label model and linear model from labelled texts."""
     ones, zeros = Counter(), Counter()
-    words = [words_of(t) for t in texts]
-    terms_of = [{t for w in ws for t in word_terms(w)} for ws in words]
-    for terms, y in zip(terms_of, labels, strict=True):
-        (ones if y else zeros).update(terms)
     n1, n0 = max(1, int(labels.sum())), max(1, int(len(labels) - labels.sum()))
+    # only terms of toxic documents can become voters: the others are never counted
+    for text, y in zip(texts, labels, strict=True):
+        if y:
+            ones.update({t for w in words_of(text) for t in word_terms(w)})
+    ones = Counter({t: k for t, k in ones.items() if k >= LEAST_SUPPORT})
+    memo: dict[str, tuple[str, ...]] = {}
+
+    def known_terms(text: str) -> set[str]:
+        if len(memo) > MEMO_WORDS:
+            memo.clear()
+        out: set[str] = set()
+        for word in words_of(text):
+            hit = memo.get(word)
+            if hit is None:
+                hit = memo[word] = tuple(t for t in word_terms(word) if t in ones)
+            out.update(hit)
+        return out
+
+    for text, y in zip(texts, labels, strict=True):
+        if not y:
+            zeros.update(known_terms(text))
 
     def lift(t: str) -> float:
         return float(np.log((ones[t] + 0.1) / (n1 + 1)) - np.log((zeros[t] + 0.5) / (n0 + 1)))
@@ -173,7 +190,9 @@ def fit(texts: list[str], labels: np.ndarray) -> Scorer:
         expected = seen.sum(axis=1, keepdims=True) * seen.sum(axis=0) / seen.sum()
         return float(2 * (seen * np.log(np.maximum(seen, 1e-9) / np.maximum(expected, 1e-9))).sum())
 
-    frequent = {t: evidence(t) for t, k in ones.items() if k >= LEAST_SUPPORT and k > 2 * zeros[t] * n1 / n0}
+    # a prefix that one whole word explains says no more than that word, and less exactly
+    explained = {t for w, k in ones.items() if not w.endswith("+") for t in word_terms(w)[1:] if k >= 0.8 * ones.get(t, k)}
+    frequent = {t: evidence(t) for t, k in ones.items() if t not in explained and k >= LEAST_SUPPORT and k > 2 * zeros[t] * n1 / n0}
     strong = sorted((t for t, g in frequent.items() if g >= STRONG_EVIDENCE and ones[t] >= LEAST_PRECISION * (ones[t] + zeros[t])), key=lambda t: (-frequent[t], t))
     # a prefix and its longer prefixes speak in the same documents: one of them votes
     seen: dict[tuple[int, int, str], str] = {}
@@ -184,8 +203,8 @@ def fit(texts: list[str], labels: np.ndarray) -> Scorer:
     names = tuple(PATTERNS)
     # the last voter speaks where the whole lexicon is silent
     votes = np.zeros((len(texts), SINGLE_VOTERS + 8 + len(names) + 1))
-    for i, (terms, text) in enumerate(zip(terms_of, texts, strict=True)):
-        for t in terms & place.keys():
+    for i, text in enumerate(texts):
+        for t in known_terms(text) & place.keys():
             votes[i, place[t]] = 1
         for k, name in enumerate(names):
             votes[i, SINGLE_VOTERS + 8 + k] = bool(text) and PATTERNS[name].search(text) is not None
@@ -199,8 +218,8 @@ def fit(texts: list[str], labels: np.ndarray) -> Scorer:
     for name in names:
         column[f"\0{name}"] = len(column)
     scorer = Scorer(column, np.zeros(len(column)), 0.0)
-    memo: dict[str, tuple[int, ...]] = {}
-    rows = [np.array(sorted(scorer.columns_of(t, memo)), int) for t in texts]
+    columns: dict[str, tuple[int, ...]] = {}
+    rows = [np.array(sorted(scorer.columns_of(t, columns)), int) for t in texts]
     scorer.weights, scorer.bias = fit_linear(rows, soft, len(column))
     return scorer
 
