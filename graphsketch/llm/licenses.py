@@ -151,13 +151,14 @@ def scan_text(text: str | None, license_file: bool, least: float = LEAST_COSINE)
     return best if best[1] >= least else (None, best[1], None)
 
 
-def scan(files: DataFrame, path_col: str = "path", text_col: str = "text", least: float = LEAST_COSINE) -> DataFrame:
+def scan(files: DataFrame, path_col: str = "path", text_col: str = "text", least: float = LEAST_COSINE, texts: bool = True) -> DataFrame:
     """Each row of ``files`` with ``own_license, cosine, passage`` added.
 
     A null or empty text has no license and cosine 0.  Repeated rows get equal
-    results; input columns of the three names are replaced.
+    results; input columns of the three names are replaced.  Without ``texts``
+    the text column is left out.
     """
-    others = [f for f in files.schema.fields if f.name not in ("own_license", "cosine", "passage")]
+    others = [f for f in files.schema.fields if f.name not in ("own_license", "cosine", "passage") and (texts or f.name != text_col)]
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n = len(others)
@@ -174,7 +175,7 @@ def scan(files: DataFrame, path_col: str = "path", text_col: str = "text", least
 
 
 def _parent(path: Column) -> Column:
-    return F.when(F.instr(path, "/") > 0, F.regexp_replace(path, r"/[^/]*$", "")).otherwise(F.lit(""))
+    return F.when(F.instr(path, "/") > 0, F.regexp_replace(path, r"/[^/]*$", "")).when(path.isNotNull(), F.lit(""))
 
 
 def inherit(scanned: DataFrame, path_col: str = "path") -> DataFrame:
@@ -199,9 +200,9 @@ def inherit(scanned: DataFrame, path_col: str = "path") -> DataFrame:
     return joined.select(*[F.col(f"`{c}`") for c in scanned.columns if c not in ("license", "license_from")], F.coalesce("own_license", "s.l").alias("license"), F.when(own, path).otherwise(F.col("s.p")).alias("license_from"))
 
 
-def license_scan(files: DataFrame, path_col: str = "path", text_col: str = "text", least: float = LEAST_COSINE) -> DataFrame:
+def license_scan(files: DataFrame, path_col: str = "path", text_col: str = "text", least: float = LEAST_COSINE, texts: bool = True) -> DataFrame:
     """Scan and inheritance in one; an empty table gives no rows."""
-    return inherit(scan(files, path_col, text_col, least), path_col)
+    return inherit(scan(files, path_col, text_col, least, texts), path_col)
 
 
 def document_paths(docs: DataFrame) -> DataFrame:

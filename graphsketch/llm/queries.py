@@ -53,7 +53,7 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = licenses.license_scan(licenses.document_paths(table(spark, sf_dir, "documents")))
+    found = licenses.license_scan(licenses.document_paths(table(spark, sf_dir, "documents")), texts=False)
     return found.select("doc_id", "path", "own_license", "cosine", "passage", "license", "license_from")
 
 
