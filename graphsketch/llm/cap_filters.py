@@ -100,8 +100,11 @@ class ProductCodes:
         return row[order], code[order]
 
 
-def bucket_links(unit: np.ndarray, lists: list[np.ndarray], copies: np.ndarray, side: np.ndarray, own: int, threshold: float) -> tuple[np.ndarray, np.ndarray]:
-    """Per vector of one bucket: linked copies that count here, and the first of its linked set."""
+def bucket_links(unit: np.ndarray, lists: list[np.ndarray], copies: np.ndarray, side: np.ndarray, cross: bool, own: int, threshold: float) -> tuple[np.ndarray, np.ndarray]:
+    """Per vector of one bucket: linked copies that count here, and the first of its linked set.
+
+    With ``cross`` only pairs of different sides meet.
+    """
     n = len(unit)
     links, parent = np.zeros(n, np.int64), np.arange(n)
     least = [x[x < own] for x in lists]
@@ -109,10 +112,7 @@ def bucket_links(unit: np.ndarray, lists: list[np.ndarray], copies: np.ndarray,
     mine, theirs = np.full((n, width), -1, np.int64), np.full((n, width), -2, np.int64)
     for i, x in enumerate(least):
         mine[i, : len(x)] = theirs[i, : len(x)] = x
-    a, b = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
-    cross = len(a) > 0 and len(b) > 0
-    if not cross:
-        a = b = np.arange(n)
+    a, b = (np.flatnonzero(side == 0), np.flatnonzero(side == 1)) if cross else (np.arange(n), np.arange(n))
     for at in range(0, len(a), 512):
         rows = a[at : at + 512]
         i, j = np.nonzero(unit[rows] @ unit[b].T >= threshold)
@@ -181,7 +181,7 @@ def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan], t
             x /= np.linalg.norm(x, axis=1, keepdims=True)
             ids, copies = got.column("id").to_numpy(), got.column("copies").to_numpy()
             lists = [np.frombuffer(v.as_py(), "<i8") for v in got.column("caps")]
-            links, parent = bucket_links(x, lists, copies, got.column("side").to_numpy(), held[0].column(1)[0].as_py(), threshold)
+            links, parent = bucket_links(x, lists, copies, got.column("side").to_numpy(), held[0].column(2)[0].as_py() != held[0].column(3)[0].as_py(), held[0].column(1)[0].as_py(), threshold)
             hit = np.flatnonzero((links > 0) | (parent != np.arange(len(ids))))
             return pa.RecordBatch.from_arrays([pa.array(ids[hit]), pa.array(links[hit]), pa.array(ids[parent[hit]])], ["id", "links", "other"])
 

@@ -141,8 +141,8 @@ def unite(parent: np.ndarray, a: np.ndarray, b: np.ndarray) -> None:
 def spanning_links(group: np.ndarray, side: np.ndarray, codes: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Spanning links of the pairs within the radius, over several whole groups.
 
-    ``group`` holds sorted group numbers.  In a group that has both sides, only
-    pairs of different sides are wanted; else all pairs are.
+    ``group`` holds sorted group numbers.  In a group that has both sides, pairs
+    of different sides are enough; else all pairs are wanted.
     """
     parent = np.arange(len(codes))
     starts = np.flatnonzero(np.r_[True, group[1:] != group[:-1]])
