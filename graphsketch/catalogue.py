@@ -276,7 +276,7 @@ def k_lambda_cv_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     grams = connectivity.standardized(grams)
     lams = precision.lambda_grid(moments.combined(grams).cov, 0)
     scores = precision.cv_scores(grams, 0, lams)
-    return spark.createDataFrame([(float(lams[i]), f, float(scores[f, i])) for f in range(len(grams)) for i in range(len(lams))], "lambda double, fold int, mse double")
+    return spark.createDataFrame([(float(lams[i]), f, float(scores[f, i])) for f in range(len(grams)) for i in range(len(lams)) if np.isfinite(scores[f, i])], "lambda double, fold int, mse double")
 
 
 @query("k_degree_estimate", f"{_FIT} SELECT CAST(j AS INTEGER) AS j, CAST(len(list_filter(col, lambda v: v <> 0)) AS INTEGER) AS s_hat FROM theta")

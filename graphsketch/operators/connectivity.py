@@ -53,15 +53,17 @@ class ColumnMemo:
 class Neighbourhoods:
     """Screened neighbours of vertices, each computed once.
 
-    ``support`` removes the bias of the entries in the regression's support;
-    ``full`` of all entries, which takes every column; ``raw`` of none.  With
+    ``raw`` compares the estimated entries themselves, which comes nearest to
+    the published error rates; ``support`` removes the bias of the entries in
+    the regression's support; ``full`` of all entries, which takes every column
+    and at this threshold leaves hardly any component closed.  With
     ``explored`` a vertex's own column decides; ``and`` also asks its
     neighbours'; ``or`` takes either, which needs all columns.
     """
 
     memo: ColumnMemo
     tau: float
-    mode: str = "support"
+    mode: str = "raw"
     symmetric: str = "explored"
     known: dict[int, frozenset[int]] = field(default_factory=dict)
     directed: dict[int, frozenset[int]] = field(default_factory=dict)
@@ -163,7 +165,7 @@ def run_sketch(around: Neighbourhoods, d: int, s: int, eps: float, seed: int = 0
     return {"decision": Decision.REJECT, "levels": len(plan), "level_hit": None, "witness": [], "visited": visited}
 
 
-def sketch_test(x: SampleMatrix, s: int | None = None, eps: float | None = None, tau: float | None = None, lam: float | None = None, mode: str = "support", growth: str = "lazy", symmetric: str = "explored", log_base: str | float = fm.E, seed: int = 0, engine: str = "auto", scale: bool = True, folds: int = 10, grid: int = 50) -> DataFrame:
+def sketch_test(x: SampleMatrix, s: int | None = None, eps: float | None = None, tau: float | None = None, lam: float | None = None, mode: str = "raw", growth: str = "lazy", symmetric: str = "explored", log_base: str | float = fm.E, seed: int = 0, engine: str = "auto", scale: bool = True, folds: int = 10, grid: int = 50) -> DataFrame:
     """One-row result of the sketch connectivity test.
 
     What is not given is estimated: the penalty by cross-validation of the first
@@ -190,7 +192,7 @@ def sketch_test_moments(spark: SparkSession, grams: list[Moments], s: int | None
     return result_frame(spark, row)
 
 
-def connectivity_row(grams: list[Moments], s: int | None = None, eps: float | None = None, tau: float | None = None, lam: float | None = None, mode: str = "support", growth: str = "lazy", symmetric: str = "explored", log_base: str | float = fm.E, seed: int = 0, spark: SparkSession | None = None, grid: int = 50) -> tuple[tuple, Neighbourhoods]:
+def connectivity_row(grams: list[Moments], s: int | None = None, eps: float | None = None, tau: float | None = None, lam: float | None = None, mode: str = "raw", growth: str = "lazy", symmetric: str = "explored", log_base: str | float = fm.E, seed: int = 0, spark: SparkSession | None = None, grid: int = 50) -> tuple[tuple, Neighbourhoods]:
     whole = combined(grams)
     lam = choose_lambda(grams, grid=grid) if lam is None else lam
     memo = ColumnMemo(whole, lam, spark)

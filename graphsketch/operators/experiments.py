@@ -53,7 +53,7 @@ def fold_moments(x: np.ndarray, folds: int) -> list[Moments]:
     return [Moments(len(p), p.T @ p, p.sum(axis=0)) for p in parts]
 
 
-def run_trial(x: np.ndarray, method: str, alpha: float = 0.05, folds: int = 10, grid: int = 50, seed: int = 0, mode: str = "support", reps: int = 200) -> dict[str, object]:
+def run_trial(x: np.ndarray, method: str, alpha: float = 0.05, folds: int = 10, grid: int = 50, seed: int = 0, mode: str = "raw", reps: int = 200) -> dict[str, object]:
     """One method on one data matrix, tuned as the published experiment tunes it."""
     n, d = x.shape
     start = time.perf_counter()
@@ -70,7 +70,7 @@ def run_trial(x: np.ndarray, method: str, alpha: float = 0.05, folds: int = 10,
     return dict(zip(RESULT_FIELDS, row, strict=True)) | {"seconds": time.perf_counter() - start}
 
 
-def run_trials(trials: DataFrame, seed: int = 0, folds: int = 10, grid: int = 50, mode: str = "support") -> DataFrame:
+def run_trials(trials: DataFrame, seed: int = 0, folds: int = 10, grid: int = 50, mode: str = "raw") -> DataFrame:
     """Adds outcome and cost to each trial; trials are spread over all tasks."""
 
     def kernel(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

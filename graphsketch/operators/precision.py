@@ -175,19 +175,28 @@ def lambda_grid(cov: np.ndarray, vertex: int, size: int = 50, ratio: float = 100
     return top * np.logspace(0, -math.log10(ratio), size)
 
 
-def cv_scores(grams: list[Moments], vertex: int, grid: np.ndarray, center: bool = True) -> np.ndarray:
-    """Mean squared prediction error of ``vertex``, per fold and penalty, from fold moments alone."""
+def cv_scores(grams: list[Moments], vertex: int, grid: np.ndarray, center: bool = True, patience: int = 8) -> np.ndarray:
+    """Mean squared prediction error of ``vertex``, per fold and penalty, from fold moments alone.
+
+    The grid is walked from the largest penalty on, all folds at once; the walk
+    ends once the least mean lies ``patience`` penalties back, and the scores
+    of the smaller penalties, whose fits would cost most, are infinite.
+    """
     from graphsketch.operators.moments import combined
 
-    out = np.zeros((len(grams), len(grid)))
-    for f, held in enumerate(grams):
-        rest = combined([g for i, g in enumerate(grams) if i != f], center)
-        m = rest.mean if center else np.zeros_like(rest.mean)
-        second = held.cov / held.n - np.outer(held.mean, m) / held.n - np.outer(m, held.mean) / held.n + np.outer(m, m)
-        b, _ = est.lasso_columns(rest.cov, np.full(len(grid), vertex), grid, tol=1e-7)
+    rests = [combined([g for i, g in enumerate(grams) if i != f], center) for f in range(len(grams))]
+    covs = np.stack([r.cov for r in rests])
+    means = np.stack([r.mean if center else np.zeros_like(r.mean) for r in rests])
+    seconds = np.stack([h.cov / h.n - np.outer(h.mean, m) / h.n - np.outer(m, h.mean) / h.n + np.outer(m, m) for h, m in zip(grams, means, strict=True)])
+    out = np.full((len(grams), len(grid)), np.inf)
+    b = np.zeros(covs.shape[:2])
+    for g, lam in enumerate(grid):
+        b = est.lasso_over_folds(covs, vertex, float(lam), b)
         r = -b
-        r[vertex] = 1.0
-        out[f] = (r * (second @ r)).sum(axis=0)
+        r[:, vertex] = 1.0
+        out[:, g] = np.einsum("fk,fkl,fl->f", r, seconds, r)
+        if g - int(out[:, : g + 1].mean(axis=0).argmin()) >= patience:
+            break
     return out
 
 
