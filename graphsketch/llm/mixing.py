@@ -89,8 +89,8 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     sized = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.xxhash64(text).alias("body"), word_count(text).alias("size"), F.col(f"`{source_col}`").cast("string").alias("source"))
     sized = materialize(sized, "mix-sizes")
     shards = max(1, -(-sized.count() // shard_docs))
-    turn = F.xxhash64(F.lit(seed), F.col("doc_id"), F.col("body"))
-    sized = sized.withColumn("turn", turn).withColumn("shard", F.pmod(F.xxhash64(F.lit(seed + 1), "turn"), F.lit(shards)).cast("int"))
+    turn = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.col("body").cast("string"), F.lit(""))))
+    sized = sized.withColumn("turn", turn).withColumn("shard", F.pmod(F.conv(F.substring("turn", 1, 13), 16, 10).cast("long"), F.lit(shards)).cast("int"))
     cells = sized.groupBy("source", "shard").agg(F.sum("size").alias("size"))
     targets = source_targets(cells, most_repeats=most_repeats)
     blocks = F.sum("source_size").over(Window.partitionBy("one")) / block_words
@@ -102,7 +102,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     owed = F.when(F.col("blocks") > 0, F.col("quota") * block_words).otherwise(F.when(F.row_number().over(Window.partitionBy("source").orderBy(F.desc("size"), "shard")) == 1, F.round("target")).otherwise(0))
     dealt = materialize(dealt.select(F.col("source").alias("q_source"), F.col("shard").alias("q_shard"), F.col("size").alias("cell_size"), "source_size", "target", owed.cast("long").alias("owed")), "mix-quotas")
     placed = sized.join(dealt, sized["source"].eqNullSafe(F.col("q_source")) & (F.col("shard") == F.col("q_shard")))
-    lane = Window.partitionBy("source", "shard").orderBy("turn", "doc_id", "body").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    lane = Window.partitionBy("source", "shard").orderBy("turn", "size", "body").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     rounds = F.when(F.col("cell_size") > 0, F.floor(F.col("owed") / F.col("cell_size"))).otherwise(0)
     before = F.sum("size").over(lane) - F.col("size")
     partly = F.greatest(F.lit(0), F.least(F.col("size"), F.col("owed") - rounds * F.col("cell_size") - before))

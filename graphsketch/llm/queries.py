@@ -70,8 +70,61 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_license_scan": op10_license_scan,
 }
 
+_WORD = r"[^\x20\x09-\x0D]+"
+_NOTICES = "cookies?|javascript|terms of (?:use|service)|privacy policy|all rights reserved|sign (?:in|up)|log ?in|subscribe|newsletter|click here|read more|share this|powered by|skip to content"
+
+#: Base measures by windows over word positions, verdicts by the rules per line.
+_OP5 = rf"""
+WITH w AS (SELECT doc_id, text, regexp_extract_all(coalesce(text, ''), '{_WORD}') AS words, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
+pos AS (SELECT doc_id, unnest(range(1, len(words) - 3)) AS i, words FROM w WHERE len(words) >= 5),
+runs AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, words[i], words[i + 1], words[i + 2], words[i + 3], words[i + 4]) AS n FROM pos),
+cover AS (SELECT doc_id, count(DISTINCT i + k) AS n_repeat_words FROM runs, range(5) t(k) WHERE n > 1 GROUP BY doc_id),
+ls AS (SELECT doc_id, unnest(lines) AS line, unnest(range(len(lines))) AS line_no FROM w),
+lw AS (SELECT doc_id, line, len(regexp_extract_all(line, '{_WORD}')) AS k, row_number() OVER (PARTITION BY doc_id, line ORDER BY line_no) AS seen,
+  len(regexp_extract_all(line, '[#*$%&|<>]')) AS symbols, len(regexp_extract_all(line, '!!')) AS shouts, len(regexp_extract_all(line, '\s[|>»·•/]\s')) AS bars FROM ls),
+lv AS (SELECT doc_id, k, seen, (symbols > 0.2 * k AND NOT contains(line, '|')) OR shouts > 0.2 * k OR (bars >= 2 AND k - bars <= 4 * (bars + 1))
+  OR (k <= 12 AND regexp_matches(line, '(?i)\b(?:{_NOTICES})\b')) OR (k <= 2 AND NOT regexp_matches(rtrim(line), '[.!?…:;"'')»”’。！？]$')) AS fails FROM lw WHERE k > 0),
+dl AS (SELECT doc_id, count(*) FILTER (seen > 1) AS n_dup_lines, sum(k) FILTER (NOT fails) AS kept_words, count(*) FILTER (fails) AS removed_lines FROM lv GROUP BY doc_id),
+b AS (SELECT w.doc_id, len(words) AS n_words, coalesce(list_sum(list_transform(words, lambda x: length(x))), 0) AS word_chars, len(regexp_extract_all(coalesce(text, ''), '[#*$%&|<>]')) AS n_symbols,
+  coalesce(dl.n_dup_lines, 0) AS n_dup_lines, coalesce(c.n_repeat_words, 0) AS n_repeat_words, coalesce(dl.kept_words, 0) AS kept_words, coalesce(dl.removed_lines, 0) AS removed_lines
+  FROM w LEFT JOIN cover c ON c.doc_id = w.doc_id LEFT JOIN dl ON dl.doc_id = w.doc_id),
+v AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM b)
+SELECT doc_id, CAST(n_words AS BIGINT) AS n_words, CAST(word_chars AS BIGINT) AS word_chars, CAST(n_symbols AS BIGINT) AS n_symbols, CAST(n_dup_lines AS BIGINT) AS n_dup_lines, CAST(n_repeat_words AS BIGINT) AS n_repeat_words,
+  base_failed, NOT base_failed AND kept_words >= 0.5 * n_words AS kept, CAST(kept_words AS BIGINT) AS kept_words, CAST(removed_lines AS BIGINT) AS removed_lines FROM v
+"""
+
+#: All pairs of vectors, then reachability.
+_OP8 = """
+WITH RECURSIVE x AS (SELECT vec_id, list_transform(embedding, lambda c: c::DOUBLE) AS e FROM embeddings), u AS (SELECT vec_id, e, sqrt(list_dot_product(e, e)) AS n FROM x),
+l AS (SELECT a.vec_id AS u, b.vec_id AS v FROM u a JOIN u b ON a.vec_id <> b.vec_id AND list_dot_product(a.e, b.e) / (a.n * b.n) >= 0.9),
+r AS (SELECT vec_id AS root, vec_id AS v FROM u UNION SELECT r.root, l.v FROM r JOIN l ON r.v = l.u), c AS (SELECT v, min(root) AS component_id FROM r GROUP BY v)
+SELECT u.vec_id, (SELECT count(*) FROM l WHERE l.u = u.vec_id) AS n_links, c.component_id, u.vec_id = c.component_id AS kept FROM u JOIN c ON c.v = u.vec_id
+"""
+
+#: Targets by the level that no capped source stays above; blocks by ranked quotients, first to sources, then to shards.
+_OP9 = rf"""
+WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '{_WORD}')) AS BIGINT) AS size, md5('0:' || coalesce(CAST(doc_id AS VARCHAR), '')) AS turn FROM documents),
+n AS (SELECT greatest(1, CAST(ceil(count(*) / 8192.0) AS BIGINT)) AS shards FROM d),
+p AS (SELECT d.*, CAST('0x' || substr(turn, 1, 13) AS BIGINT) % shards AS shard FROM d, n),
+s AS (SELECT source, sum(size)::BIGINT AS source_size FROM p GROUP BY source),
+w AS (SELECT *, 3 * source_size AS cap, (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS weight FROM s),
+o AS (SELECT *, cap / weight AS per, sum(source_size) OVER () AS total, sum(weight) OVER (ORDER BY cap / weight, source NULLS LAST ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS open_weight, sum(cap) OVER (ORDER BY cap / weight, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - cap AS filled FROM w),
+g AS (SELECT *, (total - filled)::DOUBLE / open_weight AS level FROM o),
+t AS (SELECT source, source_size, total, least(cap::DOUBLE, (SELECT arg_min(level, per) FROM g WHERE level * weight <= cap) * weight) AS target FROM g),
+q AS (SELECT source, row_number() OVER (ORDER BY target / (2 * k + 1) DESC, source NULLS LAST) AS r, round(total / 64.0) AS seats FROM t, (SELECT unnest(range((SELECT CAST(total / 64 + 1 AS BIGINT) FROM t LIMIT 1))) AS k) WHERE k <= target / 64 + 2),
+b AS (SELECT t.source, t.source_size, t.target, (SELECT count(*) FROM q WHERE q.source IS NOT DISTINCT FROM t.source AND r <= seats) AS blocks FROM t),
+cell AS (SELECT source, shard, sum(size)::BIGINT AS size FROM p GROUP BY ALL),
+e AS (SELECT c.source, c.shard, row_number() OVER (PARTITION BY c.source ORDER BY c.size / (2 * k + 1) DESC, c.shard) AS r, b.blocks FROM cell c JOIN b ON b.source IS NOT DISTINCT FROM c.source, (SELECT unnest(range((SELECT max(blocks) + 1 FROM b))) AS k) WHERE k <= b.blocks),
+owed AS (SELECT c.source, c.shard, c.size AS cell_size, b.source_size, b.target, CASE WHEN b.blocks > 0 THEN 64 * (SELECT count(*) FROM e WHERE e.source IS NOT DISTINCT FROM c.source AND e.shard = c.shard AND r <= e.blocks) WHEN row_number() OVER (PARTITION BY c.source ORDER BY c.size DESC, c.shard) = 1 THEN CAST(round(b.target) AS BIGINT) ELSE 0 END AS owed FROM cell c JOIN b ON b.source IS NOT DISTINCT FROM c.source),
+z AS (SELECT p.doc_id, p.size, o.*, CASE WHEN cell_size > 0 THEN owed // cell_size ELSE 0 END AS rounds, sum(p.size) OVER (PARTITION BY p.source, p.shard ORDER BY turn, p.size ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - p.size AS before FROM p JOIN owed o ON o.source IS NOT DISTINCT FROM p.source AND o.shard = p.shard)
+SELECT doc_id, size, source_size, target, CAST(least(3 * size, rounds * size + greatest(0, least(size, owed - rounds * cell_size - before))) AS BIGINT) AS taken FROM z
+"""
+
 #: DuckDB SQL for queries that SQL can express.
 ORACLE_SQL: dict[str, str] = {
+    "op5_quality_rules": _OP5,
+    "op8_embedding_near_dedup": _OP8,
+    "op9_mixing": _OP9,
     "op6_warc": """
 WITH p AS (SELECT page_id, octet_length(encode(coalesce(html, ''))) AS payload_bytes, sha256(coalesce(html, '')) AS payload_digest FROM pages),
 f AS (SELECT payload_digest, min(page_id) AS first_id FROM p WHERE payload_bytes >= 100 GROUP BY payload_digest)

@@ -270,7 +270,7 @@ def test_registered_queries(spark, sf):
     assert {n.split("_")[0] for n in QUERIES} == {f"op{i}" for i in range(1, 11)}
     duckdb = pytest.importorskip("duckdb")
     con = duckdb.connect()
-    for t in ("pages", "documents"):
+    for t in ("pages", "documents", "embeddings"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     for name, text in ORACLE_SQL.items():
         a, b = QUERIES[name](spark, sf).toPandas(), con.execute(text).fetchdf()
