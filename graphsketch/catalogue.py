@@ -245,7 +245,7 @@ def _small(spark: SparkSession, sf_dir: str) -> tuple[SampleMatrix, moments.Mome
 def _standard(x: SampleMatrix) -> SampleMatrix:
     """The matrix in standard units, to go with a correlation."""
     stats = x.cells().groupBy("var_id").agg(F.avg("value").alias("m"), F.stddev_pop("value").alias("sd"))
-    return SampleMatrix(x.cells().join(F.broadcast(stats), "var_id").select("row_id", "var_id", ((F.col("value") - F.col("m")) / F.col("sd")).alias("value")))
+    return SampleMatrix(x.cells().join(stats, "var_id").select("row_id", "var_id", ((F.col("value") - F.col("m")) / F.col("sd")).alias("value")))
 
 
 def _standard_moments(m: moments.Moments) -> moments.Moments:

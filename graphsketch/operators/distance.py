@@ -59,8 +59,7 @@ def to_class(edges: DataFrame, class_edges: DataFrame, s: int, d: int) -> DataFr
     members = class_edges.select("member").distinct()
     own = canonical(edges)
     theirs = class_edges.where("u IS NOT NULL").select("member", F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
-    ours = members.crossJoin(own) if d <= 100_000 else members.join(own, F.lit(True))
-    common = ours.join(theirs, ["member", "u", "v"]).groupBy("member").agg(F.count("*").alias("c"))
+    common = theirs.join(own, ["u", "v"]).groupBy("member").agg(F.count("*").alias("c"))
     sizes = members.join(theirs.groupBy("member").agg(F.count("*").alias("t")), "member", "left").join(common, "member", "left")
     n = own.count()
     return sizes.agg(_one(F.min((F.lit(n) + F.coalesce("t", F.lit(0)) - 2 * F.coalesce("c", F.lit(0))) * 2 / F.lit(s * d))))

@@ -98,12 +98,9 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def dense(cells: DataFrame, rows: DataFrame, variables: DataFrame) -> DataFrame:
-    """All (row_id, var_id) pairs of the two key tables, 0 where ``cells`` has none.
-
-    The grid is the matrix itself, so its size is the size of the result.
-    """
-    grid = rows.crossJoin(F.broadcast(variables))
+def dense(cells: DataFrame, rows: DataFrame, d: int) -> DataFrame:
+    """All (row_id, var_id) pairs for d variables, 0 where ``cells`` has none; each row unfolds by itself, without a cross join."""
+    grid = rows.select("row_id", F.explode(F.sequence(F.lit(0), F.lit(d - 1))).alias("var_id")) if d else rows.select("row_id", F.lit(0).alias("var_id")).limit(0)
     return grid.join(cells, ["row_id", "var_id"], "left").select("row_id", "var_id", F.coalesce("value", F.lit(0.0)).alias("value"))
 
 
@@ -125,8 +122,7 @@ def event_bins(spark: SparkSession, sf_dir: str, group: tuple[str, ...] = ("clic
     cells = sums.groupBy("row_id", "var_id", "subject").agg(F.sum("value").alias("value")).groupBy("row_id", "var_id").agg((F.sum("value") / subjects).alias("value"))
     everyone = _table(spark, sf_dir, "events").agg(F.max("user_id")).first()[0]
     width = min(users, everyone + 1) if users is not None else everyone + 1
-    variables = spark.range(width).select(F.col("id").cast("int").alias("var_id"))
-    return SampleMatrix(dense(cells, spark.range(bins).withColumnRenamed("id", "row_id"), variables))
+    return SampleMatrix(dense(cells, spark.range(bins).withColumnRenamed("id", "row_id"), width))
 
 
 def document_terms(spark: SparkSession, sf_dir: str, d: int = 200, lang: str = "en", quality: int | None = None) -> SampleMatrix:
@@ -140,20 +136,20 @@ def document_terms(spark: SparkSession, sf_dir: str, d: int = 200, lang: str = "
     if quality is not None:
         length = length.join(_table(spark, sf_dir, "labels").where(F.col("quality") == quality).select("doc_id"), "doc_id", "left_semi")
     cells = counts.join(F.broadcast(top), "term").join(length, "doc_id").select(F.col("doc_id").alias("row_id"), "var_id", (F.log1p("tf") / F.log1p("len")).alias("value"))
-    return SampleMatrix(dense(cells, length.select(F.col("doc_id").alias("row_id")), top.select("var_id")))
+    return SampleMatrix(dense(cells, length.select(F.col("doc_id").alias("row_id")), top.count()))
 
 
 def ship_weeks(spark: SparkSession, sf_dir: str, nations: int | None = None) -> SampleMatrix:
     """Shipped value per seven-day bin and supplier nation."""
     lines, suppliers = _table(spark, sf_dir, "lineitem"), _table(spark, sf_dir, "supplier")
     week = F.floor(F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ'1992-01-01 00:00:00', l_shipdate) / 604800")).cast("long")
-    sums = lines.join(F.broadcast(suppliers), lines["l_suppkey"] == suppliers["s_suppkey"]).groupBy(week.alias("row_id"), F.col("s_nationkey").alias("nation")).agg(F.sum("l_extendedprice").alias("value"))
+    sums = lines.join(suppliers, lines["l_suppkey"] == suppliers["s_suppkey"]).groupBy(week.alias("row_id"), F.col("s_nationkey").alias("nation")).agg(F.sum("l_extendedprice").alias("value"))
     keys = suppliers.select(F.col("s_nationkey").alias("nation")).distinct()
     keys = keys.select("nation", (F.row_number().over(Window.orderBy("nation")) - 1).alias("var_id"))
     if nations is not None:
         keys = keys.where(F.col("var_id") < nations)
     rows = sums.select("row_id").distinct()
-    return SampleMatrix(dense(sums.join(F.broadcast(keys), "nation").select("row_id", "var_id", "value"), rows, keys.select("var_id")))
+    return SampleMatrix(dense(sums.join(keys, "nation").select("row_id", "var_id", "value"), rows, keys.count()))
 
 
 def return_weeks(spark: SparkSession, sf_dir: str) -> SampleMatrix:
@@ -161,7 +157,7 @@ def return_weeks(spark: SparkSession, sf_dir: str) -> SampleMatrix:
     week = F.floor(F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ'1992-01-01 00:00:00', l_shipdate) / 604800")).cast("long")
     sums = _table(spark, sf_dir, "lineitem").groupBy(week.alias("row_id"), F.col("l_returnflag").alias("flag")).agg(F.sum("l_quantity").alias("value"))
     keys = sums.select("flag").distinct().select("flag", (F.row_number().over(Window.orderBy("flag")) - 1).alias("var_id"))
-    return SampleMatrix(dense(sums.join(F.broadcast(keys), "flag").select("row_id", "var_id", "value"), sums.select("row_id").distinct(), keys.select("var_id")))
+    return SampleMatrix(dense(sums.join(keys, "flag").select("row_id", "var_id", "value"), sums.select("row_id").distinct(), keys.count()))
 
 
 def ship_days(spark: SparkSession, sf_dir: str, suppliers: int | None = None) -> SampleMatrix:
@@ -172,8 +168,8 @@ def ship_days(spark: SparkSession, sf_dir: str, suppliers: int | None = None) ->
     keys = keys.select("s_suppkey", (F.row_number().over(Window.orderBy("s_suppkey")) - 1).alias("var_id"))
     if suppliers is not None:
         keys = keys.where(F.col("var_id") < suppliers)
-    cells = lines.join(F.broadcast(keys), lines["l_suppkey"] == keys["s_suppkey"]).groupBy(day.alias("row_id"), "var_id").agg(F.sum("l_quantity").alias("value"))
-    return SampleMatrix(dense(cells, lines.select(day.alias("row_id")).distinct(), keys.select("var_id")))
+    cells = lines.join(keys, lines["l_suppkey"] == keys["s_suppkey"]).groupBy(day.alias("row_id"), "var_id").agg(F.sum("l_quantity").alias("value"))
+    return SampleMatrix(dense(cells, lines.select(day.alias("row_id")).distinct(), keys.count()))
 
 
 def planted_noise(spark: SparkSession, sf_dir: str, n: int, d: int, seed: int = 0) -> SampleMatrix:
