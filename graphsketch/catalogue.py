@@ -649,6 +649,13 @@ def w_error_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.error_table(experiments.run_trials(trials, folds=5, grid=20))
 
 
+@query("w_subgraph_trials")
+def w_subgraph_trials(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Type-I error and power of the colouring and clique tests on planted truths, sketched and direct."""
+    done = experiments.run_subgraph_trials(experiments.subgraph_trials(spark, reps=4))
+    return metrics.rejection_rate(done, ["test", "m", "hypothesis"])
+
+
 @query("w_family_wise_error")
 def w_family_wise_error(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.family_wise_error(experiments.family_wise_trials(spark, reps=16, boot=100))
@@ -808,9 +815,7 @@ def st_tumbling_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     stream = incremental.event_stream(spark, f"{sf_dir}/events.parquet")
     w = F.window("at", "1 day")
     counted = stream.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum("value").alias("total"))
-    name = f"windows_{abs(hash(sf_dir)) % 10**8}"
-    q = counted.writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "event_type", "n", _r("total", 2).alias("total"))
+    done = incremental.run_complete(counted.select(F.col("w.start").alias("start"), "event_type", "n", "total"), "windows")
+    return done.select(F.col("start").cast("timestamp_ntz").alias("start"), "event_type", "n", _r("total", 2).alias("total"))
 
 

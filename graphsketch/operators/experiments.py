@@ -86,6 +86,83 @@ def run_trials(trials: DataFrame, seed: int = 0, folds: int = 10, grid: int = 50
     return trials.repartition(max(1, 4 * spark.sparkContext.defaultParallelism), F.xxhash64("trial_id")).mapInPandas(kernel, OUTCOMES)
 
 
+# ---- colourings and cliques -------------------------------------------------
+
+
+def planted_graph(kind: str, d: int, size: int) -> np.ndarray:
+    """Adjacency of a planted truth: ``rings`` and ``cliques`` of ``size`` vertices side by side, or ``one_clique``."""
+    a = np.zeros((d, d))
+    for first in range(0, d - size + 1, size) if kind != "one_clique" else (0,):
+        at = np.arange(first, first + size)
+        if kind == "rings":
+            a[at, np.roll(at, -1)] = a[np.roll(at, -1), at] = 1
+        else:
+            a[np.ix_(at, at)] = 1
+    np.fill_diagonal(a, 0)
+    return a
+
+
+def screened_edges(x: np.ndarray, sample: np.ndarray, alpha1: float, lam: float, reps: int = 200, seed: int = 0) -> list[tuple[int, int]]:
+    """Sampled pairs above their simultaneous quantile, in one task."""
+    from graphsketch.functions.hashing import hash_normals
+
+    n = len(x)
+    z = x - x.mean(axis=0)
+    cov = z.T @ z / n
+    theta = est.nodewise_precision(cov, sample, lam, tol=1e-6)[0]
+    j, k = np.triu_indices(len(sample), 1)
+    clean = est.debiased(theta[:, j], theta[:, k], cov, sample[j], sample[k])
+    w, middle = z @ theta, theta.T @ cov @ theta
+    stats = [est.multiplier_maximum((w * (g := hash_normals(np.arange(n), seed, b))[:, None]).T @ w - g.sum() * middle, n, j, k, 1.0, True) for b in range(reps)]
+    kept = np.sqrt(n) * np.abs(clean) > np.quantile(stats, 1 - alpha1)
+    return [(int(sample[a]), int(sample[b])) for a, b in zip(j[kept], k[kept], strict=True)]
+
+
+SUBGRAPH_TRIALS = "test string, hypothesis string, n int, d int, m int, rep int"
+
+
+def subgraph_trials(spark: SparkSession, n: int = 600, d: int = 48, sizes: tuple[int, ...] = (24, 48), reps: int = 20) -> DataFrame:
+    """Grid for two colours, three colours and cliques; ``m = d`` is the direct test."""
+    rows = [(t, h, n, d, m, r) for t in ("bipartite", "three_colors", "clique") for h in ("null", "alternative") for m in sizes for r in range(reps)]
+    return spark.createDataFrame(rows, SUBGRAPH_TRIALS)
+
+
+#: Planted truths (kind, size, strength): even rings and triangles can be coloured with two and three colours, triangles and complete fours cannot with two and three.
+PLANTED = {
+    ("bipartite", "null"): ("rings", 6, 0.3), ("bipartite", "alternative"): ("cliques", 3, 0.3),
+    ("three_colors", "null"): ("cliques", 3, 0.3), ("three_colors", "alternative"): ("cliques", 4, 0.3),
+    ("clique", "null"): ("cliques", 4, 0.3), ("clique", "alternative"): ("one_clique", 16, 0.3),
+}
+
+
+def run_subgraph_trials(trials: DataFrame, alpha: float = 0.05, rho: float = 0.3, eps: float = 0.1, seed: int = 0) -> DataFrame:
+    """Adds ``decision, density, edges, seconds``; each trial simulates its data from the planted truth."""
+    from graphsketch.functions import search
+    from graphsketch.functions.hashing import draw_values
+
+    def kernel(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            out = []
+            for t in frame.itertuples(index=False):
+                kind, size, strength = PLANTED[t.test, t.hypothesis]
+                theta = np.eye(t.d) + strength * planted_graph(kind, t.d, size)
+                x = est.colour_noise(np.random.default_rng([seed, t.rep, t.d, len(t.test), t.hypothesis == "null"]).standard_normal((t.n, t.d)), theta)
+                start = time.perf_counter()
+                sample = np.array(sorted(draw_values(list(range(t.d)), t.m, t.rep, t.test)))
+                edges = screened_edges(x, sample, alpha / 2, choose_lambda(fold_moments(x, 10), grid=30), seed=t.rep)
+                _, adj = search.adjacency(sample.tolist(), edges)
+                density = len(search.max_clique(adj)) / t.m
+                if t.test == "clique":
+                    decision = "REJECT" if density >= rho - eps / 2 else "ACCEPT"
+                else:
+                    decision = "ACCEPT" if search.k_coloring(adj, 2 if t.test == "bipartite" else 3) is not None else "REJECT"
+                out.append((*t, decision, density, len(edges), time.perf_counter() - start))
+            yield pd.DataFrame(out, columns=["test", "hypothesis", "n", "d", "m", "rep", "decision", "density", "edges", "seconds"])
+
+    spark = trials.sparkSession
+    return trials.repartition(4 * spark.sparkContext.defaultParallelism, F.xxhash64(*trials.columns)).mapInPandas(kernel, f"{SUBGRAPH_TRIALS}, decision string, density double, edges long, seconds double")
+
+
 def family_wise_trials(spark: SparkSession, n: int = 400, d: int = 20, rho: float = 0.3, reps: int = 50, alpha: float = 0.05, boot: int = 200, seed: int = 0) -> DataFrame:
     """``(rep, false_edges)`` of simultaneous selection over all pairs, on chains with half of their links removed."""
 

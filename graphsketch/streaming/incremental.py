@@ -25,6 +25,15 @@ def run_to_end(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(out)
 
 
+def run_complete(stream: DataFrame, name: str) -> DataFrame:
+    """As :func:`run_to_end` for an aggregate that is complete after every batch: the last batch's table stays."""
+    spark = stream.sparkSession
+    out, state = scratch_path(spark, name), scratch_path(spark, f"{name}-state")
+    query = stream.writeStream.outputMode("complete").foreachBatch(lambda df, _: df.write.mode("overwrite").parquet(out)).option("checkpointLocation", state).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(out)
+
+
 def tumbling(stream: DataFrame, width: str = "1 day", late: str = "1 hour") -> DataFrame:
     """Sum and count per window and type; rows later than ``late`` behind the newest are dropped."""
     w = F.window("at", width)

@@ -249,6 +249,15 @@ def test_trials_and_measures(spark):
     assert metrics.min_signal(est.chain_precision(5, 0.3)) == 0.3
 
 
+def test_subgraph_trials_tell_null_from_alternative(spark):
+    done = experiments.run_subgraph_trials(experiments.subgraph_trials(spark, sizes=(48,), reps=2)).toPandas()
+    assert len(done) == 12 and (done["seconds"] > 0).all()
+    assert (done[done["hypothesis"] == "alternative"]["decision"] == "REJECT").all()
+    assert (done[done["hypothesis"] == "null"]["decision"] == "ACCEPT").mean() >= 0.8
+    rings = experiments.planted_graph("rings", 12, 6)
+    assert (rings.sum(axis=0) == 2).all() and np.linalg.eigvalsh(np.eye(12) + 0.3 * rings)[0] > 0.3
+
+
 def test_family_wise_error_is_low(spark):
     row = metrics.family_wise_error(experiments.family_wise_trials(spark, n=400, d=8, reps=24, boot=100)).first()
     assert row["reps"] == 24 and row["fwer"] <= 0.25
