@@ -52,6 +52,11 @@ class Plan:
     blocks: int = BLOCKS
     seed: int = 0
 
+    @property
+    def number(self) -> np.dtype:
+        """How a filter's number is written beside a vector."""
+        return np.dtype("<u4" if self.codes * self.words**self.blocks < 1 << 32 else "<i8")
+
 
 def plan_filters(n: int, dim: int, threshold: float = THRESHOLD, bucket: int = BUCKET, miss: float = MISS, seed: int = 0) -> Plan:
     """Height and codewords for ``n`` vectors, by the normal approximation of inner products."""
@@ -100,17 +105,17 @@ class ProductCodes:
         return row[order], code[order]
 
 
-def bucket_links(unit: np.ndarray, lists: list[np.ndarray], copies: np.ndarray, side: np.ndarray, cross: bool, own: int, threshold: float) -> tuple[np.ndarray, np.ndarray]:
+def bucket_links(unit: np.ndarray, lists: list[np.ndarray], copies: np.ndarray, side: np.ndarray, cross: bool, threshold: float) -> tuple[np.ndarray, np.ndarray]:
     """Per vector of one bucket: linked copies that count here, and the first of its linked set.
 
-    With ``cross`` only pairs of different sides meet.
+    ``lists`` holds each vector's filters below this one; with ``cross`` only
+    pairs of different sides meet.
     """
     n = len(unit)
     links, parent = np.zeros(n, np.int64), np.arange(n)
-    least = [x[x < own] for x in lists]
-    width = max(1, max(len(x) for x in least))
+    width = max(1, max(len(x) for x in lists))
     mine, theirs = np.full((n, width), -1, np.int64), np.full((n, width), -2, np.int64)
-    for i, x in enumerate(least):
+    for i, x in enumerate(lists):
         mine[i, : len(x)] = theirs[i, : len(x)] = x
     a, b = (np.flatnonzero(side == 0), np.flatnonzero(side == 1)) if cross else (np.arange(n), np.arange(n))
     for at in range(0, len(a), 512):
@@ -154,9 +159,12 @@ def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan], t
                     row, found = coded[dim].listed(wide / np.linalg.norm(wide, axis=1, keepdims=True))
                     cuts = np.searchsorted(row, np.arange(len(pick) + 1))
                     packed = np.array([x[i].tobytes() for i in range(len(pick))], object)
-                    lists = np.array([found[a:b].astype("<i8").tobytes() for a, b in zip(cuts, cuts[1:], strict=False)], object)
+                    # beside each filter the vector's lesser ones: those where a pair may have been counted
+                    written = found.astype(coded[dim].plan.number).tobytes()
+                    width = coded[dim].plan.number.itemsize
+                    lists = [written[width * cuts[r] : width * t] for t, r in enumerate(row)]
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(len(row), dim, np.int32)), pa.array(found), pa.array(ids[pick][row]), pa.array(copies[pick][row]), pa.array(packed[row], pa.binary()), pa.array(lists[row], pa.binary())],
+                        [pa.array(np.full(len(row), dim, np.int32)), pa.array(found), pa.array(ids[pick][row]), pa.array(copies[pick][row]), pa.array(packed[row], pa.binary()), pa.array(lists, pa.binary())],
                         ["dim", "cap", "id", "copies", "x", "caps"],
                     )
 
@@ -180,8 +188,9 @@ def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan], t
             x /= np.abs(x).max(axis=1, keepdims=True)
             x /= np.linalg.norm(x, axis=1, keepdims=True)
             ids, copies = got.column("id").to_numpy(), got.column("copies").to_numpy()
-            lists = [np.frombuffer(v.as_py(), "<i8") for v in got.column("caps")]
-            links, parent = bucket_links(x, lists, copies, got.column("side").to_numpy(), held[0].column(2)[0].as_py() != held[0].column(3)[0].as_py(), held[0].column(1)[0].as_py(), threshold)
+            number = plan_for[held[0].column(0)[0].as_py()].number
+            lists = [np.frombuffer(v.as_py(), number) for v in got.column("caps")]
+            links, parent = bucket_links(x, lists, copies, got.column("side").to_numpy(), held[0].column(2)[0].as_py() != held[0].column(3)[0].as_py(), threshold)
             hit = np.flatnonzero((links > 0) | (parent != np.arange(len(ids))))
             return pa.RecordBatch.from_arrays([pa.array(ids[hit]), pa.array(links[hit]), pa.array(ids[parent[hit]])], ["id", "links", "other"])
 
