@@ -20,7 +20,7 @@ from graphsketch.llm.common import document_columns, word_count
 from graphsketch.plans.durable import materialize
 
 BLOCK_WORDS = 64
-SHARD_DOCS = 8192
+SHARD_DOCS = 1024
 MOST_REPEATS = 3
 
 

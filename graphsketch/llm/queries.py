@@ -104,7 +104,7 @@ SELECT u.vec_id, (SELECT count(*) FROM l WHERE l.u = u.vec_id) AS n_links, c.com
 #: Targets by the level that no capped source stays above; blocks by ranked quotients, first to sources, then to shards.
 _OP9 = rf"""
 WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '{_WORD}')) AS BIGINT) AS size, md5('0:' || coalesce(CAST(doc_id AS VARCHAR), '')) AS turn FROM documents),
-n AS (SELECT greatest(1, CAST(ceil(count(*) / 8192.0) AS BIGINT)) AS shards FROM d),
+n AS (SELECT greatest(1, CAST(ceil(count(*) / 1024.0) AS BIGINT)) AS shards FROM d),
 p AS (SELECT d.*, CAST('0x' || substr(turn, 1, 13) AS BIGINT) % shards AS shard FROM d, n),
 s AS (SELECT source, sum(size)::BIGINT AS source_size FROM p GROUP BY source),
 w AS (SELECT *, 3 * source_size AS cap, (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS weight FROM s),
