@@ -8,9 +8,11 @@ filters of a vector are then listed without looking at each direction: a
 partial combination is left as soon as the best possible rest cannot lift it to
 the height.  Vectors that share a filter are compared in double precision.
 
-The height falls out of the number of vectors, so a filter holds about
-``bucket`` vectors at any size, and the number of filters out of the wanted
-chance of missing a pair at the threshold.  Equal vectors are one class and
+The height falls out of the number of vectors, so that a filter holds ``bucket``
+vectors or some multiple of it, and the number of independent codes out of the
+wanted chance of missing a pair at the threshold.  Where filters would compare no
+fewer pairs (few vectors or few dimensions), one filter holds all vectors and the
+result is exact.  Equal vectors are one class and
 enter once.  A pair of classes in several filters counts in the least one only,
 so tasks return sums per class and spanning links, never pairs; a filter that
 holds too many vectors is cut into parts that meet pair by pair in tasks of
@@ -22,7 +24,6 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 from dataclasses import dataclass
-from statistics import NormalDist
 
 import numpy as np
 import pyarrow as pa
@@ -40,6 +41,10 @@ MISS = 1e-6
 PART_ROWS = 4096
 CODES = 4
 BLOCKS = 2
+#: Codes that a plan has at most.
+MOST_CODES = 512
+#: What writing and reading one vector beside a filter costs, in multiplications.
+WRITE_COST = 16_384
 
 
 @dataclass(frozen=True)
@@ -58,15 +63,88 @@ class Plan:
         return np.dtype("<u4" if self.codes * self.words**self.blocks < 1 << 32 else "<i8")
 
 
-def plan_filters(n: int, dim: int, threshold: float = THRESHOLD, bucket: int = BUCKET, miss: float = MISS, seed: int = 0) -> Plan:
-    """Height and codewords for ``n`` vectors, by the normal approximation of inner products."""
-    normal, spread = NormalDist(), 1 / math.sqrt(max(dim, 2))
-    share = min(0.05, bucket / max(n, 1))
-    z = -normal.inv_cdf(share)
-    inside = z + 1 / (z + 1)  # about the mean height of a vector inside the cap
-    both = normal.cdf((threshold * inside - z) / math.sqrt(1 - threshold * threshold))
-    filters = math.log(1 / miss) * 1.6 / max(both, 1e-3) / share
-    return Plan(z * spread, max(4, math.ceil((filters / CODES) ** (1 / BLOCKS))), seed=seed)
+def cap_share(height: float, dim: int) -> float:
+    """Share of the unit sphere whose inner product with a direction reaches ``height``."""
+    angle = np.linspace(0, math.pi, 20_001)
+    low = np.linspace(0, math.acos(min(1.0, max(-1.0, height))), 20_001)
+    return float(np.trapezoid(np.sin(low) ** (dim - 2), low) / np.trapezoid(np.sin(angle) ** (dim - 2), angle))
+
+
+def cap_height(share: float, dim: int) -> float:
+    """Height of the cap that holds ``share`` of the unit sphere."""
+    lo, hi = 0.0, 1.0
+    for _ in range(50):
+        mid = (lo + hi) / 2
+        lo, hi = (mid, hi) if cap_share(mid, dim) > share else (lo, mid)
+    return lo
+
+
+def miss_of_one_code(height: float, dim: int, words: int, threshold: float, trials: int, seed: int = 0) -> float:
+    """Upper bound (three standard errors) on the chance that a pair at ``threshold`` shares no filter of one code.
+
+    The pair is turned and the codewords drawn as in ``ProductCodes``; of a
+    codeword only the part in the plane of the pair's two blocks matters.
+    """
+    rng = np.random.default_rng([seed, dim, words])
+    need, missed = height * math.sqrt(BLOCKS), 0
+    cuts = [len(c) for c in np.array_split(np.arange(dim), BLOCKS)]
+    step = max(1, 1_000_000 // words)
+    for at in range(0, trials, step):
+        n = min(step, trials - at)
+        a, b = rng.standard_normal((2, n, dim))
+        a /= np.linalg.norm(a, axis=1, keepdims=True)
+        b -= (a * b).sum(axis=1, keepdims=True) * a
+        b = threshold * a + math.sqrt(1 - threshold * threshold) * b / np.linalg.norm(b, axis=1, keepdims=True)
+        inner = []
+        for lo, width in zip(np.cumsum([0, *cuts]), cuts, strict=False):
+            p, q = a[:, lo : lo + width], b[:, lo : lo + width]
+            long = np.linalg.norm(p, axis=1)
+            along = (p * q).sum(axis=1) / long
+            across = np.sqrt(np.maximum(0, (q * q).sum(axis=1) - along * along))
+            x, y = rng.standard_normal((2, n, words))
+            norm = np.sqrt(x * x + y * y + (rng.chisquare(width - 2, (n, words)) if width > 2 else 0))
+            x, y = x / norm, y / norm
+            inner.append((long[:, None] * x, along[:, None] * x + across[:, None] * y))
+        (p1, q1), (p2, q2) = inner
+        open1 = (p1 + p2.max(axis=1)[:, None] >= need) & (q1 + q2.max(axis=1)[:, None] >= need)
+        open2 = (p2 + p1.max(axis=1)[:, None] >= need) & (q2 + q1.max(axis=1)[:, None] >= need)
+        for i in range(n):
+            u, v = np.flatnonzero(open1[i]), np.flatnonzero(open2[i])
+            both = (p1[i, u][:, None] + p2[i, v] >= need) & (q1[i, u][:, None] + q2[i, v] >= need)
+            missed += not both.any()
+    rate = (missed + 1) / (trials + 2)
+    return min(1.0, rate + 3 * math.sqrt(rate * (1 - rate) / trials))
+
+
+def plan_filters(n: int, dim: int, threshold: float = THRESHOLD, bucket: int = BUCKET, miss: float = MISS, seed: int = 0) -> Plan | None:
+    """Height, codewords and number of codes for ``n`` vectors; None for comparing all of them.
+
+    All are compared where they fit one task, in fewer than four dimensions, and
+    where no filters would compare fewer pairs.  A cap's share is exact, and codes are independent of each other, so ``miss``
+    is met once the bound for one code to the power of their number is below it.
+    Shares from ``bucket / n`` up and codes of several sizes are tried; the
+    choice is the cheapest per vector, in multiplications.
+    """
+    if n <= PART_ROWS or dim < 2 * BLOCKS or not 0 < threshold < 1:
+        return None
+    best, chosen, share = math.inf, None, bucket / n
+    while share < 0.05:
+        height = cap_height(share, dim)
+        # a cap narrower than half the pair's angle cannot hold both of its ends
+        if height < math.sqrt((1 + threshold) / 2):
+            for per_code in (1, 2, 4, 8):
+                words = max(2, math.ceil(math.sqrt(per_code / share)))
+                lost = miss_of_one_code(height, dim, words, threshold, 400, seed)
+                codes = math.ceil(math.log(miss) / math.log(lost)) if lost < 1 else 1 << 30
+                cost = codes * (dim * dim + dim * words + words * words * share * (n * share * dim / 2 + WRITE_COST))
+                if codes <= MOST_CODES and codes * (words * share) ** 2 < 1 and cost < best:
+                    best, chosen = cost, (height, words)
+        share *= 2
+    if chosen is None:
+        return None
+    height, words = chosen
+    lost = miss_of_one_code(height, dim, words, threshold, 6000, seed + 1)
+    return Plan(height, words, math.ceil(math.log(miss) / math.log(lost)), seed=seed)
 
 
 class ProductCodes:
@@ -137,7 +215,7 @@ def bucket_links(unit: np.ndarray, lists: list[np.ndarray], copies: np.ndarray,
     return links, parent
 
 
-def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan], threshold: float, part_rows: int) -> DataFrame:
+def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan | None], threshold: float, part_rows: int) -> DataFrame:
     """``(id, links, other)`` per class and filter, from ``classes (id, copies, x)``; ``dim_kind`` is the element type."""
     kind = np.dtype("<f4" if dim_kind == "float" else "<f8")
 
@@ -152,16 +230,20 @@ def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan], t
                 for dim in np.unique(ends):
                     pick = np.flatnonzero(ends == dim)
                     x = np.stack([flat[starts[i] : starts[i] + dim] for i in pick])
-                    if dim not in coded:
-                        coded[dim] = ProductCodes(int(dim), plan_for[int(dim)])
-                    wide = x.astype(np.float64)
-                    wide /= np.abs(wide).max(axis=1, keepdims=True)
-                    row, found = coded[dim].listed(wide / np.linalg.norm(wide, axis=1, keepdims=True))
+                    plan = plan_for[int(dim)]
+                    if plan is None:
+                        row, found = np.arange(len(pick)), np.zeros(len(pick), np.int64)
+                    else:
+                        if dim not in coded:
+                            coded[dim] = ProductCodes(int(dim), plan)
+                        wide = x.astype(np.float64)
+                        wide /= np.abs(wide).max(axis=1, keepdims=True)
+                        row, found = coded[dim].listed(wide / np.linalg.norm(wide, axis=1, keepdims=True))
                     cuts = np.searchsorted(row, np.arange(len(pick) + 1))
                     packed = np.array([x[i].tobytes() for i in range(len(pick))], object)
                     # beside each filter the vector's lesser ones: those where a pair may have been counted
-                    written = found.astype(coded[dim].plan.number).tobytes()
-                    width = coded[dim].plan.number.itemsize
+                    number = plan.number if plan else np.dtype("<u4")
+                    written, width = found.astype(number).tobytes(), number.itemsize
                     lists = [written[width * cuts[r] : width * t] for t, r in enumerate(row)]
                     yield pa.RecordBatch.from_arrays(
                         [pa.array(np.full(len(row), dim, np.int32)), pa.array(found), pa.array(ids[pick][row]), pa.array(copies[pick][row]), pa.array(packed[row], pa.binary()), pa.array(lists, pa.binary())],
@@ -169,9 +251,12 @@ def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan], t
                     )
 
     placed = materialize(classes.select("id", "copies", "x").mapInArrow(place, "dim int, cap long, id long, copies long, x binary, caps binary"), "caps")
-    counts = placed.groupBy("dim", "cap").agg(F.count("*").alias("n")).where("n > 1").withColumn("parts", F.ceil(F.col("n") / part_rows).cast("int"))
+    # only the few filters that are cut have a row, so the vectors need not be dealt once more for the join
+    counts = placed.groupBy("dim", "cap").agg(F.count("*").alias("n")).where(F.col("n") > part_rows)
+    counts = materialize(counts.select("dim", "cap", F.ceil(F.col("n") / part_rows).cast("int").alias("parts")), "caps-cut")
     met = (
-        placed.join(counts.drop("n"), ["dim", "cap"])
+        placed.join(counts, ["dim", "cap"], "left")
+        .withColumn("parts", F.coalesce("parts", F.lit(1)))
         .withColumn("part", F.pmod(F.xxhash64("id", "cap"), F.col("parts")).cast("int"))
         .withColumn("other", F.explode(F.expr("sequence(0, parts - 1)")))
         .select("dim", "cap", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"), (F.col("part") > F.col("other")).cast("int").alias("side"), "id", "copies", "x", "caps")
@@ -188,8 +273,8 @@ def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan], t
             x /= np.abs(x).max(axis=1, keepdims=True)
             x /= np.linalg.norm(x, axis=1, keepdims=True)
             ids, copies = got.column("id").to_numpy(), got.column("copies").to_numpy()
-            number = plan_for[held[0].column(0)[0].as_py()].number
-            lists = [np.frombuffer(v.as_py(), number) for v in got.column("caps")]
+            plan = plan_for[held[0].column(0)[0].as_py()]
+            lists = [np.frombuffer(v.as_py(), plan.number if plan else "<u4") for v in got.column("caps")]
             links, parent = bucket_links(x, lists, copies, got.column("side").to_numpy(), held[0].column(2)[0].as_py() != held[0].column(3)[0].as_py(), threshold)
             hit = np.flatnonzero((links > 0) | (parent != np.arange(len(ids))))
             return pa.RecordBatch.from_arrays([pa.array(ids[hit]), pa.array(links[hit]), pa.array(ids[parent[hit]])], ["id", "links", "other"])

@@ -195,6 +195,65 @@ def test_cap_filters_against_brute_force(spark, part_rows):
     assert cap_filters.near_duplicates(df.limit(0)).count() == 0
 
 
+def pairs_apart(rng, n, dim, cosine):
+    """``n`` pairs of unit vectors at one cosine."""
+    a, b = rng.standard_normal((2, n, dim))
+    a /= np.linalg.norm(a, axis=1, keepdims=True)
+    b -= (a * b).sum(axis=1, keepdims=True) * a
+    b /= np.linalg.norm(b, axis=1, keepdims=True)
+    return a, cosine * a + np.sqrt(1 - cosine * cosine) * b
+
+
+@pytest.mark.parametrize("n", [80_000, 1_000_000])
+@pytest.mark.parametrize("cosine", [0.9, 0.92])
+def test_pairs_at_the_threshold_share_a_filter_at_any_size(n, cosine):
+    a, b = pairs_apart(np.random.default_rng(7), 600, 64, cosine)
+    plan = cap_filters.plan_filters(n, 64)
+    assert 0 < plan.height < 1 and cap_filters.cap_share(plan.height, 64) < 0.05
+    codes = cap_filters.ProductCodes(64, plan)
+    shared = np.zeros(len(a), bool)
+    for lo in range(0, len(a), 200):
+        (r, f), (s, g) = codes.listed(a[lo : lo + 200]), codes.listed(b[lo : lo + 200])
+        shared[lo + np.unique(np.intersect1d(r << 40 | f, s << 40 | g) >> 40)] = True
+    assert shared.all()
+
+
+def test_cap_shares_are_those_of_the_sphere():
+    assert np.isclose(cap_filters.cap_share(0.5, 3), 0.25, atol=1e-6)  # on the common sphere, height is uniform
+    assert np.isclose(cap_filters.cap_share(np.cos(0.3), 2), 0.3 / np.pi, atol=1e-6)
+    assert np.isclose(cap_filters.cap_share(cap_filters.cap_height(1e-5, 64), 64), 1e-5, rtol=1e-3)
+
+
+@pytest.mark.parametrize("dim", [1, 2, 3, 5])
+def test_few_dimensions_lose_no_link(spark, dim):
+    rng = np.random.default_rng(dim)
+    x = rng.standard_normal((4500, dim))
+    if dim > 1:
+        a, b = pairs_apart(rng, 100, dim, 0.905)
+        x = np.concatenate([x, a, b])
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    want = (unit @ unit.T >= 0.9).sum(axis=1) - 1
+    df = spark.createDataFrame([(i, v) for i, v in enumerate(x.tolist())], "vec_id long, embedding array<double>")
+    got = {r["vec_id"]: r["n_links"] for r in cap_filters.near_duplicates(df, part_rows=1000).collect()}
+    assert [got[i] for i in range(len(x))] == want.tolist()
+
+
+def test_filters_count_every_link_of_planted_pairs(spark):
+    """Through Spark with filters, not the comparison of all."""
+    rng = np.random.default_rng(11)
+    a, b = pairs_apart(rng, 1500, 32, 0.902)
+    x = np.concatenate([a, b, rng.standard_normal((3000, 32))])
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    want = (unit @ unit.T >= 0.9).sum(axis=1) - 1
+    df = spark.createDataFrame([(i, v) for i, v in enumerate(x.tolist())], "vec_id long, embedding array<double>")
+    plan = cap_filters.plan_filters(80_000, 32)
+    assert plan is not None
+    rows = df.selectExpr("vec_id AS id", "1L AS copies", "embedding AS x")
+    links = cap_filters.filter_links(rows, "double", {32: plan}, 0.9, 100).groupBy("id").sum("links").collect()
+    got = {r[0]: r[1] for r in links}
+    assert [got.get(i, 0) for i in range(len(x))] == want.tolist()
+
+
 def test_listing_equals_a_look_at_every_direction():
     plan = cap_filters.Plan(0.45, 9)
     codes = cap_filters.ProductCodes(16, plan)
