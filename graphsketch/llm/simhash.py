@@ -62,14 +62,15 @@ def fingerprint(text: str | None, shingle_words: int = 3) -> int:
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 3) -> DataFrame:
-    """``(doc_id BIGINT, code BIGINT)``, one row per row of ``docs``; ``code`` is the fingerprint as a signed number."""
+    """``(doc_id BIGINT, code BIGINT, body BIGINT)``, one row per row of ``docs``; ``code`` is the fingerprint as a signed number, ``body`` the hash of the text."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             codes = np.array([fingerprint(t, shingle_words) for t in batch.column(1).to_pylist()], np.uint64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes.view(np.int64))], ["doc_id", "code"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes.view(np.int64)), batch.column(2)], ["doc_id", "code", "body"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(kernel, "doc_id long, code long")
+    text = F.col(text_col).cast("string")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("body")).mapInArrow(kernel, "doc_id long, code long, body long")
 
 
 def gray_rank(codes: np.ndarray) -> np.ndarray:
@@ -245,13 +246,18 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     no other id; repeated rows each get a row; an empty table gives no rows;
     further columns of ``docs`` are ignored.
     """
+    return _grouped(docs, id_col, text_col, shingle_words, radius, part_rows).select("doc_id", "code", "component_id")
+
+
+def _grouped(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 3, radius: int = 3, part_rows: int = PART_ROWS) -> DataFrame:
+    """``(doc_id, code, body, component_id, root)``; ``root`` is a code that names the component, with or without ids."""
     coded = materialize(fingerprints(docs, id_col, text_col, shingle_words), "simhash")
     distinct = materialize(coded.groupBy("code").agg(F.min("doc_id").alias("least")), "simhash-codes")
     groups = components(near_links(distinct.select("code"), radius, part_rows=part_rows)).withColumnRenamed("v", "code")
     least = groups.join(distinct, "code").groupBy("component").agg(F.min("least").alias("component_id"))
-    linked = materialize(groups.join(least, "component").select("code", "component_id"), "simhash-groups")
-    home = materialize(distinct.join(linked, "code", "left").select("code", F.coalesce("component_id", "least").alias("component_id")), "simhash-home")
-    return coded.join(home, "code").select("doc_id", "code", "component_id")
+    linked = materialize(groups.join(least, "component").select("code", "component_id", F.col("component").alias("root")), "simhash-groups")
+    home = materialize(distinct.join(linked, "code", "left").select("code", F.coalesce("component_id", "least").alias("component_id"), F.coalesce("root", "code").alias("root")), "simhash-home")
+    return coded.join(home, "code").select("doc_id", "code", "body", "component_id", "root")
 
 
 def hex_code(code: Column) -> Column:
@@ -259,13 +265,16 @@ def hex_code(code: Column) -> Column:
 
 
 def keep_one_per_group(docs: DataFrame, shingle_words: int = 3, radius: int = 3) -> DataFrame:
-    """The rows of ``docs`` whose doc_id is their component's least one; repeated rows of that id count once.
+    """One row of ``docs`` per component: a row of its least doc_id, of several texts under that id the one of least code and hash.
 
-    A component without any doc_id keeps one row.
+    A component without any doc_id keeps one row as well.
     """
-    found = near_duplicates(docs, shingle_words=shingle_words, radius=radius)
-    kept = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.min("code").alias("__sh_code"))
-    joined = docs.join(kept.withColumnRenamed("doc_id", "__sh_id"), docs["doc_id"].eqNullSafe(F.col("__sh_id")))
-    repeated = found.groupBy("doc_id").count().where("count > 1").limit(1).count()
-    joined = joined.select(*[docs[c] for c in docs.columns])
-    return joined.dropDuplicates(["doc_id"]) if repeated else joined
+    found = _grouped(docs, shingle_words=shingle_words, radius=radius)
+    kept = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("root").agg(F.min(F.struct("code", "body", "doc_id")).alias("one"))
+    kept = kept.select(F.col("one.doc_id").alias("__sh_id"), F.col("one.body").alias("__sh_body"))
+    body = F.xxhash64(docs["text"].cast("string"))
+    joined = docs.withColumn("__sh_hash", body).join(kept, docs["doc_id"].cast("long").eqNullSafe(F.col("__sh_id")) & (F.col("__sh_hash") == F.col("__sh_body")))
+    # rows that repeat both id and text are one document
+    repeated = found.groupBy("doc_id", "body").count().where("count > 1").limit(1).count()
+    joined = joined.dropDuplicates(["doc_id", "__sh_hash"]) if repeated else joined
+    return joined.select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -141,6 +141,16 @@ def test_near_duplicates_end_to_end(spark, documents, awkward):
     assert sorted(str(r["doc_id"]) for r in kept) == sorted(str(i) for i in {c for _, c in want})
 
 
+def test_every_component_keeps_one_row_without_ids_and_under_shared_ids(spark, documents):
+    unrelated = [prose(300 + i, 80) for i in range(12)]
+    rows = [(None, t) for t in unrelated[:6]] + [(None, unrelated[0]), (None, None), (None, "")]
+    rows += [(1, unrelated[6]), (1, unrelated[7]), (1, unrelated[7]), (2, unrelated[8]), (None, unrelated[8]), (3, unrelated[8])]
+    kept = simhash.keep_one_per_group(documents(rows, clashes=True))
+    got = Counter((r["doc_id"], r["text"] or "") for r in kept.collect())
+    assert got == Counter([(None, t) for t in unrelated[:6]] + [(None, ""), (1, unrelated[6]), (1, unrelated[7]), (2, unrelated[8])])
+    assert kept.columns == documents(rows, clashes=True).columns
+
+
 # ---- packing ---------------------------------------------------------------
 
 
