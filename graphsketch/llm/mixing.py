@@ -8,7 +8,9 @@ the excess shared again by weight.  The total is cut into blocks of
 shards (documents dealt by a seeded hash), by highest quotients with odd
 divisors.  A shard lays its documents end to end in seeded order, as often as
 needed, and gives its first blocks, so a document is taken whole a number of
-times, and the one at the end in part.
+times, and the one at the end in part.  What exceeds ``most_repeats`` times a
+shard's words is dealt to the source's other shards in proportion to their room,
+word by word.
 """
 
 from __future__ import annotations
@@ -75,6 +77,23 @@ def apportion(parts: DataFrame, share: str, seats: Column, within: list[str], or
     return ranked.groupBy(*keys).agg(*[F.first(c).alias(c) for c in rest], (F.first("__lo") + F.sum(won)).alias("quota"))
 
 
+def within_room(dealt: DataFrame, most_repeats: int) -> DataFrame:
+    """``dealt`` with ``owed`` at most ``most_repeats * cell_size``; the rest goes to the source's cells with room, none is lost while there is any."""
+    whole = Window.partitionBy("q_source")
+    cap = F.col("cell_size") * most_repeats
+    room = F.greatest(F.lit(0), cap - F.col("owed"))
+    roomy = (
+        dealt.withColumn("__room", room)
+        .withColumn("__all", F.sum("__room").over(whole))
+        .withColumn("__moved", F.least(F.sum(F.greatest(F.lit(0), F.col("owed") - cap)).over(whole), F.col("__all")))
+        .withColumn("__upto", F.sum("__room").over(whole.orderBy("q_shard").rowsBetween(Window.unboundedPreceding, Window.currentRow)))
+    )
+    # differences of whole parts: they add up to what is moved, and none exceeds its room
+    part = "CAST(__moved AS DECIMAL(18, 0)) * CAST({} AS DECIMAL(19, 0)) DIV __all"
+    extra = F.when(F.col("__all") > 0, F.expr(f"({part.format('__upto')}) - ({part.format('__upto - __room')})")).otherwise(0)
+    return roomy.withColumn("owed", (F.least("owed", cap) + extra).cast("long")).select(*dealt.columns)
+
+
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block_words: int = BLOCK_WORDS, shard_docs: int = SHARD_DOCS, most_repeats: int = MOST_REPEATS, seed: int = 0) -> DataFrame:
     """``(doc_id, body, size, source, source_size, target, taken)``, one row per row of ``docs``.
 
@@ -100,7 +119,8 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     dealt = apportion(dealt, "size", F.col("blocks"), ["source"], ["shard"])
     # a source short of one block rounds to its target in one shard, not to nothing
     owed = F.when(F.col("blocks") > 0, F.col("quota") * block_words).otherwise(F.when(F.row_number().over(Window.partitionBy("source").orderBy(F.desc("size"), "shard")) == 1, F.round("target")).otherwise(0))
-    dealt = materialize(dealt.select(F.col("source").alias("q_source"), F.col("shard").alias("q_shard"), F.col("size").alias("cell_size"), "source_size", "target", owed.cast("long").alias("owed")), "mix-quotas")
+    dealt = dealt.select(F.col("source").alias("q_source"), F.col("shard").alias("q_shard"), F.col("size").alias("cell_size"), "source_size", "target", owed.cast("long").alias("owed"))
+    dealt = materialize(within_room(dealt, most_repeats), "mix-quotas")
     placed = sized.join(dealt, sized["source"].eqNullSafe(F.col("q_source")) & (F.col("shard") == F.col("q_shard")))
     lane = Window.partitionBy("source", "shard").orderBy("turn", "size", "body").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     rounds = F.when(F.col("cell_size") > 0, F.floor(F.col("owed") / F.col("cell_size"))).otherwise(0)

@@ -325,3 +325,19 @@ def test_apportionment_is_by_highest_quotients(spark):
             best = max(range(9), key=lambda i: (shares[i] / (2 * won[i] + 1), -i))
             won[best] += 1
         assert got == {i: won[i] for i in range(9)}, (seats, shares)
+
+
+@pytest.mark.parametrize("words", [5, 10, 15, 100])
+def test_short_documents_over_many_shards_reach_the_target(spark, documents, words):
+    rows = [(i, prose(i, words, words), "a") for i in range(600)] + [(1000 + i, prose(i, words, words), "b") for i in range(500)] + [(2000 + i, prose(i, 40), "c") for i in range(300)]
+    got = mixing.mix(documents(rows), shard_docs=4).toPandas()
+    assert len(got) == len(rows) and (got["taken"] <= 3 * got["size"]).all() and (got["taken"] >= 0).all()
+    for _, part in got.groupby("source"):
+        assert abs(part["taken"].sum() - part["target"].iloc[0]) <= mixing.BLOCK_WORDS
+
+
+def test_what_a_cell_cannot_take_goes_to_cells_with_room(spark):
+    cells = spark.createDataFrame([("a", 0, 10, 640), ("a", 1, 10, 0), ("a", 2, 300, 64), (None, 0, 1, 64), ("b", 0, 10**12, 0), ("b", 1, 10, 2 * 10**12)], "q_source string, q_shard int, cell_size long, owed long")
+    got = {(r[0], r[1]): r[2] for r in mixing.within_room(cells, 3).select("q_source", "q_shard", "owed").collect()}
+    assert sum(v for k, v in got.items() if k[0] == "a") == 704 and got["a", 0] == 30 and 0 < got["a", 1] <= 30
+    assert got[None, 0] == 3 and got["b", 0] + got["b", 1] == 2 * 10**12
