@@ -12,8 +12,11 @@ in all its copies, and a shared fingerprint is a repeated run of at least
 Fingerprints that occur more than once are joined, by hash, to their first
 position in the order (doc_id, line).  Each later one is extended line by line
 both ways against the first, over about a window on either side (beyond, other
-fingerprints take over), and its run is deleted.  A deleted line therefore
-always has an equal line at an earlier position.
+fingerprints take over).  Where that stops short, the lines beyond are looked up
+among the other later ones: each run of next (or previous) lines behind the same
+fingerprint is joined to its own first position, and the longest that has an
+earlier one counts.  The run is deleted.  A deleted line therefore always has an
+equal line at an earlier position.
 """
 
 from __future__ import annotations
@@ -124,17 +127,35 @@ def repeated_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     first = shared.groupBy("gram").agg(F.min(F.struct(place.alias("place"), "stop", "before", "after")).alias("first"))
     first = materialize(first.select("gram", F.col("first.place").alias("f_place"), F.col("first.stop").alias("f_stop"), F.col("first.before").alias("f_before"), F.col("first.after").alias("f_after")), "line-prints-first")
     later = shared.join(first, "gram").where(place != F.col("f_place"))
-    run = later.select(
-        "doc_id",
-        "body",
-        (F.col("start") - _common_prefix("before", "f_before") - F.col("begin")).alias("lo_at"),
-        (F.col("stop") + _common_prefix("after", "f_after") - 1 - F.col("begin")).alias("hi_at"),
+    later = later.select("gram", place.alias("place"), "stop", "begin", "line_no", "before", "after", _common_prefix("before", "f_before").alias("back"), _common_prefix("after", "f_after").alias("ahead"), F.col("f_place.doc_id").alias("from_doc"))
+    later = materialize(later, "line-prints-later")
+    further = materialize(_further(later), "line-prints-further")
+    run = later.join(further, ["gram", "place"], "left").select(
+        F.col("place.doc_id").alias("doc_id"),
+        F.col("place.body").alias("body"),
+        (F.col("place.start") - F.greatest("back", "far_back") - F.col("begin")).alias("lo_at"),
+        (F.col("stop") + F.greatest("ahead", "far_ahead") - 1 - F.col("begin")).alias("hi_at"),
         "line_no",
-        F.col("f_place.doc_id").alias("from_doc"),
+        "from_doc",
     )
     return run.select("doc_id", "body", F.expr("line_no[lo_at]").alias("lo"), F.expr("line_no[hi_at]").alias("hi"), "from_doc")
 
 
+def _further(later: DataFrame) -> DataFrame:
+    """``(gram, place, far_back, far_ahead)``: lines to either side that a later fingerprint shares with an earlier one, where the first shares fewer.
+
+    Fingerprints alike in more lines than they share with the first all stop
+    short of it at the same line, so only lines beyond that are laid out.
+    """
+    sides = F.array(F.struct(F.lit(0).alias("side"), F.col("before").alias("lines"), F.col("back").alias("have")), F.struct(F.lit(1).alias("side"), F.col("after").alias("lines"), F.col("ahead").alias("have")))
+    beyond = later.select("gram", "place", F.inline(sides)).where(F.size("lines") > F.col("have"))
+    runs = beyond.select("gram", "place", "side", F.inline(F.expr("transform(sequence(have + 1, size(lines)), k -> struct(k AS reach, xxhash64(slice(lines, 1, k)) AS run))")))
+    keys = ["gram", "side", "reach", "run"]
+    firsts = runs.groupBy(*keys).agg(F.min("place").alias("first"), F.max("place").alias("last")).where(F.col("first") != F.col("last")).drop("last")
+    shared = runs.join(firsts, keys).where(F.col("place") != F.col("first"))
+    return shared.groupBy("gram", "place").agg(F.max(F.when(F.col("side") == 0, F.col("reach"))).alias("far_back"), F.max(F.when(F.col("side") == 1, F.col("reach"))).alias("far_ahead"))
+
+
 def delete_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", noise_words: int = NOISE_WORDS, guarantee_words: int = GUARANTEE_WORDS) -> DataFrame:
     """Each row of ``docs`` with ``text`` cleaned, ``removed_lines`` (their numbers) and ``removed_words``.
 

@@ -64,6 +64,18 @@ def test_line_dedup_guarantee_against_brute_force(spark, documents):
                 seen.setdefault(run, (d, i))
 
 
+def test_line_dedup_extends_against_the_copy_that_shares_more(spark, documents):
+    """The first document shares the middle line only, the second shares the lines around it too."""
+    rows = []
+    for k in range(16):
+        before, middle, after = (prose(1000 + 10 * k + i, n, n) for i, n in enumerate((25, 30, 24)))
+        shared = "\n".join([before, middle, after])
+        rows += [(10 * k + i, prose(2000 + 10 * k + i, 48) + "\n" + inner + "\n" + prose(3000 + 10 * k + i, 48)) for i, inner in enumerate([middle, shared, shared])]
+    got = {r["doc_id"]: r for r in line_dedup.delete_repeats(documents(rows)).collect()}
+    assert [got[10 * k + 2]["removed_words"] for k in range(16)] == [79] * 16
+    assert all(got[10 * k]["removed_words"] == 0 and got[10 * k + 1]["removed_words"] in (0, 30) for k in range(16))
+
+
 def test_line_dedup_awkward(spark, documents, awkward):
     docs = documents(awkward, clashes=True)
     got = line_dedup.delete_repeats(docs).collect()
