@@ -1,9 +1,14 @@
 """License scans: sparse TF-IDF cosine to templates, then inheritance by directory.
 
-Passages of a file that may state a license (lines with a cue word, blocks of
-such lines, and the whole text of a license file) are compared, as sparse
-TF-IDF vectors, with a fixed set of templates.  A file without a license of its
-own takes that of the license file in its nearest ancestor directory.
+The passages of a text are its lines, the sentences of each line and its
+paragraphs (runs of lines with words, cut every ``BLOCK_LINES`` lines); a
+license file also is one passage as a whole.  Each passage is compared, as a
+sparse TF-IDF vector, with a fixed set of templates.  A file without a license
+of its own takes that of the license file in its nearest ancestor directory.
+
+A cosine is at most the length of the template's vector over the terms that the
+passage has.  Texts, and then passages, whose terms cannot lift this bound to
+the least cosine for any template are left out without loss.
 """
 
 from __future__ import annotations
@@ -14,15 +19,18 @@ from collections import Counter
 from collections.abc import Iterator
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from graphsketch.llm.common import slices
+from graphsketch.llm.common import encoded, slices
 from graphsketch.plans.durable import materialize
 
 LEAST_COSINE = 0.6
-#: Lines of one block of cue lines at most; longer blocks are cut, none is left out.
+#: A passage of fewer different terms states no license ("mit" is also a word).
+LEAST_TERMS = 2
+#: Lines of one paragraph at most; longer ones are cut, none is left out.
 BLOCK_LINES = 40
 
 #: License id to template texts (short notices, and the openings of license files): fixed values.
@@ -81,32 +89,33 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
     "Unlicense": ("This is free and unencumbered software released into the public domain.", "SPDX-License-Identifier: Unlicense"),
 }
 
-_CUE = re.compile(r"licen[sc]|copyright|spdx|redistribut|\bcc[ -]?(?:by|0)\b|public domain|hereby granted|free software", re.IGNORECASE)
-_TERM = re.compile(r"[a-z]+|\d+(?:\.\d+)*")
+_TERM = re.compile(rb"[a-z]+|\d+(?:\.\d+)*")
+_SENTENCE = re.compile(rb"(?<=[.!?])[\x20\x09-\x0D]+(?=[A-Z])")
+#: A document up to this length whose last line speaks of a license counts as a license file.
+LICENSE_FILE_CHARS = 1000
 LICENSE_FILE = r"(?i)(^|/)(licen[sc]e|copying|unlicense|notice)([-._][^/]*)?$"
 
 
-def terms(text: str) -> list[str]:
-    return _TERM.findall(text.lower())
+def terms(text: str | bytes) -> list[bytes]:
+    """Runs of ASCII letters, lower-cased, and numbers."""
+    return _TERM.findall((text if isinstance(text, bytes) else encoded(text)).lower())
 
 
 @lru_cache(maxsize=1)
-def _index() -> tuple[dict[str, float], list[str], list[list[tuple[str, float]]], dict[str, list[tuple[int, float]]]]:
+def _index() -> tuple[dict[bytes, float], list[str], list[dict[bytes, float]], dict[bytes, list[tuple[int, float]]]]:
     """Weights of terms, license of each template, template vectors, and their postings by term."""
     texts = [(name, terms(t)) for name, ts in TEMPLATES.items() for t in ts]
     df = Counter(t for _, ts in texts for t in set(ts))
     idf = {t: math.log((1 + len(texts)) / (1 + k)) + 1 for t, k in df.items()}
-    postings: dict[str, list[tuple[int, float]]] = {}
-    vectors = []
-    for i, (_, ts) in enumerate(texts):
-        vector = unit_vector(ts, idf)
-        vectors.append(sorted(vector.items()))
+    postings: dict[bytes, list[tuple[int, float]]] = {}
+    vectors = [unit_vector(ts, idf) for _, ts in texts]
+    for i, vector in enumerate(vectors):
         for t, w in vector.items():
             postings.setdefault(t, []).append((i, w))
     return idf, [name for name, _ in texts], vectors, postings
 
 
-def unit_vector(words: list[str], idf: dict[str, float]) -> dict[str, float]:
+def unit_vector(words: list[bytes], idf: dict[bytes, float]) -> dict[bytes, float]:
     """TF-IDF vector of unit length; a term that no template has weighs as the rarest."""
     rare = max(idf.values(), default=1.0)
     raw = {t: (1 + math.log(k)) * idf.get(t, rare) for t, k in Counter(words).items()}
@@ -114,7 +123,26 @@ def unit_vector(words: list[str], idf: dict[str, float]) -> dict[str, float]:
     return {t: w / norm for t, w in raw.items()}
 
 
-def best_template(text: str) -> tuple[str | None, float]:
+@lru_cache(maxsize=1)
+def _squares() -> dict[bytes, np.ndarray]:
+    """Per term its squared weight in each template."""
+    _, names, _, postings = _index()
+    out = {}
+    for t, found in postings.items():
+        out[t] = np.zeros(len(names))
+        for i, w in found:
+            out[t][i] = w * w
+    return out
+
+
+@lru_cache(maxsize=1 << 16)
+def may_reach(known: frozenset[bytes], least: float) -> bool:
+    """Whether a passage with just these template terms could have cosine ``least`` to some template."""
+    squares = _squares()
+    return bool(known) and bool(sum(squares[t] for t in known).max() >= least * least - 1e-9)
+
+
+def best_template(text: str | bytes) -> tuple[str | None, float]:
     """License of the nearest template and its cosine; ties go to the template listed first."""
     idf, names, _, postings = _index()
     scores: dict[int, float] = {}
@@ -123,38 +151,58 @@ def best_template(text: str) -> tuple[str | None, float]:
             scores[i] = scores.get(i, 0.0) + w * x
     if not scores:
         return None, 0.0
-    best = max(scores, key=lambda i: (round(scores[i], 12), -i))
+    best = max(scores, key=lambda i: (round(scores[i], 9), -i))
     return names[best], min(1.0, scores[best])
 
 
-def scan_text(text: str | None, license_file: bool, least: float = LEAST_COSINE) -> tuple[str | None, float, str | None]:
-    """License, cosine and the passage that states it, for one whole text."""
-    if not text or not (license_file or _CUE.search(text)):
-        return None, 0.0, None
-    passages, block = [], []
-    for line in [*text.split("\n"), ""]:
-        if _CUE.search(line) or (block and line.strip() and len(block) < BLOCK_LINES):
-            if _CUE.search(line):
-                # a cue inside a longer line: its sentence may state a license as well
-                passages += [s for s in re.split(r"(?<=[.!?])\s+(?=[A-Z])", line) if _CUE.search(s)] + [line]
+def passages(raw: bytes, license_file: bool) -> Iterator[bytes]:
+    """Lines, their sentences, paragraphs of more than one line, and a license file as a whole."""
+    block: list[bytes] = []
+    for line in [*raw.split(b"\n"), b""]:
+        if line.split():
+            yield line
+            parts = _SENTENCE.split(line)
+            if len(parts) > 1:
+                yield from parts
             block.append(line)
-        elif block:
-            passages.append("\n".join(block))
+        if block and (not line.split() or len(block) == BLOCK_LINES):
+            if len(block) > 1:
+                yield b"\n".join(block)
             block = []
     if license_file:
-        passages.append(text)
-    best: tuple[str | None, float, str | None] = (None, 0.0, None)
-    for p in passages:
+        yield raw
+
+
+def scan_text(text: str | None, license_file: bool, least: float = LEAST_COSINE, gate: bool = True) -> tuple[str | None, float | None, str | None]:
+    """License, cosine and the passage that states it, for one whole text; nothing below ``least``.
+
+    The highest cosine wins; of passages with equal ones the shorter, then the lesser.
+    Without ``gate`` every passage is compared, with the same result.
+    """
+    raw, vocabulary = encoded(text), _squares().keys()
+
+    def open_(x: bytes) -> bool:
+        return not gate or may_reach(frozenset(vocabulary & set(_TERM.findall(x.lower()))), least)
+
+    if not open_(raw):
+        return None, None, None
+    best: tuple | None = None
+    for p in passages(raw, license_file):
+        if not open_(p) or len(set(terms(p))) < LEAST_TERMS:
+            continue
         name, cosine = best_template(p)
-        if cosine > best[1]:
-            best = (name, cosine, p)
-    return best if best[1] >= least else (None, best[1], None)
+        if cosine >= least:
+            key = (-round(cosine, 9), len(p), p)
+            if best is None or key < best[0]:
+                best = (key, name, cosine, p)
+    return (None, None, None) if best is None else (best[1], best[2], best[3].decode("utf-8", "replace"))
 
 
 def scan(files: DataFrame, path_col: str = "path", text_col: str = "text", least: float = LEAST_COSINE, texts: bool = True) -> DataFrame:
     """Each row of ``files`` with ``own_license, cosine, passage`` added.
 
-    A null or empty text has no license and cosine 0.  Repeated rows get equal
+    The three are null where no passage reaches ``least``, so for a null or
+    empty text.  Texts of any length are read whole.  Repeated rows get equal
     results; input columns of the three names are replaced.  Without ``texts``
     the text column is left out.
     """
@@ -206,5 +254,20 @@ def license_scan(files: DataFrame, path_col: str = "path", text_col: str = "text
 
 
 def document_paths(docs: DataFrame) -> DataFrame:
-    """``(doc_id, path, text)``: a document's place is its source, language and id."""
-    return docs.select("doc_id", F.concat_ws("/", F.coalesce("source", F.lit("unknown")), F.coalesce("lang", F.lit("any")), F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("none")), F.lit(".txt"))).alias("path"), F.col("text").cast("string").alias("text"))
+    """``(doc_id, path, text)``: documents laid out as files of a tree.
+
+    The directories are source, language, and two levels of shelves of 1,024 and
+    64 ids.  A document is a file on its inner shelf.  A short one whose last
+    line speaks of a license is the license file of a directory instead: by its
+    id that of the language, of the outer or of the inner shelf.
+    """
+    number, text = F.col("doc_id").cast("long"), F.col("text").cast("string")
+    none = F.lit("none")
+    top = F.concat_ws("/", F.coalesce(F.col("source").cast("string"), F.lit("unknown")), F.coalesce(F.col("lang").cast("string"), F.lit("any")))
+    outer, inner = F.coalesce(F.expr("CAST(CAST(doc_id AS BIGINT) DIV 1024 AS STRING)"), none), F.coalesce(F.expr("CAST(CAST(doc_id AS BIGINT) DIV 64 AS STRING)"), none)
+    name = F.coalesce(number.cast("string"), none)
+    stated = (F.char_length(text) <= LICENSE_FILE_CHARS) & F.substring_index(text, "\n", -1).rlike("(?i)licen[sc]e")
+    depth = F.when(F.coalesce(stated, F.lit(False)), F.coalesce(F.pmod(number, F.lit(3)), F.lit(2)))
+    file = F.concat(F.lit("LICENSE-"), name, F.lit(".txt"))
+    path = F.when(depth == 0, F.concat_ws("/", top, file)).when(depth == 1, F.concat_ws("/", top, outer, file)).when(depth == 2, F.concat_ws("/", top, outer, inner, file)).otherwise(F.concat_ws("/", top, outer, inner, F.concat(name, F.lit(".txt"))))
+    return docs.select(F.col("doc_id"), path.alias("path"), text.alias("text"))

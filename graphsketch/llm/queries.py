@@ -54,7 +54,7 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = licenses.license_scan(licenses.document_paths(table(spark, sf_dir, "documents")), texts=False)
-    return found.select("doc_id", "path", "own_license", "cosine", "passage", "license", "license_from")
+    return found.select("doc_id", "path", "own_license", F.round("cosine", 6).alias("cosine"), "passage", "license", "license_from")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -120,11 +120,45 @@ z AS (SELECT p.doc_id, p.size, o.*, CASE WHEN cell_size > 0 THEN owed // cell_si
 SELECT doc_id, size, source_size, target, CAST(least(3 * size, rounds * size + greatest(0, least(size, owed - rounds * cell_size - before))) AS BIGINT) AS taken FROM z
 """
 
+
+
+def _license_sql() -> str:
+    """Every passage against every template, without any gate; then the longest directory above that has a license file."""
+    idf, names, vectors, _ = licenses._index()
+    weights = ", ".join(f"({i}, '{names[i]}', '{t.decode()}', {w!r}::DOUBLE)" for i, v in enumerate(vectors) for t, w in v.items())
+    spread = ", ".join(f"('{t.decode()}', {w!r}::DOUBLE)" for t, w in idf.items())
+    top = "concat_ws('/', coalesce(source, 'unknown'), coalesce(lang, 'any'))"
+    outer, inner, name = "coalesce(CAST(doc_id // 1024 AS VARCHAR), 'none')", "coalesce(CAST(doc_id // 64 AS VARCHAR), 'none')", "coalesce(CAST(doc_id AS VARCHAR), 'none')"
+    return rf"""
+WITH template(i, license, term, w) AS (VALUES {weights}), spread(term, idf) AS (VALUES {spread}),
+d AS (SELECT doc_id, text, {top} AS top, {outer} AS outer_shelf, {inner} AS inner_shelf, {name} AS name, coalesce(length(text) <= {licenses.LICENSE_FILE_CHARS} AND regexp_matches(string_split(text, chr(10))[-1], '(?i)licen[sc]e'), false) AS stated FROM documents),
+files AS (SELECT doc_id, coalesce(text, '') AS text, stated, CASE WHEN NOT stated THEN concat_ws('/', top, outer_shelf, inner_shelf) WHEN doc_id % 3 = 0 THEN top WHEN doc_id % 3 = 1 THEN concat_ws('/', top, outer_shelf) ELSE concat_ws('/', top, outer_shelf, inner_shelf) END AS dir,
+  CASE WHEN stated THEN 'LICENSE-' || name || '.txt' ELSE name || '.txt' END AS file FROM d),
+ls AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, unnest(range(len(string_split(text, chr(10))))) AS n FROM files),
+lw AS (SELECT *, regexp_matches(line, '{_WORD}') AS full_line FROM ls),
+runs AS (SELECT *, sum(CASE WHEN full_line THEN 0 ELSE 1 END) OVER (PARTITION BY doc_id ORDER BY n) AS run FROM lw),
+blocks AS (SELECT *, (row_number() OVER (PARTITION BY doc_id, run ORDER BY n) - 1) // {licenses.BLOCK_LINES} AS block FROM runs WHERE full_line),
+cut AS (SELECT doc_id, string_split(regexp_replace(line, '([.!?])[ 	-]+([A-Z])', '' || chr(1) || '', 'g'), chr(1)) AS parts FROM lw WHERE full_line),
+p AS (SELECT doc_id, line AS p FROM lw WHERE full_line UNION SELECT doc_id, unnest(parts) FROM cut WHERE len(parts) > 1 UNION SELECT doc_id, string_agg(line, chr(10) ORDER BY n) FROM blocks GROUP BY doc_id, run, block HAVING count(*) > 1 UNION SELECT doc_id, text FROM files WHERE stated),
+w AS (SELECT doc_id, p, unnest(regexp_extract_all(translate(p, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[a-z]+|[0-9]+(?:\.[0-9]+)*')) AS term FROM p),
+tf AS (SELECT doc_id, p, term, 1 + ln(count(*)) AS tf FROM w GROUP BY ALL),
+raw AS (SELECT tf.doc_id, tf.p, tf.term, tf * coalesce(idf, {max(idf.values())!r}) AS x FROM tf LEFT JOIN spread ON tf.term = spread.term),
+norm AS (SELECT doc_id, p, sqrt(sum(x * x)) AS norm FROM raw GROUP BY ALL HAVING count(*) >= {licenses.LEAST_TERMS}),
+cosines AS (SELECT raw.doc_id, raw.p, i, min(license) AS license, sum(x * w) / min(norm) AS cosine FROM raw JOIN template ON raw.term = template.term JOIN norm ON norm.doc_id = raw.doc_id AND norm.p = raw.p GROUP BY raw.doc_id, raw.p, i),
+own AS (SELECT doc_id, license, least(cosine, 1.0) AS cosine, p FROM cosines WHERE cosine >= {licenses.LEAST_COSINE} QUALIFY row_number() OVER (PARTITION BY doc_id ORDER BY round(cosine, 9) DESC, octet_length(encode(p)), p, i) = 1),
+f AS (SELECT files.doc_id, dir, dir || '/' || file AS path, stated, own.license AS own_license, round(cosine, 6) AS cosine, p AS passage FROM files LEFT JOIN own ON own.doc_id = files.doc_id),
+said AS (SELECT dir, min(path) AS path, arg_min(own_license, path) AS license FROM f WHERE stated AND own_license IS NOT NULL GROUP BY dir),
+near AS (SELECT f.doc_id, arg_max(said.license, length(said.dir)) AS license, arg_max(said.path, length(said.dir)) AS path FROM f JOIN said ON f.dir = said.dir OR starts_with(f.dir, said.dir || '/') WHERE f.own_license IS NULL GROUP BY f.doc_id)
+SELECT f.doc_id, f.path, f.own_license, f.cosine, f.passage, coalesce(f.own_license, near.license) AS license, CASE WHEN f.own_license IS NOT NULL THEN f.path ELSE near.path END AS license_from FROM f LEFT JOIN near ON near.doc_id = f.doc_id
+"""
+
+
 #: DuckDB SQL for queries that SQL can express.
 ORACLE_SQL: dict[str, str] = {
     "op5_quality_rules": _OP5,
     "op8_embedding_near_dedup": _OP8,
     "op9_mixing": _OP9,
+    "op10_license_scan": _license_sql(),
     "op6_warc": """
 WITH p AS (SELECT page_id, octet_length(encode(coalesce(html, ''))) AS payload_bytes, sha256(coalesce(html, '')) AS payload_digest FROM pages),
 f AS (SELECT payload_digest, min(page_id) AS first_id FROM p WHERE payload_bytes >= 100 GROUP BY payload_digest)

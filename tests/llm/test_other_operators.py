@@ -294,6 +294,43 @@ def test_inheritance_takes_the_nearest_directory(spark):
     assert licenses.license_scan(files.limit(0)).count() == 0
 
 
+def test_passages_left_out_could_not_reach_the_cosine():
+    """The bound against a comparison of every passage, on texts of template words, template parts and prose."""
+    import random
+
+    rng = random.Random(3)
+    vocabulary = sorted({t.decode() for ts in licenses.TEMPLATES.values() for x in ts for t in licenses.terms(x)})
+    templates = [x for ts in licenses.TEMPLATES.values() for x in ts]
+    found = 0
+    for _ in range(300):
+        lines = []
+        for _ in range(rng.randint(1, 8)):
+            whole = rng.choice(templates).split()
+            cut = whole[: rng.randint(1, len(whole))]
+            lines.append(rng.choice([" ".join(cut), " ".join(rng.choices(vocabulary, k=rng.randint(1, 20))), prose(rng.random(), 12, 12), "", " ".join(rng.sample(whole, len(whole)))]))
+        text = "\n".join(lines)
+        for file in (False, True):
+            got = licenses.scan_text(text, file)
+            assert got == licenses.scan_text(text, file, gate=False)
+            found += got[0] is not None
+    assert 100 < found < 600
+
+
+def test_license_scan_awkward(spark, documents, awkward):
+    notice = "Some words here.\nReleased under the MIT License."
+    rows = [*awkward, (64 * 3 + 1, notice, "a"), (64 * 3 + 4, notice, "a"), (64 * 3 + 5, "plain words", "a"), (64 * 3 + 5, "plain words", "a"), (70_000, prose(5, 40_000) + "\nReleased under the MIT License.", "a"), (None, notice, None)]
+    docs = documents(rows, clashes=True)
+    got = licenses.license_scan(licenses.document_paths(docs), texts=False).collect()
+    assert len(got) == len(rows)
+    by = {}
+    for r in got:
+        by.setdefault(r["doc_id"], []).append(r)
+    # the file on the outer shelf speaks for the documents of all its inner shelves; the first by name where there are two
+    assert {(r["license"], r["license_from"]) for r in by[64 * 3 + 5]} == {("MIT", "a/en/0/LICENSE-193.txt")} and len(by[64 * 3 + 5]) == 2
+    assert by[70_000][0]["own_license"] == "MIT" and by[70_000][0]["path"] == "a/en/68/1093/70000.txt"
+    assert {r["license_from"] for r in by[None] if r["own_license"]} == {"unknown/en/none/none/LICENSE-none.txt"}
+
+
 # ---- queries and pipeline --------------------------------------------------
 
 
