@@ -173,12 +173,13 @@ def classify(docs: DataFrame, labels: DataFrame, label_col: str = "quality", sam
 
     Null and empty texts get the score of zero statistics; rows that repeat get
     equal scores; a row without doc_id is scored and counts as not held out.
-    Without labels of both kinds all scores are 0.5 or the share of ones.  An
+    Rows that share a labelled id are one document of the sample (that of the
+    least statistics), so it never exceeds ``sample_docs`` rows.  Without labels of both kinds all scores are 0.5 or the share of ones.  An
     empty table gives no rows; further columns are ignored.
     """
     stats = materialize(statistics_table(docs), "statistics")
     wanted = F.broadcast(sample_ids(labels, label_col, HOLD_EVERY, HOLD_REST, sample_docs, seed))
-    got = stats.join(wanted, "doc_id").orderBy("doc_id").toPandas()
+    got = stats.join(wanted, "doc_id").groupBy("doc_id").agg(F.min("stats").alias("stats"), F.max("label").alias("label")).orderBy("doc_id").toPandas()
     x = np.stack(got["stats"]).astype(np.float32) if len(got) else np.zeros((0, len(STATISTICS)), np.float32)
     trees = fit_trees(x, got["label"].to_numpy(float))
 

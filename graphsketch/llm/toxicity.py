@@ -2,9 +2,12 @@
 
 Voters.  Terms are whole words and proper prefixes of longer words.  On a
 bounded sample of labelled documents, terms that stand out in toxic ones become
-lexicon voters (the strongest alone, the rest in bands of equal precision);
-fixed pattern voters look at shouting, pressed-out letters, masked words and
-address in the second person.
+lexicon voters: the strongest alone, all others in bands of equal precision,
+so no term is left out.  Fixed pattern voters look at shouting, pressed-out
+letters, masked words and address in the second person.  The sample's texts stay
+on the executors, which count its terms; the driver sees counts of terms that
+several toxic documents have, and each sampled document as the numbers of its
+chosen terms.
 
 Label model.  A generative model with a hidden label estimates, by expectation
 maximisation over the votes alone, how often each voter speaks for toxic and
@@ -30,6 +33,7 @@ from pyspark.sql import functions as F
 
 from graphsketch.llm.common import slices
 from graphsketch.llm.quality_model import held_out, sample_ids
+from graphsketch.plans.durable import materialize
 
 #: Most labelled documents that a fit uses, those of the least seeded hash.
 SAMPLE_DOCS = 10_000
@@ -38,7 +42,6 @@ THRESHOLD = 0.5
 PREFIXES = range(4, 8)
 #: Lexicon voters that stand alone; further terms vote in bands.
 SINGLE_VOTERS = 96
-MOST_TERMS = 4096
 LEAST_SUPPORT = 4
 #: Likelihood ratio statistics from which a term votes, and from which it is a column of the linear model.
 STRONG_EVIDENCE, WEAK_EVIDENCE = 30.0, 15.0
@@ -155,75 +158,113 @@ class Scorer:
         return 1 / (1 + np.exp(-np.clip(z, -500, 500)))
 
 
-def fit(texts: list[str], labels: np.ndarray) -> Scorer:
-    """Voters, label model and linear model from labelled texts."""
-    ones, zeros = Counter(), Counter()
-    n1, n0 = max(1, int(labels.sum())), max(1, int(len(labels) - labels.sum()))
-    # only terms of toxic documents can become voters: the others are never counted
-    for text, y in zip(texts, labels, strict=True):
-        if y:
-            ones.update({t for w in words_of(text) for t in word_terms(w)})
-    ones = Counter({t: k for t, k in ones.items() if k >= LEAST_SUPPORT})
-    memo: dict[str, tuple[str, ...]] = {}
+@dataclass
+class Vocabulary:
+    """Terms chosen from counts in toxic and other documents: ``place`` is a term's voter, ``columns`` are the terms of the linear model."""
 
-    def known_terms(text: str) -> set[str]:
-        if len(memo) > MEMO_WORDS:
-            memo.clear()
-        out: set[str] = set()
-        for word in words_of(text):
-            hit = memo.get(word)
-            if hit is None:
-                hit = memo[word] = tuple(t for t in word_terms(word) if t in ones)
-            out.update(hit)
-        return out
+    place: dict[str, int]
+    columns: list[str]
 
-    for text, y in zip(texts, labels, strict=True):
-        if not y:
-            zeros.update(known_terms(text))
+
+def choose_terms(ones: dict[str, int], zeros: dict[str, int], n1: int, n0: int) -> Vocabulary:
+    """Voters and columns from the numbers of toxic (``ones`` of ``n1``) and other documents with each term."""
 
     def lift(t: str) -> float:
-        return float(np.log((ones[t] + 0.1) / (n1 + 1)) - np.log((zeros[t] + 0.5) / (n0 + 1)))
+        return float(np.log((ones[t] + 0.1) / (n1 + 1)) - np.log((zeros.get(t, 0) + 0.5) / (n0 + 1)))
 
     def evidence(t: str) -> float:
         """Likelihood ratio statistic of the term against no connection with the label."""
-        seen = np.array([[ones[t], n1 - ones[t]], [zeros[t], n0 - zeros[t]]], float)
+        k0 = zeros.get(t, 0)
+        seen = np.array([[ones[t], n1 - ones[t]], [k0, n0 - k0]], float)
         expected = seen.sum(axis=1, keepdims=True) * seen.sum(axis=0) / seen.sum()
         return float(2 * (seen * np.log(np.maximum(seen, 1e-9) / np.maximum(expected, 1e-9))).sum())
 
     # a prefix that one whole word explains says no more than that word, and less exactly
     explained = {t for w, k in ones.items() if not w.endswith("+") for t in word_terms(w)[1:] if k >= 0.8 * ones.get(t, k)}
-    frequent = {t: evidence(t) for t, k in ones.items() if t not in explained and k >= LEAST_SUPPORT and k > 2 * zeros[t] * n1 / n0}
-    strong = sorted((t for t, g in frequent.items() if g >= STRONG_EVIDENCE and ones[t] >= LEAST_PRECISION * (ones[t] + zeros[t])), key=lambda t: (-frequent[t], t))
+    frequent = {t: evidence(t) for t, k in ones.items() if t not in explained and k >= LEAST_SUPPORT and k > 2 * zeros.get(t, 0) * n1 / n0}
+    strong = sorted((t for t, g in frequent.items() if g >= STRONG_EVIDENCE and ones[t] >= LEAST_PRECISION * (ones[t] + zeros.get(t, 0))), key=lambda t: (-frequent[t], t))
     # a prefix and its longer prefixes speak in the same documents: one of them votes
     seen: dict[tuple[int, int, str], str] = {}
-    voters = [t for t in strong if seen.setdefault((ones[t], zeros[t], t[:3]), t) == t]
+    voters = [t for t in strong if seen.setdefault((ones[t], zeros.get(t, 0), t[:3]), t) == t]
     single, banded = voters[:SINGLE_VOTERS], voters[SINGLE_VOTERS:]
-    bands: dict[str, int] = {t: SINGLE_VOTERS + int(np.clip(lift(t), 0, 7)) for t in banded}
-    place = {t: i for i, t in enumerate(single)} | bands
-    names = tuple(PATTERNS)
+    place = {t: i for i, t in enumerate(single)} | {t: SINGLE_VOTERS + int(np.clip(lift(t), 0, 7)) for t in banded}
+    rest = {t: g for t, g in frequent.items() if g >= WEAK_EVIDENCE and ones[t] >= 0.6 * (ones[t] + zeros.get(t, 0)) and t not in place}
+    return Vocabulary(place, list(dict.fromkeys([*strong, *sorted(rest, key=lambda t: (-rest[t], t))])))
+
+
+def fit_scorer(vocabulary: Vocabulary, documents: list[np.ndarray]) -> Scorer:
+    """Label model and linear model; a document is the sorted columns of its terms and, behind them, of its patterns."""
+    names, terms = tuple(PATTERNS), len(vocabulary.columns)
+    column = {t: i for i, t in enumerate(vocabulary.columns)} | {f"\0{name}": terms + k for k, name in enumerate(names)}
+    voter = np.full(len(column), -1)
+    for t, i in vocabulary.place.items():
+        voter[column[t]] = i
+    voter[terms:] = SINGLE_VOTERS + 8 + np.arange(len(names))
     # the last voter speaks where the whole lexicon is silent
-    votes = np.zeros((len(texts), SINGLE_VOTERS + 8 + len(names) + 1))
-    for i, text in enumerate(texts):
-        for t in known_terms(text) & place.keys():
-            votes[i, place[t]] = 1
-        for k, name in enumerate(names):
-            votes[i, SINGLE_VOTERS + 8 + k] = bool(text) and PATTERNS[name].search(text) is not None
+    votes = np.zeros((len(documents), SINGLE_VOTERS + 8 + len(names) + 1))
+    for i, found in enumerate(documents):
+        votes[i, voter[found][voter[found] >= 0]] = 1
     lexicon = votes[:, : SINGLE_VOTERS + 8].sum(axis=1)
     votes[:, -1] = lexicon == 0
     model = fit_label_model(votes, np.where(lexicon > 0, 0.9, 0.02), np.arange(votes.shape[1]) < votes.shape[1] - 1)
-    soft = model.posterior(votes)
-    rest = {t: g for t, g in frequent.items() if g >= WEAK_EVIDENCE and ones[t] >= 0.6 * (ones[t] + zeros[t]) and t not in place}
-    weak = sorted(rest, key=lambda t: (-rest[t], t))
-    column = {t: i for i, t in enumerate(dict.fromkeys([*strong, *weak][:MOST_TERMS]))}
-    for name in names:
-        column[f"\0{name}"] = len(column)
     scorer = Scorer(column, np.zeros(len(column)), 0.0)
-    columns: dict[str, tuple[int, ...]] = {}
-    rows = [np.array(sorted(scorer.columns_of(t, columns)), int) for t in texts]
-    scorer.weights, scorer.bias = fit_linear(rows, soft, len(column))
+    scorer.weights, scorer.bias = fit_linear(documents, model.posterior(votes), len(column))
     return scorer
 
 
+def fit(sample: DataFrame) -> Scorer:
+    """Voters, label model and linear model from ``sample (doc_id, text, label)``, one row per id, whose texts stay where they are."""
+    context = sample.sparkSession.sparkContext
+
+    def counted(label: int, known: dict[str, int] | None) -> dict[str, int]:
+        sent = context.broadcast(known)
+
+        def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            count: Counter[str] = Counter()
+            memo: dict[str, list[str]] = {}
+            for batch in slices(batches, 64):
+                for text in batch.column(0).to_pylist():
+                    if len(memo) > MEMO_WORDS:
+                        memo.clear()
+                    found: set[str] = set()
+                    for word in words_of(text):
+                        hit = memo.get(word)
+                        if hit is None:
+                            hit = memo[word] = [t for t in word_terms(word) if sent.value is None or t in sent.value]
+                        found.update(hit)
+                    count.update(found)
+            names = list(count)
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array([count[t] for t in names], pa.int64())], ["term", "n"])
+
+        parts = sample.where(F.col("label") == label).select("text").mapInArrow(kernel, "term string, n long")
+        total = parts.groupBy("term").agg(F.sum("n").alias("n"))
+        got = (total.where(F.col("n") >= LEAST_SUPPORT) if known is None else total).toPandas()
+        return dict(zip(got["term"], got["n"].astype(int), strict=True))
+
+    sizes = {r["label"]: r["n"] for r in sample.groupBy("label").agg(F.count("*").alias("n")).collect()}
+    # only terms of several toxic documents can become voters or columns: of the others' terms no count is needed
+    ones = counted(1, None) if sizes.get(1) else {}
+    zeros = counted(0, ones) if sizes.get(0) and ones else {}
+    vocabulary = choose_terms(ones, zeros, max(1, sizes.get(1, 0)), max(1, sizes.get(0, 0)))
+    columns = {t: i for i, t in enumerate(vocabulary.columns)} | {f"\0{name}": len(vocabulary.columns) + k for k, name in enumerate(PATTERNS)}
+    reader = context.broadcast(Scorer(columns, np.zeros(len(columns)), 0.0))
+
+    def numbered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memo: dict[str, tuple[int, ...]] = {}
+        for batch in slices(batches, 64):
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([sorted(reader.value.columns_of(t, memo)) for t in batch.column(1).to_pylist()], pa.list_(pa.int32()))], ["doc_id", "found"])
+
+    got = sample.select("doc_id", "text").mapInArrow(numbered, "doc_id long, found array<int>").toPandas().sort_values("doc_id")
+    return fit_scorer(vocabulary, [np.asarray(x, int) for x in got["found"]])
+
+
+def sampled_texts(plain: DataFrame, labels: DataFrame, label_col: str, sample_docs: int, seed: int) -> DataFrame:
+    """``(doc_id, text, label)``: at most ``sample_docs`` rows; of several texts under one id that of the least hash."""
+    wanted = F.broadcast(sample_ids(labels, label_col, HOLD_EVERY, HOLD_REST, sample_docs, seed))
+    found = plain.where("text IS NOT NULL").join(wanted, "doc_id")
+    return materialize(found.groupBy("doc_id").agg(F.min_by("text", F.xxhash64("text")).alias("text"), F.max("label").alias("label")), "toxicity-sample")
+
+
 def classify(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", sample_docs: int = SAMPLE_DOCS, threshold: float = THRESHOLD, seed: int = 0) -> DataFrame:
     """``(doc_id, held_out, score, predicted)``, one row per row of ``docs``.
 
@@ -233,9 +274,7 @@ def classify(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", sampl
     rows; further columns are ignored.
     """
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    wanted = F.broadcast(sample_ids(labels, label_col, HOLD_EVERY, HOLD_REST, sample_docs, seed))
-    got = plain.join(wanted, "doc_id").where("text IS NOT NULL").toPandas().sort_values("doc_id", kind="stable")
-    scorer = fit(list(got["text"]), got["label"].to_numpy(int))
+    scorer = fit(sampled_texts(plain, labels, label_col, sample_docs, seed))
     sent = docs.sparkSession.sparkContext.broadcast(scorer)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -90,6 +90,26 @@ def test_toxicity_on_held_out_rows(spark):
     assert (test["predicted"] == test["toxic"]).mean() > 0.95
 
 
+def test_samples_stay_within_their_bound_when_ids_repeat(spark, documents):
+    docs = documents([(i % 7, prose(i, 30)) for i in range(60)])
+    labels = spark.createDataFrame([(i, i % 2, i % 2) for i in range(7)] * 2, "doc_id long, quality int, toxic int")
+    plain = docs.select("doc_id", "text")
+    got = toxicity.sampled_texts(plain, labels, "toxic", 4, 0).collect()
+    assert len(got) == len({r["doc_id"] for r in got}) <= 4
+    assert sorted(got) == sorted(toxicity.sampled_texts(plain.repartition(5), labels, "toxic", 4, 0).collect())
+    for module in (quality_model, toxicity):
+        assert module.classify(docs, labels).count() == 60
+
+
+def test_all_strong_terms_vote():
+    ones = {f"term{chr(97 + i // 26)}{chr(97 + i % 26)}x": 40 for i in range(300)}
+    chosen = toxicity.choose_terms(ones, {}, 400, 4000)
+    assert len({t[:3] for t in ones}) == 1 and len(chosen.columns) == 300
+    varied = {f"{chr(97 + i % 26)}{chr(97 + i // 26)}qterm": 40 for i in range(300)}
+    chosen = toxicity.choose_terms(varied, {}, 400, 4000)
+    assert len(chosen.place) == 300 and len(set(chosen.place.values())) > toxicity.SINGLE_VOTERS
+
+
 def test_classifiers_survive_awkward_rows(spark, documents, awkward):
     labels = spark.createDataFrame([(i, int(i % 2), int(i % 2)) for i in range(1, 10)] + [(None, 1, 1), (1, None, None)], "doc_id long, quality int, toxic int")
     for module in (quality_model, toxicity):
