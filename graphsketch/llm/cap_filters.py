@@ -12,11 +12,19 @@ The height falls out of the number of vectors, so that a filter holds ``bucket``
 vectors or some multiple of it, and the number of independent codes out of the
 wanted chance of missing a pair at the threshold.  Where filters would compare no
 fewer pairs (few vectors or few dimensions), one filter holds all vectors and the
-result is exact.  Equal vectors are one class and
-enter once.  A pair of classes in several filters counts in the least one only,
-so tasks return sums per class and spanning links, never pairs; a filter that
-holds too many vectors is cut into parts that meet pair by pair in tasks of
-their own.
+result is exact.
+
+Two passes.  The first writes beside each filter of a vector only a short sketch,
+the signs of random projections, and keeps the memberships whose sketch comes
+close enough to another one's; the limit is the binomial tail, so that a pair at
+the threshold fails it as rarely as it misses all filters.  The second brings the
+whole vectors to the memberships that are left, which are few where few vectors
+have neighbours.
+
+Equal vectors are one class and enter once.  A pair of classes in several filters
+counts in the least one only, so tasks return sums per class and spanning links,
+never pairs; a filter that holds too many vectors is cut into parts that meet
+pair by pair in tasks of their own.
 """
 
 from __future__ import annotations
@@ -43,8 +51,9 @@ CODES = 4
 BLOCKS = 2
 #: Codes that a plan has at most.
 MOST_CODES = 512
-#: What writing and reading one vector beside a filter costs, in multiplications.
+#: What writing and reading one membership costs, in multiplications.
 WRITE_COST = 16_384
+SKETCH_BITS = 192
 
 
 @dataclass(frozen=True)
@@ -57,11 +66,6 @@ class Plan:
     blocks: int = BLOCKS
     seed: int = 0
 
-    @property
-    def number(self) -> np.dtype:
-        """How a filter's number is written beside a vector."""
-        return np.dtype("<u4" if self.codes * self.words**self.blocks < 1 << 32 else "<i8")
-
 
 def cap_share(height: float, dim: int) -> float:
     """Share of the unit sphere whose inner product with a direction reaches ``height``."""
@@ -215,86 +219,135 @@ def bucket_links(unit: np.ndarray, lists: list[np.ndarray], copies: np.ndarray,
     return links, parent
 
 
-def filter_links(classes: DataFrame, dim_kind: str, plan_for: dict[int, Plan | None], threshold: float, part_rows: int) -> DataFrame:
-    """``(id, links, other)`` per class and filter, from ``classes (id, copies, x)``; ``dim_kind`` is the element type."""
-    kind = np.dtype("<f4" if dim_kind == "float" else "<f8")
+def sketch_limit(threshold: float, miss: float = MISS, bits: int = SKETCH_BITS) -> int:
+    """Least number of differing signs that a pair at the threshold exceeds with a chance of at most ``miss``."""
+    p, left = math.acos(min(1.0, threshold)) / math.pi, 1.0
+    for k in range(bits + 1):
+        left -= math.comb(bits, k) * p**k * (1 - p) ** (bits - k)
+        if left <= miss:
+            return k
+    return bits
 
-    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coded: dict[int, ProductCodes] = {}
-        for whole in batches:
-            for lo in range(0, whole.num_rows, 2048):
-                batch = whole.slice(lo, 2048)
-                ids, copies = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False)
-                flat, ends = batch.column(2).flatten().to_numpy(zero_copy_only=False).astype(kind), batch.column(2).value_lengths().to_numpy(zero_copy_only=False)
-                starts = np.cumsum(ends) - ends
-                for dim in np.unique(ends):
-                    pick = np.flatnonzero(ends == dim)
-                    x = np.stack([flat[starts[i] : starts[i] + dim] for i in pick])
-                    plan = plan_for[int(dim)]
-                    if plan is None:
-                        row, found = np.arange(len(pick)), np.zeros(len(pick), np.int64)
-                    else:
-                        if dim not in coded:
-                            coded[dim] = ProductCodes(int(dim), plan)
-                        wide = x.astype(np.float64)
-                        wide /= np.abs(wide).max(axis=1, keepdims=True)
-                        row, found = coded[dim].listed(wide / np.linalg.norm(wide, axis=1, keepdims=True))
-                    cuts = np.searchsorted(row, np.arange(len(pick) + 1))
-                    packed = np.array([x[i].tobytes() for i in range(len(pick))], object)
-                    # beside each filter the vector's lesser ones: those where a pair may have been counted
-                    number = plan.number if plan else np.dtype("<u4")
-                    written, width = found.astype(number).tobytes(), number.itemsize
-                    lists = [written[width * cuts[r] : width * t] for t, r in enumerate(row)]
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(len(row), dim, np.int32)), pa.array(found), pa.array(ids[pick][row]), pa.array(copies[pick][row]), pa.array(packed[row], pa.binary()), pa.array(lists, pa.binary())],
-                        ["dim", "cap", "id", "copies", "x", "caps"],
-                    )
-
-    placed = materialize(classes.select("id", "copies", "x").mapInArrow(place, "dim int, cap long, id long, copies long, x binary, caps binary"), "caps")
+
+def partnered(signs: np.ndarray, side: np.ndarray, cross: bool, limit: int) -> np.ndarray:
+    """Which rows of +-1 signs have another one (of the other side with ``cross``) within ``limit`` differences."""
+    a, b = (np.flatnonzero(side == 0), np.flatnonzero(side == 1)) if cross else (np.arange(len(signs)),) * 2
+    least, out = signs.shape[1] - 2 * limit, np.zeros(len(signs), np.int64)
+    for at in range(0, len(a), 512):
+        near = signs[a[at : at + 512]] @ signs[b].T >= least
+        out[a[at : at + 512]] += near.sum(axis=1)
+        if cross:
+            out[b] += near.sum(axis=0)
+    return out > (0 if cross else 1)  # each row is within reach of itself
+
+
+def unit_rows(x: np.ndarray) -> np.ndarray:
+    wide = x.astype(np.float64)
+    wide /= np.abs(wide).max(axis=1, keepdims=True)
+    return wide / np.linalg.norm(wide, axis=1, keepdims=True)
+
+
+def in_parts(placed: DataFrame, part_rows: int) -> DataFrame:
+    """Rows by filter, ready to be compared: filters above ``part_rows`` are cut, and each pair of parts meets once.
+
+    First come the columns ``dim, cap, lo, hi, side``, then the others of ``placed``.
+    """
     # only the few filters that are cut have a row, so the vectors need not be dealt once more for the join
     counts = placed.groupBy("dim", "cap").agg(F.count("*").alias("n")).where(F.col("n") > part_rows)
     counts = materialize(counts.select("dim", "cap", F.ceil(F.col("n") / part_rows).cast("int").alias("parts")), "caps-cut")
-    met = (
+    rest = [c for c in placed.columns if c not in ("dim", "cap")]
+    return (
         placed.join(counts, ["dim", "cap"], "left")
         .withColumn("parts", F.coalesce("parts", F.lit(1)))
         .withColumn("part", F.pmod(F.xxhash64("id", "cap"), F.col("parts")).cast("int"))
         .withColumn("other", F.explode(F.expr("sequence(0, parts - 1)")))
-        .select("dim", "cap", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"), (F.col("part") > F.col("other")).cast("int").alias("side"), "id", "copies", "x", "caps")
+        .select("dim", "cap", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"), (F.col("part") > F.col("other")).cast("int").alias("side"), *rest)
         .repartition("dim", "cap", "lo", "hi")
-        .sortWithinPartitions("dim", "cap", "lo", "hi", "id")
+        .sortWithinPartitions("dim", "cap", "lo", "hi")
     )
 
+
+def whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[tuple, pa.Table]]:
+    """Groups of two rows or more with equal first four columns, from sorted batches."""
+    held: list[pa.RecordBatch] = []
+    at = None
+    for batch in batches:
+        keys = np.stack([batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in range(4)], axis=1)
+        if not len(keys):
+            continue
+        cuts = np.r_[0, np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1, len(keys)]
+        for lo, hi in zip(cuts, cuts[1:], strict=False):
+            key = tuple(keys[lo])
+            if key != at and held:
+                if sum(b.num_rows for b in held) > 1:
+                    yield at, pa.Table.from_batches(held).combine_chunks()
+                held = []
+            at = key
+            held.append(batch.slice(lo, hi - lo))
+    if held and sum(b.num_rows for b in held) > 1:
+        yield at, pa.Table.from_batches(held).combine_chunks()
+
+
+def vectors_of(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
+    flat = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    return flat.flatten().to_numpy(zero_copy_only=False).reshape(len(flat), -1)
+
+
+def memberships(classes: DataFrame, plan_for: dict[int, Plan | None], threshold: float, part_rows: int, miss: float = MISS) -> DataFrame:
+    """``(dim, cap, id)``: the filters of each class in which another one's sketch comes near its own; filter 0 where there is no plan."""
+    limit = sketch_limit(threshold, miss)
+
+    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coded: dict[int, tuple[ProductCodes, np.ndarray]] = {}
+        for whole in batches:
+            for at in range(0, whole.num_rows, 2048):
+                batch = whole.slice(at, 2048)
+                ids, sizes = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).value_lengths().to_numpy(zero_copy_only=False)
+                for dim in map(int, np.unique(sizes)):
+                    pick = np.flatnonzero(sizes == dim)
+                    if dim not in coded:
+                        coded[dim] = ProductCodes(dim, plan_for[dim]), np.random.default_rng([plan_for[dim].seed, dim, SKETCH_BITS]).standard_normal((dim, SKETCH_BITS))
+                    codes, directions = coded[dim]
+                    unit = unit_rows(vectors_of(batch.column(1).take(pa.array(pick))))
+                    row, found = codes.listed(unit)
+                    signs = np.packbits(unit @ directions >= 0, axis=1)
+                    sketch = np.array([x.tobytes() for x in signs], object)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(row), dim, np.int32)), pa.array(found), pa.array(ids[pick][row]), pa.array(sketch[row], pa.binary())], ["dim", "cap", "id", "sketch"])
+
+    def near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for key, rows in whole_groups(batches):
+            raw = np.frombuffer(b"".join(rows.column("sketch").to_pylist()), np.uint8).reshape(rows.num_rows, -1)
+            signs = np.unpackbits(raw, axis=1).astype(np.float32) * 2 - 1
+            hit = np.flatnonzero(partnered(signs, rows.column("side").to_numpy(), key[2] != key[3], limit))
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(hit), key[0], np.int32)), pa.array(np.full(len(hit), key[1], np.int64)), pa.array(rows.column("id").to_numpy()[hit])], ["dim", "cap", "id"])
+
+    planned = [d for d, plan in plan_for.items() if plan is not None]
+    size = F.size("x")
+    found = classes.where(~size.isin(planned)).select(size.alias("dim"), F.lit(0).cast("long").alias("cap"), "id")
+    if planned:
+        placed = materialize(classes.where(size.isin(planned)).select("id", "x").mapInArrow(place, "dim int, cap long, id long, sketch binary"), "caps")
+        # a class in several parts of a filter may be found more than once
+        found = found.unionAll(in_parts(placed, part_rows).mapInArrow(near, "dim int, cap long, id long").distinct())
+    return found
+
+
+def filter_links(classes: DataFrame, plan_for: dict[int, Plan | None], threshold: float, part_rows: int, miss: float = MISS) -> DataFrame:
+    """``(id, links, other)`` per class and filter, from ``classes (id, copies, x)``."""
+    member = materialize(memberships(classes, plan_for, threshold, part_rows, miss), "caps-near")
+    # beside each filter the class's lesser ones: those where a pair may have been counted
+    lists = member.groupBy("id").agg(F.first("dim").alias("dim"), F.sort_array(F.collect_list("cap")).alias("caps"))
+    whole = lists.join(classes.select("id", "copies", "x"), "id").select("dim", "id", "copies", "x", "caps", F.posexplode("caps").alias("at", "cap"))
+    met = in_parts(materialize(whole.select("dim", "cap", "id", "copies", "x", F.expr("slice(caps, 1, at)").alias("lesser")), "caps-vectors"), part_rows)
+
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-
-        def solved() -> pa.RecordBatch:
-            got = pa.Table.from_batches(held)
-            x = np.stack([np.frombuffer(v.as_py(), kind) for v in got.column("x")]).astype(np.float64)
-            x /= np.abs(x).max(axis=1, keepdims=True)
-            x /= np.linalg.norm(x, axis=1, keepdims=True)
-            ids, copies = got.column("id").to_numpy(), got.column("copies").to_numpy()
-            plan = plan_for[held[0].column(0)[0].as_py()]
-            lists = [np.frombuffer(v.as_py(), plan.number if plan else "<u4") for v in got.column("caps")]
-            links, parent = bucket_links(x, lists, copies, got.column("side").to_numpy(), held[0].column(2)[0].as_py() != held[0].column(3)[0].as_py(), threshold)
+        for key, rows in whole_groups(batches):
+            ids, copies = rows.column("id").to_numpy(), rows.column("copies").to_numpy()
+            lesser = rows.column("lesser").combine_chunks()
+            flat, ends = lesser.flatten().to_numpy(zero_copy_only=False), lesser.value_lengths().to_numpy(zero_copy_only=False).cumsum()
+            lists = np.split(flat, ends[:-1])
+            links, parent = bucket_links(unit_rows(vectors_of(rows.column("x"))), lists, copies, rows.column("side").to_numpy(), key[2] != key[3], threshold)
             hit = np.flatnonzero((links > 0) | (parent != np.arange(len(ids))))
-            return pa.RecordBatch.from_arrays([pa.array(ids[hit]), pa.array(links[hit]), pa.array(ids[parent[hit]])], ["id", "links", "other"])
-
-        at = None
-        for batch in batches:
-            keys = np.stack([batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in range(4)], axis=1)
-            if not len(keys):
-                continue
-            cuts = np.r_[0, np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1, len(keys)]
-            for lo, hi in zip(cuts, cuts[1:], strict=False):
-                key = tuple(keys[lo])
-                if key != at and held:
-                    if sum(b.num_rows for b in held) > 1:
-                        yield solved()
-                    held = []
-                at = key
-                held.append(batch.slice(lo, hi - lo))
-        if held and sum(b.num_rows for b in held) > 1:
-            yield solved()
+            yield pa.RecordBatch.from_arrays([pa.array(ids[hit]), pa.array(links[hit]), pa.array(ids[parent[hit]])], ["id", "links", "other"])
 
     return met.mapInArrow(compare, "id long, links long, other long")
 
@@ -304,7 +357,8 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str
 
     ``n_links`` counts the other vectors at cosine ``threshold`` or above, copies
     one by one; rows that repeat both id and vector are one vector and get equal
-    results.  Null, empty and zero vectors, and those with null or non-finite
+    results.  Rows that share an id but not a vector are different vectors: each
+    has its own links and component, and one counts as another's neighbour.  Null, empty and zero vectors, and those with null or non-finite
     components, link with nothing, nor do vectors of different lengths.  A row
     without id links with nothing; its component_id is null and it is not kept.
     An empty table gives no rows; further columns are ignored.
@@ -315,14 +369,17 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str
     rows = vectors.select(F.col(f"`{id_col}`").cast("long").alias("vec_id"), x.alias("x"))
     sound = F.expr("vec_id IS NOT NULL AND x IS NOT NULL AND size(x) > 0 AND NOT exists(x, c -> c IS NULL OR isnan(c) OR abs(c) = double('infinity')) AND exists(x, c -> c <> 0)")
     rows = rows.withColumn("x", F.when(F.coalesce(sound, F.lit(False)), F.col("x")))
-    classes = rows.where("x IS NOT NULL").select("x", "vec_id").distinct().groupBy("x").agg(F.min("vec_id").alias("id"), F.count("*").alias("copies"))
-    classes = materialize(classes, "vector-classes")
+    grouped = rows.where("x IS NOT NULL").select("x", "vec_id").distinct().groupBy("x").agg(F.min("vec_id").alias("least"), F.count("*").alias("copies"))
+    # numbered once and written: an id may name several vectors
+    classes = materialize(grouped.select(F.monotonically_increasing_id().alias("id"), "x", "least", "copies"), "vector-classes")
     dims = {r["d"]: r["n"] for r in classes.groupBy(F.size("x").alias("d")).agg(F.count("*").alias("n")).collect()}
     plans = {d: plan_filters(n, d, threshold, bucket, miss, seed) for d, n in dims.items()}
-    linked = materialize(filter_links(classes, kind, plans, threshold, part_rows), "vector-links")
+    linked = materialize(filter_links(classes, plans, threshold, part_rows, miss), "vector-links")
     sums = linked.groupBy("id").agg(F.sum("links").alias("links"))
-    groups = components(linked.select(F.col("id").alias("u"), F.col("other").alias("v"))).withColumnsRenamed({"v": "id", "component": "component_id"})
-    home = classes.join(sums, "id", "left").join(groups, "id", "left").select("x", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component_id", "id").alias("component_id"))
+    groups = components(linked.select(F.col("id").alias("u"), F.col("other").alias("v"))).withColumnRenamed("v", "id")
+    least = groups.join(classes.select("id", "least"), "id").groupBy("component").agg(F.min("least").alias("component_id"))
+    groups = groups.join(least, "component").select("id", "component_id")
+    home = classes.join(sums, "id", "left").join(groups, "id", "left").select("x", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component_id", "least").alias("component_id"))
     home = materialize(home.withColumnRenamed("x", "home_x"), "vector-home")
     out = rows.join(home, F.col("x") == F.col("home_x"), "left").select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(False)))

@@ -269,11 +269,26 @@ def test_filters_count_every_link_of_planted_pairs(spark):
     plan = cap_filters.plan_filters(80_000, 32)
     assert plan is not None
     rows = df.selectExpr("vec_id AS id", "1L AS copies", "embedding AS x")
-    links = cap_filters.filter_links(rows, "double", {32: plan}, 0.9, 100).groupBy("id").sum("links").collect()
+    links = cap_filters.filter_links(rows, {32: plan}, 0.9, 100).groupBy("id").sum("links").collect()
     got = {r[0]: r[1] for r in links}
     assert [got.get(i, 0) for i in range(len(x))] == want.tolist()
 
 
+def test_sketch_limit_is_the_tail_of_the_binomial():
+    limit = cap_filters.sketch_limit(0.9)
+    rng = np.random.default_rng(5)
+    draws = rng.binomial(cap_filters.SKETCH_BITS, np.arccos(0.9) / np.pi, 2_000_000)
+    assert (draws > limit).mean() < 1e-5 < (draws > limit - 14).mean() and limit < cap_filters.SKETCH_BITS // 3
+    assert cap_filters.sketch_limit(1.0) == 0
+
+
+def test_an_id_with_two_vectors(spark):
+    """Rows that share an id but not a vector are vectors of their own."""
+    rows = [(1, [1.0, 0.0, 0.0]), (1, [0.0, 1.0, 0.0]), (2, [1.0, 0.01, 0.0]), (3, [0.0, 1.0, 0.01]), (4, [0.0, 0.0, 1.0]), (4, [0.0, 0.01, 1.0]), (4, [0.0, 0.01, 1.0])]
+    got = cap_filters.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()
+    assert sorted((r["vec_id"], r["n_links"], r["component_id"], r["kept"]) for r in got) == sorted([(1, 1, 1, True), (1, 1, 1, True), (2, 1, 1, False), (3, 1, 1, False), (4, 1, 4, True), (4, 1, 4, True), (4, 1, 4, True)])
+
+
 def test_listing_equals_a_look_at_every_direction():
     plan = cap_filters.Plan(0.45, 9)
     codes = cap_filters.ProductCodes(16, plan)
