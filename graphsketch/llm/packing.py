@@ -1,7 +1,8 @@
 """Packing token sequences: first-fit decreasing with a tournament tree.
 
 Documents are dealt at random (by a seeded hash) into groups of about
-``group_docs`` documents.  Inside a group every document is cut at multiples of
+``group_docs`` documents, fewer where texts are long: about ``group_bytes`` of
+text.  Inside a group every document is cut at multiples of
 the sequence length; the rests go, longest first, each into the first open
 sequence that has room, which a tournament tree over the rooms finds in
 logarithmic time.  Last, the emptiest sequences are dissolved: their pieces are
@@ -26,6 +27,7 @@ from graphsketch.llm.common import slices
 
 SEQUENCE_TOKENS = 2048
 GROUP_DOCS = 4096
+GROUP_BYTES = 32 << 20
 #: A cut never leaves a piece below so many tokens, unless it already was.
 LEAST_PIECE = 32
 END_ID = 1
@@ -188,7 +190,7 @@ def tokenize(docs: DataFrame, vocabulary: str, groups: int, id_col: str = "doc_i
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), group.alias("group_no"), text.alias("text")).mapInArrow(kernel, "doc_id long, group_no int, width int, ids binary")
 
 
-def pack(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text", sequence_tokens: int = SEQUENCE_TOKENS, group_docs: int = GROUP_DOCS, end_id: int = END_ID, seed: int = 0) -> DataFrame:
+def pack(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text", sequence_tokens: int = SEQUENCE_TOKENS, group_docs: int = GROUP_DOCS, group_bytes: int = GROUP_BYTES, end_id: int = END_ID, seed: int = 0) -> DataFrame:
     """Pieces of packed sequences: ``doc_id, start, length, ids, doc_tokens, sequence_id, offset``.
 
     ``ids`` holds the piece's ids as little-endian unsigned 32-bit numbers.
@@ -197,7 +199,8 @@ def pack(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str
     one end id; rows that repeat and rows without doc_id are packed like all
     others; an empty table gives no rows; further columns are ignored.
     """
-    groups = max(1, -(-docs.count() // group_docs))
+    size = docs.agg(F.count("*").alias("docs"), F.coalesce(F.sum(F.octet_length(F.col(text_col).cast("string"))), F.lit(0)).alias("bytes")).first()
+    groups = max(1, -(-size["docs"] // group_docs), -(-size["bytes"] // group_bytes))
     tokens = tokenize(docs, vocabulary, groups, id_col, text_col, end_id, seed)
 
     def fill(rows: pd.DataFrame) -> pd.DataFrame:
