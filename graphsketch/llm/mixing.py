@@ -131,10 +131,19 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
 
 
 def mixed_documents(docs: DataFrame, seed: int = 0) -> DataFrame:
-    """The mix itself in the columns of ``docs``: whole copies, and the leading words of a document taken in part."""
-    plan = mix(docs, seed=seed).where("taken > 0").groupBy("doc_id", "body").agg(F.max("size").alias("__mx_size"), F.max("taken").alias("__mx_taken"))
-    plan = plan.withColumnsRenamed({"doc_id": "__mx_id", "body": "__mx_body"})
-    joined = docs.withColumn("__mx_hash", F.xxhash64(F.col("text").cast("string"))).join(plan, F.col("doc_id").cast("long").eqNullSafe(F.col("__mx_id")) & (F.col("__mx_hash") == F.col("__mx_body")))
+    """The mix itself in the columns of ``docs``: whole copies, and the leading words of a document taken in part.
+
+    Rows that repeat id, text and source are one document here: a row of theirs
+    enters as often as all of them are taken together, so the mix keeps to its
+    plan.
+    """
+    source = F.col("source").cast("string")
+    plan = mix(docs, seed=seed).groupBy("doc_id", "body", "source").agg(F.max("size").alias("__mx_size"), F.sum("taken").alias("__mx_taken"), F.count("*").alias("__mx_rows"))
+    plan = materialize(plan.where("__mx_taken > 0").withColumnsRenamed({"doc_id": "__mx_id", "body": "__mx_body", "source": "__mx_source"}), "mix-plan")
+    hashed = docs.withColumn("__mx_hash", F.xxhash64(F.col("text").cast("string")))
+    joined = hashed.join(plan, F.col("doc_id").cast("long").eqNullSafe(F.col("__mx_id")) & (F.col("__mx_hash") == F.col("__mx_body")) & source.eqNullSafe(F.col("__mx_source")))
+    if not plan.where("__mx_rows > 1").isEmpty():
+        joined = joined.dropDuplicates(["__mx_id", "__mx_hash", "__mx_source"])
     copies = joined.withColumn("__mx_part", F.explode(F.expr("sequence(1L, CAST(ceil(__mx_taken / __mx_size) AS BIGINT))")))
     words = F.least(F.col("__mx_size"), F.col("__mx_taken") - (F.col("__mx_part") - 1) * F.col("__mx_size"))
     # cut behind words: each piece is a word with the white space before it
