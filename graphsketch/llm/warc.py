@@ -193,7 +193,8 @@ def write_archives(pages: DataFrame, folder: str, id_col: str = "page_id", url_c
     equal payloads of at least 100 bytes that with the least page_id is a
     response, the others revisit it (rows that repeat this id are responses
     too); smaller ones are all responses.  A row without page_id revisits if any
-    row with an id has its payload.  An empty table gives no package.
+    row with an id has its payload.  Pages of any length are one record each;
+    further columns are ignored.  An empty table gives no package.
     """
     payload = F.encode(F.coalesce(F.col(f"`{html_col}`").cast("string"), F.lit("")), "UTF-8")
     plain = pages.select(F.col(f"`{id_col}`").cast("long").alias("page_id"), F.col(f"`{url_col}`").cast("string").alias("url"), payload.alias("payload"))

@@ -177,6 +177,15 @@ def test_archives_round_trip(spark):
     assert warc.round_trip(pages.limit(0)).count() == 0
 
 
+def test_archives_ignore_further_columns_and_take_long_pages(spark):
+    long = "<p>" + "é" * 3_000_000
+    rows = [(1, "u", long), (2, "u", long), (2, "u", long), (3, None, None)]
+    pages = spark.createDataFrame([(*r, "taken", "taken", "taken") for r in rows], "page_id long, url string, html string, digest string, payload string, first string")
+    got = sorted((r["page_id"], r["record_type"], r["refers_to"], r["payload_bytes"]) for r in warc.round_trip(pages).collect())
+    size = len(long.encode())
+    assert [g[:2] + g[3:] for g in got] == [(1, "response", size), (2, "revisit", size), (2, "revisit", size), (3, "response", 0)] and got[1][2] == 1
+
+
 # ---- vectors ---------------------------------------------------------------
 
 

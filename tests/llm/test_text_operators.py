@@ -353,3 +353,38 @@ def test_what_a_cell_cannot_take_goes_to_cells_with_room(spark):
     got = {(r[0], r[1]): r[2] for r in mixing.within_room(cells, 3).select("q_source", "q_shard", "owed").collect()}
     assert sum(v for k, v in got.items() if k[0] == "a") == 704 and got["a", 0] == 30 and 0 < got["a", 1] <= 30
     assert got[None, 0] == 3 and got["b", 0] + got["b", 1] == 2 * 10**12
+
+
+def test_mix_of_repeated_rows_keeps_to_its_plan(spark, documents):
+    rows = [(1, prose(1, 200), "a")] * 5 + [(2, prose(2, 300), "a"), (2, prose(2, 300), "b"), (None, prose(3, 150), "b"), (None, prose(3, 150), "b"), (3, "", "a"), (4, None, None)]
+    docs = documents(rows, clashes=True)
+    plan = mixing.mix(docs).toPandas()
+    mixed = mixing.mixed_documents(docs)
+    assert mixed.columns == docs.columns
+    got = mixed.select("source", word_count(mixed["text"]).alias("w")).toPandas().groupby("source")["w"].sum()
+    want = plan.groupby("source")["taken"].sum()
+    assert got.to_dict() == {k: v for k, v in want.to_dict().items() if v}
+
+
+def test_long_texts_lie_in_groups_of_bounded_bytes(spark, documents):
+    rows = [(i, prose(i, 400)) for i in range(40)]
+    total = sum(len(r[1].encode()) for r in rows)
+    pieces = packing.pack(documents(rows), VOCABULARY, group_bytes=total // 8 + 1).toPandas()
+    groups = pieces["sequence_id"].to_numpy() >> 36
+    assert 4 <= len(set(groups)) <= 8
+    assert pieces.groupby("doc_id")["length"].sum().equals(pieces.groupby("doc_id")["doc_tokens"].first())
+
+
+def test_the_fast_encoder_gives_the_file_s_ids(spark, sf):
+    """On all documents and on random text of all planes."""
+    from tokenizers import Tokenizer
+
+    tokenizer, fast = Tokenizer.from_file(VOCABULARY), packing.encoder(VOCABULARY)
+    rng = np.random.default_rng(0)
+    planes = [(0, 0x7F), (0, 0x2FF), (0x370, 0x5FF), (0x2000, 0x206F), (0x3000, 0x30FF), (0x4E00, 0x9FFF), (0x1F300, 0x1FAFF)]
+    texts = [r["text"] or "" for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect()]
+    for _ in range(3000):
+        lo, hi = planes[rng.integers(len(planes))]
+        texts.append("".join(chr(c) for c in rng.integers(lo, hi, rng.integers(0, 40))) + " " + "".join(chr(c) for c in rng.integers(32, 127, rng.integers(0, 20))))
+    for text, ids in zip(texts, fast(texts), strict=True):
+        assert ids.tolist() == tokenizer.encode(text, add_special_tokens=False).ids
