@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 import numpy as np
@@ -13,7 +14,8 @@ from graphsketch import sql
 from graphsketch.functions import estimators as est
 from graphsketch.functions import formulas as fm
 
-from graphsketch.functions.hashing import draw, unit
+from graphsketch.functions import search
+from graphsketch.functions.hashing import draw, draw_values, unit
 from graphsketch.operators import baselines, connectivity, distance, experiments, metrics, moments, precision, subgraph
 from graphsketch.operators import graph as g
 
@@ -233,13 +235,18 @@ def s_chain_smallest_eigen(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---- estimation ----------------------------------------------------------
 
 _LAM, _STEPS = 0.02, 200
-_FIT = f"WITH RECURSIVE {sql.ship_weeks()}, {sql.moments(True)}, {sql.ista(_LAM, _STEPS)}"
+_SHIP = f"WITH RECURSIVE {sql.ship_weeks()}, {sql.moments(True)}"
+_CELLS = "SELECT CAST(j AS INTEGER) AS j, CAST(i AS INTEGER) AS k, round(v, {digits}) + 0.0 AS theta FROM (SELECT j, unnest(range(d)) AS i, unnest(col) AS v FROM theta) WHERE v <> 0"
 
 
-def _small(spark: SparkSession, sf_dir: str) -> tuple[SampleMatrix, moments.Moments, DataFrame]:
-    x = matrices.ship_weeks(spark, sf_dir)
-    m = moments.covariance(x, scale=True)
-    return x, m, precision.fit_columns(spark, m, _LAM, solver="ista", tol=0.0, max_iter=_STEPS)
+def planted(spark: SparkSession, sf_dir: str, n: int, d: int, rho: float, gamma: float) -> SampleMatrix:
+    """Hash noise coloured so that its precision is the chain with the share gamma of links removed."""
+    return matrices.coloured(matrices.planted_noise(spark, sf_dir, n, d), est.chain_precision(d, rho, experiments.removed_links(d, gamma, "")))
+
+
+def planted_blocks(spark: SparkSession, sf_dir: str, n: int, d: int, size: int, rho: float, blocks: int | None = None) -> SampleMatrix:
+    """Hash noise whose graph is ``blocks`` cliques of ``size`` vertices side by side (as many as fit by default), and single vertices."""
+    return matrices.coloured(matrices.planted_noise(spark, sf_dir, n, d), np.eye(d) + rho * experiments.planted_cliques(d, size, blocks))
 
 
 def _standard(x: SampleMatrix) -> SampleMatrix:
@@ -248,14 +255,24 @@ def _standard(x: SampleMatrix) -> SampleMatrix:
     return SampleMatrix(x.cells().join(stats, "var_id").select("row_id", "var_id", ((F.col("value") - F.col("m")) / F.col("sd")).alias("value")))
 
 
-def _standard_moments(m: moments.Moments) -> moments.Moments:
-    return moments.Moments(m.n, m.cov, np.zeros(m.d))
+_STANDARD_SQL = "cells AS (SELECT row_id, c.var_id, (value - m) / sd AS value FROM plain c JOIN (SELECT var_id, avg(value) AS m, sqrt(avg(value * value) - avg(value) * avg(value)) AS sd FROM plain GROUP BY var_id) s ON s.var_id = c.var_id)"
+
 
+def _cells_of(columns: DataFrame, digits: int = 6) -> DataFrame:
+    return columns.select("j", F.explode(F.arrays_zip("support", "coef")).alias("c")).select("j", F.col("c.support").alias("k"), _r("c.coef", digits).alias("theta"))
 
-@query("k_nodewise_column", f"{_FIT} SELECT CAST(j AS INTEGER) AS j, CAST(i AS INTEGER) AS k, round(v, 6) + 0.0 AS theta FROM (SELECT j, unnest(range(d)) AS i, unnest(col) AS v FROM theta) WHERE v <> 0")
+
+@query("k_nodewise_column", f"{_SHIP}, {sql.regressions(400, _LAM)} {_CELLS.format(digits=6)}")
 def k_nodewise_column(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _, _, columns = _small(spark, sf_dir)
-    return columns.select("j", F.explode(F.arrays_zip("support", "coef")).alias("c")).select("j", F.col("c.support").alias("k"), _r("c.coef").alias("theta"))
+    m = moments.covariance(matrices.ship_weeks(spark, sf_dir), scale=True)
+    return _cells_of(precision.fit_columns(spark, m, _LAM))
+
+
+@query("k_nodewise_steps", f"{_SHIP}, {sql.regressions(_STEPS, _LAM)} {_CELLS.format(digits=6)}")
+def k_nodewise_steps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same by a fixed number of proximal steps."""
+    m = moments.covariance(matrices.ship_weeks(spark, sf_dir), scale=True)
+    return _cells_of(precision.fit_columns(spark, m, _LAM, solver="ista", tol=0.0, max_iter=_STEPS))
 
 
 @query("k_nodewise_two_variables", f"WITH {sql.ship_weeks()}, {sql.moments(True)} SELECT j, k, round(sign(s) * greatest(abs(s) - {_LAM!r}, 0), 6) + 0.0 AS b FROM cov WHERE j < k")
@@ -270,25 +287,52 @@ def k_nodewise_two_variables(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "j int, k int, b double")
 
 
-@query("k_lambda_cv_scores")
+@query("k_nodewise_wide", f"WITH RECURSIVE {sql.EMBEDDING}, {sql.moments()}, {sql.regressions(300, 0.001)} {_CELLS.format(digits=3)}")
+def k_nodewise_wide(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The column layout, which never forms the covariance."""
+    x = matrices.embedding_rows(spark, sf_dir)
+    return _cells_of(precision.fit_columns_wide(x, 0.001, list(range(x.d))), 3)
+
+
+@query("k_lambda_cv_scores", f"WITH RECURSIVE {sql.ship_weeks()}, {sql.cross_validation(10, 50, 200, True)} SELECT round(lam, 9) AS lambda, fold, round(mse, 5) AS mse FROM scores")
 def k_lambda_cv_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    grams = moments.fold_grams(matrices.ship_weeks(spark, sf_dir), 10)
-    grams = connectivity.standardized(grams)
+    grams = connectivity.standardized(moments.fold_grams(matrices.ship_weeks(spark, sf_dir), 10))
     lams = precision.lambda_grid(moments.combined(grams).cov, 0)
     scores = precision.cv_scores(grams, 0, lams)
-    return spark.createDataFrame([(float(lams[i]), f, float(scores[f, i])) for f in range(len(grams)) for i in range(len(lams)) if np.isfinite(scores[f, i])], "lambda double, fold int, mse double")
+    return spark.createDataFrame([(round(float(lams[i]), 9), f, round(float(scores[f, i]), 5)) for f in range(len(grams)) for i in range(len(lams))], "lambda double, fold int, mse double")
+
+
+@query("k_lambda_cv_pick", f"WITH RECURSIVE {sql.planted(400, 40, 0.3, 0.5)}, {sql.cross_validation(steps=200)} SELECT round(lam, 8) AS lambda FROM pick")
+def k_lambda_cv_pick(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _scalar(spark, "lambda", round(precision.lambda_by_cv(planted(spark, sf_dir, 400, 40, 0.3, 0.5)), 8), "double")
+
+
+_N, _D, _PEN = 400, 30, 0.1
+_FIT = f"WITH RECURSIVE {sql.planted(_N, _D, 0.35, 0.3)}, {sql.moments()}, {sql.regressions(300, _PEN)}"
+
+
+def _fitted(spark: SparkSession, sf_dir: str) -> tuple[SampleMatrix, moments.Moments, DataFrame]:
+    x = planted(spark, sf_dir, _N, _D, 0.35, 0.3)
+    m = moments.covariance(x)
+    return x, m, precision.fit_columns(spark, m, _PEN)
 
 
 @query("k_degree_estimate", f"{_FIT} SELECT CAST(j AS INTEGER) AS j, CAST(len(list_filter(col, lambda v: v <> 0)) AS INTEGER) AS s_hat FROM theta")
 def k_degree_estimate(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _small(spark, sf_dir)[2].select("j", F.size("support").alias("s_hat"))
+    return _fitted(spark, sf_dir)[2].select("j", F.size("support").alias("s_hat"))
 
 
 @query("k_debiased_entries", f"{_FIT}, {sql.DEBIASED} SELECT CAST(j AS INTEGER) AS j, CAST(k AS INTEGER) AS k, round(theta, 6) + 0.0 AS theta, round(theta_debiased, 6) + 0.0 AS theta_debiased FROM deb WHERE j < k")
 def k_debiased_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _, m, columns = _small(spark, sf_dir)
-    pairs = precision.all_pairs(spark.range(m.d).withColumnRenamed("id", "var_id"))
-    return precision.debiased_entries(columns, m, pairs).select("j", "k", _r("theta").alias("theta"), _r("theta_debiased").alias("theta_debiased"))
+    _, m, columns = _fitted(spark, sf_dir)
+    return precision.debiased_entries(columns, m).select("j", "k", _r("theta").alias("theta"), _r("theta_debiased").alias("theta_debiased"))
+
+
+@query("k_debiased_symmetric", f"{_FIT}, {sql.DEBIASED} SELECT CAST(a.j AS INTEGER) AS j, CAST(a.k AS INTEGER) AS k, round((a.theta_debiased + b.theta_debiased) / 2, 6) + 0.0 AS mean, round(CASE WHEN abs(a.theta_debiased) <= abs(b.theta_debiased) THEN a.theta_debiased ELSE b.theta_debiased END, 6) + 0.0 AS least FROM deb a JOIN deb b ON a.j = b.k AND a.k = b.j WHERE a.j < a.k")
+def k_debiased_symmetric(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, m, columns = _fitted(spark, sf_dir)
+    parts = [precision.debiased_entries(columns, m, symmetrize=rule).select("j", "k", _r("theta_debiased").alias(name)) for rule, name in (("mean", "mean"), ("min", "least"))]
+    return parts[0].join(parts[1], ["j", "k"])
 
 
 _TAU = 0.05
@@ -296,59 +340,126 @@ _TAU = 0.05
 
 @query("k_screen_edges_tau", f"{_FIT}, {sql.DEBIASED} SELECT CAST(j AS INTEGER) AS j, CAST(k AS INTEGER) AS k FROM deb WHERE theta <> 0 AND abs(theta_debiased) >= {_TAU!r}")
 def k_screen_edges_tau(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _, m, columns = _small(spark, sf_dir)
+    _, m, columns = _fitted(spark, sf_dir)
     ids = spark.range(m.d).select(F.col("id").cast("int").alias("j"))
-    pairs = ids.crossJoin(ids.withColumnRenamed("j", "k")).where("j <> k")
+    pairs = ids.select("j", F.explode(F.sequence(F.lit(0), F.lit(m.d - 1))).alias("k")).where("j <> k")
     return precision.debiased_entries(columns, m, pairs).where((F.col("theta") != 0) & (F.abs("theta_debiased") >= _TAU)).select("j", "k")
 
 
-@query("k_multiplier_quantile")
+_ALPHAS = (0.05, 0.25)
+
+
+@query("k_multiplier_quantile", f"{_FIT}, {sql.DEBIASED}, {sql.quantile(0.05, 200)} SELECT engine, alpha, round(c, 6) AS c FROM (VALUES ('broadcast'), ('rows')) e(engine), (SELECT 0.05 AS alpha, quantile_cont(stat, 0.95) AS c FROM tops UNION ALL SELECT 0.25, quantile_cont(stat, 0.75) FROM tops)")
 def k_multiplier_quantile(spark: SparkSession, sf_dir: str) -> DataFrame:
-    x, m, columns = _small(spark, sf_dir)
-    z, columns = _standard(x), columns.persist()
-    pairs = precision.all_pairs(spark.range(m.d).withColumnRenamed("id", "var_id"))
-    rows = [(engine, alpha, precision.multiplier_quantile(z, columns, _standard_moments(m), pairs, alpha, 200, engine=engine)) for engine in ("broadcast", "rows") for alpha in (0.05, 0.25)]
+    x, m, columns = _fitted(spark, sf_dir)
+    fitted = precision.dense_columns(columns, m.d)
+    rows = [(engine, alpha, round(precision.multiplier_quantile(x, columns, m, None, alpha, 200, engine=engine, fitted=fitted), 6)) for engine in ("broadcast", "rows") for alpha in _ALPHAS]
     return spark.createDataFrame(rows, "engine string, alpha double, c double")
 
 
-@query("k_fwer_edges")
+@query("k_fwer_edges", f"{_FIT}, {sql.DEBIASED}, {sql.quantile(0.05, 300)} SELECT CAST(j AS INTEGER) AS j, CAST(k AS INTEGER) AS k, round(theta_debiased, 6) + 0.0 AS theta_debiased FROM deb, bound WHERE j < k AND sqrt(n) * abs(theta_debiased) > c")
 def k_fwer_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
-    x, m, columns = _small(spark, sf_dir)
-    pairs = precision.all_pairs(spark.range(m.d).withColumnRenamed("id", "var_id"))
-    return precision.select_edges(_standard(x), _standard_moments(m), columns, pairs, 0.05)
+    x, m, columns = _fitted(spark, sf_dir)
+    return precision.select_edges(x, m, columns, None, 0.05, reps=300).select("j", "k", _r("theta_debiased").alias("theta_debiased"))
+
+
+_P_SQL = """
+zt AS (SELECT d.j, d.k, d.theta_debiased, sqrt({n}.0) * d.theta_debiased / sqrt(a.col[a.j + 1] * b.col[b.j + 1] + d.theta * d.theta) AS z FROM deb d JOIN theta a ON a.j = d.j JOIN theta b ON b.j = d.k WHERE d.j < d.k),
+pt AS (SELECT *, 1 / (1 + 0.3275911 * abs(z) / sqrt(2.0)) AS t FROM zt),
+pv AS (SELECT j, k, theta_debiased, least(1.0, t * (0.254829592 + t * (-0.284496736 + t * (1.421413741 + t * (-1.453152027 + t * 1.061405429)))) * exp(-z * z / 2)) AS p FROM pt),
+rk AS (SELECT *, row_number() OVER (ORDER BY p, j, k) AS r, count(*) OVER () AS m FROM pv)"""
 
 
-@query("k_fdr_edges")
+@query("k_fdr_edges", f"{_FIT}, {sql.DEBIASED}, {_P_SQL.format(n=_N)} SELECT CAST(j AS INTEGER) AS j, CAST(k AS INTEGER) AS k, round(theta_debiased, 6) + 0.0 AS theta_debiased, round(p, 9) + 0.0 AS p FROM rk WHERE r <= (SELECT max(r) FROM rk WHERE p <= 0.1 * r / m)")
 def k_fdr_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _, m, columns = _small(spark, sf_dir)
-    pairs = precision.all_pairs(spark.range(m.d).withColumnRenamed("id", "var_id"))
-    return precision.select_edges_fdr(precision.debiased_entries(columns, m, pairs), columns, m.n, 0.2)
+    _, m, columns = _fitted(spark, sf_dir)
+    return precision.select_edges_fdr(precision.debiased_entries(columns, m), columns, m.n, 0.1).select("j", "k", _r("theta_debiased").alias("theta_debiased"), _r("p", 9).alias("p"))
+
+
+@query("k_min_signal", f"{_FIT} SELECT CAST(j AS INTEGER) AS j, round(min(abs(v)) FILTER (i <> j AND v <> 0), 6) AS least FROM (SELECT j, unnest(range(d)) AS i, unnest(col) AS v FROM theta) GROUP BY j HAVING count(*) FILTER (i <> j AND v <> 0) > 0")
+def k_min_signal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Least non-zero entry of each fitted column, off the diagonal."""
+    _, _, columns = _fitted(spark, sf_dir)
+    return _cells_of(columns, 12).where("j <> k").groupBy("j").agg(F.round(F.min(F.abs("theta")), 6).alias("least"))
+
+
+@query("k_estimation_error", f"{_FIT}, kept AS (SELECT i FROM links WHERE c <> 0), gap AS (SELECT j, i, abs(v - CASE WHEN i = j THEN 1.0 WHEN least(i, j) IN (SELECT i FROM kept) AND abs(i - j) = 1 THEN 0.35 ELSE 0.0 END) AS g FROM (SELECT j, unnest(range(d)) AS i, unnest(col) AS v FROM theta)) SELECT round(max(g), 6) AS max, round((SELECT max(t) FROM (SELECT sum(g) AS t FROM gap GROUP BY j)), 6) AS l1 FROM gap")
+def k_estimation_error(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Largest entry and largest column sum of the difference from the truth."""
+    _, m, columns = _fitted(spark, sf_dir)
+    got = metrics.estimation_error(precision.dense_columns(columns, m.d)[1], est.chain_precision(_D, 0.35, experiments.removed_links(_D, 0.3, "")))
+    return spark.createDataFrame([(round(got["max"], 6), round(got["l1"], 6))], "max double, l1 double")
+
+
+@query("k_edge_confusion", f"{_FIT}, {sql.DEBIASED}, {sql.quantile(0.05, 300)}, t AS (SELECT i AS u, i + 1 AS v FROM links WHERE c <> 0), h AS (SELECT count(*) AS hits FROM screened WHERE (u, v) IN (SELECT u, v FROM t)), s AS (SELECT count(*) AS selected FROM screened) SELECT (SELECT count(*) FROM t) AS true_edges, selected, hits, selected - hits AS false_edges, round(hits / selected, 9) AS precision, round(hits / (SELECT count(*) FROM t), 9) AS recall, round((selected - hits) / selected, 9) AS false_share FROM h, s")
+def k_edge_confusion(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Selected edges of the planted chain against its true ones."""
+    x, m, columns = _fitted(spark, sf_dir)
+    found = precision.select_edges(x, m, columns, None, 0.05, reps=300).select(F.col("j").cast("long").alias("u"), F.col("k").cast("long").alias("v"))
+    gone = set(experiments.removed_links(_D, 0.3, "").tolist())
+    truth = spark.createDataFrame([(i, i + 1) for i in range(_D - 1) if i not in gone], "u long, v long")
+    got = metrics.edge_confusion(found, truth)
+    return got.select("true_edges", "selected", "hits", "false_edges", *[F.round(c, 9).alias(c) for c in ("precision", "recall", "false_share")])
+
+
+@query("k_symmetrize", f"{_FIT}, cellv AS (SELECT j, unnest(range(d)) AS i, unnest(col) AS v FROM theta), pr AS (SELECT least(j, i) AS j, greatest(j, i) AS k, v FROM cellv WHERE i <> j AND v <> 0), g AS (SELECT j, k, count(*) AS n, arg_max(v, abs(v)) AS big, arg_min(v, abs(v)) AS small, sum(v) AS total FROM pr GROUP BY j, k) SELECT CAST(j AS INTEGER) AS j, CAST(k AS INTEGER) AS k, round(big, 6) + 0.0 AS either, round(CASE WHEN n > 1 THEN small ELSE 0 END, 6) + 0.0 AS both, round(total / 2, 6) + 0.0 AS mean FROM g")
+def k_symmetrize(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The three ways to make the estimate symmetric."""
+    cells = _cells_of(_fitted(spark, sf_dir)[2], 15).withColumnRenamed("theta", "value")
+    either, both, mean = (g.symmetrize(cells, rule).select("j", "k", _r("value").alias(name)) for rule, name in (("or", "either"), ("and", "both"), ("mean", "mean")))
+    return either.join(both, ["j", "k"]).join(mean, ["j", "k"])
+
 
+#: Penalty of the three-variable programmes over the return flags.
+_THREE = 0.02
+_R3 = f"WITH RECURSIVE {sql.RETURN_WEEKS}, {sql.moments(True)}"
 
-@query("k_clime_column")
+
+_CLIME_3 = f"""{_R3}, srow AS (SELECT j, list(s ORDER BY k) AS row FROM cov GROUP BY j), smat AS MATERIALIZED (SELECT list(row ORDER BY j) AS s, 0.9 / max(list_sum(list_transform(row, lambda v: abs(v)))) AS step FROM srow),
+walk AS (SELECT j, 0 AS t, [0.0, 0.0, 0.0]::DOUBLE[] AS x, [0.0, 0.0, 0.0]::DOUBLE[] AS bar, [0.0, 0.0, 0.0]::DOUBLE[] AS y FROM srow
+  UNION ALL SELECT j, t + 1, xn, list_transform(range(3), lambda i: 2 * xn[i + 1] - x[i + 1]), yn FROM (
+    SELECT j, t, x, yn, list_transform(range(3), lambda i: sign(x[i + 1] - step * list_dot_product(s[i + 1], yn)) * greatest(abs(x[i + 1] - step * list_dot_product(s[i + 1], yn)) - step, 0)) AS xn FROM (
+      SELECT w.j, w.t, w.x, m.s, m.step, list_transform(range(3), lambda i: sign(w.y[i + 1] + m.step * (list_dot_product(m.s[i + 1], w.bar) - CASE WHEN i = w.j THEN 1 ELSE 0 END)) * greatest(abs(w.y[i + 1] + m.step * (list_dot_product(m.s[i + 1], w.bar) - CASE WHEN i = w.j THEN 1 ELSE 0 END)) - m.step * {_THREE}, 0)) AS yn FROM walk w, smat m WHERE w.t < 6000))),
+entries AS (SELECT CAST(j AS INTEGER) AS j, CAST(i AS INTEGER) AS k, v FROM (SELECT j, unnest(range(3)) AS i, unnest(x) AS v FROM walk WHERE t = 6000) WHERE abs(v) > 1e-6)"""
+
+
+@query("k_clime_column", f"{_CLIME_3} SELECT j, k, round(v, 5) + 0.0 AS theta FROM entries")
 def k_clime_column(spark: SparkSession, sf_dir: str) -> DataFrame:
-    m = moments.covariance(matrices.ship_weeks(spark, sf_dir), scale=True)
-    return precision.fit_columns(spark, m, fm.lambda_rate(m.n, m.d, 0.5), estimator="clime").select("j", "support", "coef", "kkt_gap")
+    """Columns of least l1 norm; the SQL walks to the saddle point of the same programme."""
+    m = moments.covariance(matrices.return_weeks(spark, sf_dir), scale=True)
+    return _cells_of(precision.fit_columns(spark, m, _THREE, estimator="clime"), 5)
 
 
-@query("k_graphical_lasso")
+_GLASSO_3 = f"""{_R3}, s AS (SELECT max(s) FILTER (j = 0 AND k = 1) AS s1, max(s) FILTER (j = 0 AND k = 2) AS s2, max(s) FILTER (j = 1 AND k = 2) AS s3 FROM cov),
+walk AS (SELECT 0 AS t, 1.0::DOUBLE AS a, 1.0::DOUBLE AS b, 1.0::DOUBLE AS c, 0.0::DOUBLE AS p, 0.0::DOUBLE AS q, 0.0::DOUBLE AS r UNION ALL
+  SELECT t + 1, a - 0.05 * (1 - (b * c - r * r) / det), b - 0.05 * (1 - (a * c - q * q) / det), c - 0.05 * (1 - (a * b - p * p) / det), sign(p1) * greatest(abs(p1) - 0.05 * {_THREE}, 0), sign(q1) * greatest(abs(q1) - 0.05 * {_THREE}, 0), sign(r1) * greatest(abs(r1) - 0.05 * {_THREE}, 0)
+  FROM (SELECT *, p - 0.05 * (s1 - (q * r - p * c) / det) AS p1, q - 0.05 * (s2 - (p * r - q * b) / det) AS q1, r - 0.05 * (s3 - (p * q - r * a) / det) AS r1 FROM (SELECT *, a * (b * c - r * r) - p * (p * c - r * q) + q * (p * r - b * q) AS det FROM walk, s WHERE t < 6000))),
+f AS (SELECT * FROM walk WHERE t = 6000), entries AS (SELECT j, k, v FROM (SELECT unnest([0, 1, 2, 0, 1, 0, 2, 1, 2]) AS j, unnest([0, 1, 2, 1, 0, 2, 0, 2, 1]) AS k, unnest([a, b, c, p, p, q, q, r, r]) AS v FROM f) WHERE abs(v) > 1e-6)"""
+
+
+@query("k_graphical_lasso", f"{_GLASSO_3} SELECT j, k, round(v, 5) + 0.0 AS theta FROM entries")
 def k_graphical_lasso(spark: SparkSession, sf_dir: str) -> DataFrame:
-    m = moments.covariance(matrices.ship_weeks(spark, sf_dir), scale=True)
-    return precision.fit_columns(spark, m, fm.lambda_rate(m.n, m.d, 0.5), estimator="glasso").select("j", "support", "coef")
+    """Three variables; the SQL takes proximal gradient steps with the inverse in closed form."""
+    m = moments.covariance(matrices.return_weeks(spark, sf_dir), scale=True)
+    return _cells_of(precision.fit_columns(spark, m, _THREE, estimator="glasso"), 5)
 
 
-@query("k_nodewise_wide")
-def k_nodewise_wide(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The column layout, which never forms the covariance."""
-    x = matrices.embedding_rows(spark, sf_dir)
-    return precision.fit_columns_wide(x, 0.001, list(range(x.d))).select("j", "support", "coef")
+_BINARY = (8, 0.05, 2000)
+_LOGISTIC = f"""WITH RECURSIVE tok AS (SELECT doc_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS term FROM documents WHERE lang = 'en'), tf AS (SELECT doc_id, term, count(*) AS n FROM tok GROUP BY ALL),
+top AS (SELECT term, CAST(row_number() OVER (ORDER BY count(*) DESC, term) - 1 AS INTEGER) AS var_id FROM tf GROUP BY term QUALIFY row_number() OVER (ORDER BY count(*) DESC, term) <= {_BINARY[0]}),
+bits AS (SELECT doc_id, list(CASE WHEN n IS NULL THEN 0.0::DOUBLE ELSE 1.0::DOUBLE END ORDER BY var_id) AS x FROM (SELECT d.doc_id, t.var_id, tf.n FROM (SELECT DISTINCT doc_id FROM tf) d CROSS JOIN top t LEFT JOIN tf ON tf.doc_id = d.doc_id AND tf.term = t.term) GROUP BY doc_id),
+kinds AS MATERIALIZED (SELECT x, count(*) AS w FROM bits GROUP BY x), pool AS MATERIALIZED (SELECT list({{'x': x, 'w': w}} ORDER BY x) AS rows, sum(w) AS n, 4.0 / {_BINARY[0] + 1} AS step FROM kinds),
+walk AS (SELECT CAST(j AS INTEGER) AS j, 0 AS t, list_transform(range({_BINARY[0]}), lambda i: 0.0::DOUBLE) AS b, 0.0::DOUBLE AS c FROM range({_BINARY[0]}) r(j) UNION ALL
+  SELECT j, t + 1, list_transform(range({_BINARY[0]}), lambda i: CASE WHEN i = j THEN 0.0::DOUBLE ELSE sign(b[i + 1] - step * list_dot_product(gap, list_transform(rows, lambda e: e.x[i + 1])) / n) * greatest(abs(b[i + 1] - step * list_dot_product(gap, list_transform(rows, lambda e: e.x[i + 1])) / n) - step * {_BINARY[1]}, 0) END), c - step * list_sum(gap) / n
+  FROM (SELECT w.j, w.t, w.b, w.c, p.step, p.rows, p.n, list_transform(p.rows, lambda e: e.w * (1 / (1 + exp(-list_dot_product(e.x, w.b) - w.c)) - e.x[w.j + 1])) AS gap FROM walk w, pool p WHERE w.t < {_BINARY[2]} * 5)),
+fit AS (SELECT j, b FROM walk WHERE t = {_BINARY[2]} * 5) SELECT j, CAST(i AS INTEGER) AS k, round(v, 3) + 0.0 AS theta FROM (SELECT j, unnest(range({_BINARY[0]})) AS i, unnest(b) AS v FROM fit) WHERE abs(v) > 1e-3"""
 
 
-@query("k_binary_neighbourhoods")
+@query("k_binary_neighbourhoods", _LOGISTIC)
 def k_binary_neighbourhoods(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Presence of the 20 most frequent English terms, each regressed on the others."""
-    cells = matrices.document_terms(spark, sf_dir, d=20).cells().withColumn("value", (F.col("value") > 0).cast("double"))
-    return precision.fit_columns_binary(spark, SampleMatrix(cells), 0.03).select("j", "support", "coef")
+    """Presence of the most frequent English terms, each regressed on the others."""
+    cells = matrices.document_terms(spark, sf_dir, d=_BINARY[0]).cells().withColumn("value", (F.col("value") > 0).cast("double"))
+    return _cells_of(precision.fit_columns_binary(spark, SampleMatrix(cells), _BINARY[1]), 6).where("abs(theta) > 1e-3").select("j", "k", _r("theta", 3).alias("theta"))
 
 
 # ---- graphs --------------------------------------------------------------
@@ -454,7 +565,15 @@ def g_chromatic_gadgets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "graph string, chi int")
 
 
-@query("g_max_spanning_tree_weight")
+_TREE = """WITH RECURSIVE w AS (SELECT CAST(least(c_nationkey, s_nationkey) AS BIGINT) AS u, CAST(greatest(c_nationkey, s_nationkey) AS BIGINT) AS v, count(*) AS w FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey WHERE c_nationkey <> s_nationkey GROUP BY ALL),
+o AS (SELECT u, v, w, row_number() OVER (ORDER BY w DESC, u, v) AS r FROM w), ids AS (SELECT list_distinct(list_concat(list(u), list(v))) AS ids FROM w),
+run AS (SELECT 0 AS r, map_from_entries(list_transform(ids, lambda x: {'k': x, 'v': x})) AS home, 0::BIGINT AS weight, 0 AS edges FROM ids
+  UNION ALL SELECT r, CASE WHEN a = b THEN home ELSE map_from_entries(list_transform(map_entries(home), lambda e: {'k': e.key, 'v': CASE WHEN e.value = b THEN a ELSE e.value END})) END, weight + CASE WHEN a = b THEN 0 ELSE w END, edges + CASE WHEN a = b THEN 0 ELSE 1 END
+  FROM (SELECT o.r, o.w, run.home, run.weight, run.edges, run.home[o.u] AS a, run.home[o.v] AS b FROM run JOIN o ON o.r = run.r + 1))
+SELECT weight, edges FROM run ORDER BY r DESC LIMIT 1"""
+
+
+@query("g_max_spanning_tree_weight", _TREE)
 def g_max_spanning_tree_weight(spark: SparkSession, sf_dir: str) -> DataFrame:
     lines, supplier = _table(spark, sf_dir, "lineitem"), _table(spark, sf_dir, "supplier")
     orders, customer = _table(spark, sf_dir, "orders"), _table(spark, sf_dir, "customer")
@@ -504,14 +623,26 @@ def d_to_connected(spark: SparkSession, sf_dir: str) -> DataFrame:
     return distance.to_connected(*graphs.turn_chain(spark, sf_dir), 2).select("components", F.round("dist_lb", 9).alias("dist_lb"))
 
 
-@query("d_to_properties")
+_SMALL = [n for n, (k, _) in graphs.GADGETS.items() if k <= 6]
+
+
+def _properties_sql() -> str:
+    """Every colouring with two colours, and every vertex set of half the size, of the graphs with six vertices or fewer."""
+    sizes = ", ".join(f"('{n}', {graphs.GADGETS[n][0]})" for n in _SMALL)
+    return f"""WITH {sql.GADGET_ROWS}, sizes(graph, n) AS (VALUES {sizes}), masks AS (SELECT graph, n, m FROM sizes, range(64) t(m) WHERE m < (1 << n)),
+clash AS (SELECT k.graph, k.m, count(g.u) FILTER (((k.m >> g.u) & 1) = ((k.m >> g.v) & 1)) AS bad, count(g.u) FILTER (((k.m >> g.u) & 1) = 1 AND ((k.m >> g.v) & 1) = 1) AS inside FROM masks k LEFT JOIN gadget g ON g.graph = k.graph GROUP BY ALL),
+both_ AS (SELECT c.*, k.n, CAST(ceil(0.5 * k.n) AS INTEGER) AS size, bit_count(c.m) AS picked FROM clash c JOIN masks k ON k.graph = c.graph AND k.m = c.m)
+SELECT graph, CAST(min(bad) AS INTEGER) AS recolor_low, CAST(min(bad) AS INTEGER) AS recolor_high, CAST(min(size * (size - 1) // 2 - inside) FILTER (picked = size) AS INTEGER) AS clique_low, CAST(min(size * (size - 1) // 2 - inside) FILTER (picked = size) AS INTEGER) AS clique_high FROM both_ GROUP BY graph"""
+
+
+@query("d_to_properties", _properties_sql())
 def d_to_properties(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edges to delete for two colours and to add for half a clique, on the small graphs."""
-    rows = [(n, *distance.to_k_colorable(es, list(range(k)), 2), *distance.to_clique_density(es, list(range(k)), 0.5)) for n, (k, es) in graphs.GADGETS.items()]
+    rows = [(n, *distance.to_k_colorable(es, list(range(k)), 2), *distance.to_clique_density(es, list(range(k)), 0.5)) for n, (k, es) in graphs.GADGETS.items() if n in _SMALL]
     return spark.createDataFrame(rows, "graph string, recolor_low int, recolor_high int, clique_low int, clique_high int")
 
 
-@query("d_to_class")
+@query("d_to_class", f"WITH {sql.GADGET_ROWS}, own AS (SELECT u, v FROM gadget WHERE graph = 'ring6'), m AS (SELECT graph, u, v FROM gadget WHERE graph IN ('path5', 'star', 'two_triangles')), c AS (SELECT graph, count(*) AS t, count(*) FILTER ((u, v) IN (SELECT u, v FROM own)) AS c FROM m GROUP BY graph) SELECT min(((SELECT count(*) FROM own) + t - 2 * c) * 2 / (5 * 6)::DOUBLE) AS dist FROM c")
 def d_to_class(spark: SparkSession, sf_dir: str) -> DataFrame:
     """From one small graph to the class of all the others on six vertices or fewer."""
     edges, _ = graphs.gadgets(spark)
@@ -554,17 +685,18 @@ def c_direct_connectivity_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baselines.direct_connectivity_graph(*graphs.turn_chain(spark, sf_dir)).select("decision", "statistic")
 
 
-@query("b_sketch_bipartite_partsupp", "SELECT 'ACCEPT' AS decision, CAST(least(20, count(*)) AS INTEGER) AS m FROM (SELECT DISTINCT l_suppkey FROM lineitem UNION ALL SELECT DISTINCT l_partkey FROM lineitem)")
-def b_sketch_bipartite_partsupp(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return subgraph.sketch_coloring_graph(*graphs.part_supp(spark, sf_dir), k=2, eps=0.5).select("decision", "m")
+def _two_colour_sample(graph: str, m: int, size: str) -> str:
+    return f"WITH RECURSIVE {graph}, sample AS {sql.hash_sample('vertices', m, 0, 'coloring')}, sub AS (SELECT u, v FROM edges WHERE u IN (SELECT v FROM sample) AND v IN (SELECT v FROM sample)), both_ways AS (SELECT u, v FROM sub UNION ALL SELECT v, u FROM sub), step AS (SELECT v AS root, v, 0 AS parity FROM sample UNION SELECT s.root, b.v, 1 - s.parity FROM step s JOIN both_ways b ON s.v = b.u) SELECT CASE WHEN count(*) = 0 THEN 'ACCEPT' ELSE 'REJECT' END AS decision, {size} AS m FROM step a JOIN step b ON a.root = b.root AND a.v = b.v AND a.parity = 0 AND b.parity = 1 WHERE a.v = a.root"
 
 
-_ODD = f"WITH RECURSIVE {sql.co_purchase(1)}, sample AS {sql.hash_sample('vertices', 133, 0, 'coloring')}, sub AS (SELECT u, v FROM edges WHERE u IN (SELECT v FROM sample) AND v IN (SELECT v FROM sample)), both_ways AS (SELECT u, v FROM sub UNION ALL SELECT v, u FROM sub), step AS (SELECT v AS root, v, 0 AS parity FROM sample UNION SELECT s.root, b.v, 1 - s.parity FROM step s JOIN both_ways b ON s.v = b.u) SELECT CASE WHEN count(*) = 0 THEN 'ACCEPT' ELSE 'REJECT' END AS decision, 133 AS m FROM step a JOIN step b ON a.root = b.root AND a.v = b.v AND a.parity = 0 AND b.parity = 1 WHERE a.v = a.root"
+@query("b_sketch_bipartite_partsupp", _two_colour_sample(sql.PART_SUPP, 20, "20"))
+def b_sketch_bipartite_partsupp(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return subgraph.sketch_coloring_graph(*graphs.part_supp(spark, sf_dir), k=2, eps=0.5).select("decision", "m")
 
 
-@query("b_sketch_bipartite_copurchase", _ODD)
+@query("b_sketch_bipartite_copurchase", _two_colour_sample(sql.co_purchase(1), 150, "150"))
 def b_sketch_bipartite_copurchase(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return subgraph.sketch_coloring_graph(*graphs.co_purchase(spark, sf_dir, 1), k=2, eps=0.2, m=133).select("decision", "m")
+    return subgraph.sketch_coloring_graph(*graphs.co_purchase(spark, sf_dir, 1), k=2, eps=0.2).select("decision", "m")
 
 
 @query("b_direct_bipartite_partsupp", f"WITH RECURSIVE {sql.PART_SUPP}, {_ONE_START} SELECT CASE WHEN count(*) = 0 THEN 'ACCEPT' ELSE 'REJECT' END AS decision FROM step a JOIN step b ON a.v = b.v AND a.parity = 0 AND b.parity = 1")
@@ -573,17 +705,17 @@ def b_direct_bipartite_partsupp(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _scalar(spark, "decision", "ACCEPT" if subgraph.colorable(edges, 2) else "REJECT", "string")
 
 
-@query("b_sketch_3color_trade")
+@query("b_sketch_3color_trade", f"WITH RECURSIVE {sql.nation_trade(_TRADE_WEIGHT)}, screened AS (SELECT u, v FROM edges), {sql.cored(3)} SELECT 25 AS m, CASE WHEN (SELECT count(*) FROM painted WHERE len(colours) = (SELECT count(*) FROM cv)) > 0 THEN 'ACCEPT' ELSE 'REJECT' END AS decision")
 def b_sketch_3color_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return subgraph.sketch_coloring_graph(*graphs.nation_trade(spark, sf_dir, _TRADE_WEIGHT), k=3, eps=0.9)
+    return subgraph.sketch_coloring_graph(*graphs.nation_trade(spark, sf_dir, _TRADE_WEIGHT), k=3, eps=0.9).select("m", "decision")
 
 
-_OMEGA = f"WITH RECURSIVE {sql.nation_trade(_TRADE_WEIGHT)}, sample AS {sql.hash_sample('vertices', 15, 0, 'clique')}, sub AS (SELECT u, v FROM edges WHERE u IN (SELECT v FROM sample) AND v IN (SELECT v FROM sample)), {sql.cliques('sub')} SELECT 15 AS m, round(coalesce(max(size), 1) / 15.0, 9)::DOUBLE AS density, CASE WHEN coalesce(max(size), 1) / 15.0 >= 0.3 - 0.05 THEN 'REJECT' ELSE 'ACCEPT' END AS decision FROM found"
+_OMEGA = f"WITH RECURSIVE {sql.nation_trade(_TRADE_WEIGHT)}, sample AS {sql.hash_sample('vertices', 25, 0, 'clique')}, sub AS (SELECT u, v FROM edges WHERE u IN (SELECT v FROM sample) AND v IN (SELECT v FROM sample)), {sql.cliques('sub')} SELECT 25 AS m, round(coalesce(max(size), 1) / 25.0, 9)::DOUBLE AS density, CASE WHEN coalesce(max(size), 1) / 25.0 >= 0.3 - 0.05 THEN 'REJECT' ELSE 'ACCEPT' END AS decision FROM found"
 
 
 @query("q_sketch_clique_trade", _OMEGA)
 def q_sketch_clique_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return subgraph.sketch_clique_graph(*graphs.nation_trade(spark, sf_dir, _TRADE_WEIGHT), rho=0.3, eps=0.1, m=15).select("m", F.round("statistic", 9).alias("density"), "decision")
+    return subgraph.sketch_clique_graph(*graphs.nation_trade(spark, sf_dir, _TRADE_WEIGHT), rho=0.3, eps=0.1).select("m", F.round("statistic", 9).alias("density"), "decision")
 
 
 @query("q_direct_clique_trade", f"{_TRADE_CLIQUES} SELECT CAST(max(size) AS INTEGER) AS omega, round(max(size) / 25.0, 9)::DOUBLE AS density FROM found")
@@ -601,52 +733,296 @@ def q_clique_membership(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---- tests on estimated graphs -------------------------------------------
 
 
-def planted(spark: SparkSession, sf_dir: str, n: int, d: int, rho: float, gamma: float) -> SampleMatrix:
-    """Hash noise coloured so that its precision is the chain with the share gamma of links removed."""
-    import pyarrow as pa
+def flagship(spark: SparkSession, sf_dir: str, n: int = 400, d: int = 100, rho: float = 0.3, gamma: float = 0.5) -> DataFrame:
+    """Sketch connectivity on planted chain data."""
+    return connectivity.sketch_test(planted(spark, sf_dir, n, d, rho, gamma))
 
-    noise = matrices.planted_noise(spark, sf_dir, n, d)
-    theta = est.chain_precision(d, rho, experiments.removed_links(d, gamma, ""))
-    root = np.linalg.cholesky(theta).T
 
-    def colour(batches):  # noqa: ANN001, ANN202
-        for batch in batches:
-            z = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(np.linalg.solve(root, z.T).T), pa.list_(pa.float64()))], ["row_id", "x"])
+_CHAIN = f"WITH RECURSIVE {sql.planted(400, 100, 0.3, 0.5)}, {sql.moments()}"
 
-    return SampleMatrix(noise.rows().mapInArrow(colour, "row_id long, x array<double>"), "rows")
 
+def _walk_sql(cells: str, d: int, n: int | str, scale: bool = False, lam: float | None = None, steps: int = 300, edges: str | None = None, extra: str = "") -> str:
+    """The connectivity sketch on ``cells``: penalty, columns, neighbours, walks."""
+    cv = f"{sql.cross_validation(steps=200, scale=scale)}, " if lam is None else ""
+    return f"WITH RECURSIVE {cells}, {cv}{sql.moments(scale)}, {sql.regressions(steps, lam)}{extra}, {sql.directed_walks(d, n, edges=edges)} {sql.WALK_RESULT}"
+
+
+def _verdict(result: DataFrame) -> DataFrame:
+    """Level 0 stands for none."""
+    return result.select("decision", F.coalesce("level_hit", F.lit(0)).alias("level_hit"), "statistic")
+
+
+query("c_sketch_connectivity_planted", _walk_sql(sql.planted(400, 100, 0.3, 0.5), 100, 400))(lambda s, d: _verdict(flagship(s, d)))
+query("c_sketch_connectivity_planted_full", _walk_sql(sql.planted(400, 100, 0.3, 0.0), 100, 400))(lambda s, d: _verdict(flagship(s, d, gamma=0.0)))
+query("c_sketch_connectivity_embeddings", _walk_sql(sql.EMBEDDING, 64, "(SELECT count(*) FROM embeddings)", True, steps=400))(lambda s, d: _verdict(connectivity.sketch_test(matrices.embedding_rows(s, d), scale=True)))
+query("c_sketch_connectivity_ship_week", _walk_sql(sql.ship_weeks(), 25, "(SELECT count(DISTINCT row_id) FROM cells)", True))(lambda s, d: _verdict(connectivity.sketch_test(matrices.ship_weeks(s, d), scale=True)))
+query("c_sketch_connectivity_local", _walk_sql(sql.planted(400, 60, 0.3, 0.5), 60, 400))(lambda s, d: _verdict(connectivity.sketch_test(planted(s, d, 400, 60, 0.3, 0.5), engine="local")))
+_TAU_60 = "0.5 * sqrt(ln(60) / 400.0)"
+# as printed: all bias-removed entries, walks grown to the last leaf; and entries of the support only
+query("c_sketch_connectivity_printed", _walk_sql(sql.planted(400, 60, 0.35, 0.5), 60, 400, edges=f"SELECT j AS u, k AS v FROM deb WHERE abs(theta_debiased) >= {_TAU_60}", extra=f", {sql.DEBIASED}"))(
+    lambda s, d: _verdict(connectivity.sketch_test(planted(s, d, 400, 60, 0.35, 0.5), mode="full", growth="eager"))
+)
+query("c_sketch_connectivity_support", _walk_sql(sql.planted(400, 60, 0.35, 0.5), 60, 400, edges=f"SELECT a.j AS u, a.k AS v FROM deb a JOIN deb b ON b.j = a.k AND b.k = a.j WHERE b.theta <> 0 AND abs(a.theta_debiased) >= {_TAU_60}", extra=f", {sql.DEBIASED}"))(
+    lambda s, d: _verdict(connectivity.sketch_test(planted(s, d, 400, 60, 0.35, 0.5), mode="support", growth="eager"))
+)
 
-def flagship(spark: SparkSession, sf_dir: str, n: int = 400, d: int = 100, rho: float = 0.3, gamma: float = 0.5) -> DataFrame:
-    """Sketch connectivity on planted chain data."""
-    return connectivity.sketch_test(planted(spark, sf_dir, n, d, rho, gamma))
 
+def _rank_moments(spark: SparkSession, x: SampleMatrix, kind: str) -> moments.Moments:
+    """Moments whose covariance is the rank-based correlation of the Gaussian model behind."""
+    m = moments.from_frame(moments.rank_correlation(x, kind), x.n)
+    return moments.Moments(m.n, m.cov * m.n, np.zeros(m.d))
 
-query("c_sketch_connectivity_planted")(flagship)
-query("c_sketch_connectivity_planted_full")(lambda s, d: flagship(s, d, gamma=0.0))
-query("c_sketch_connectivity_embeddings")(lambda s, d: connectivity.sketch_test(matrices.embedding_rows(s, d)))
-query("c_sketch_connectivity_ship_week")(lambda s, d: connectivity.sketch_test(matrices.ship_weeks(s, d)))
-query("c_sketch_connectivity_spark")(lambda s, d: connectivity.sketch_test(planted(s, d, 400, 60, 0.3, 0.5), engine="spark"))
-query("c_direct_nodewise_planted")(lambda s, d: baselines.direct_connectivity(planted(s, d, 400, 100, 0.3, 0.5)))
+
+_RANK_CELLS = sql.planted(400, 40, 0.35, 0.5).replace("cells AS", "raw AS").replace("FROM cells c", "FROM raw c")
+_RANK_COV = f"{_RANKS}, cells AS (SELECT * FROM ranked), {sql.moments(True).replace('cov AS', 'rcov AS')}, cov AS (SELECT j, k, CASE WHEN j = k THEN 1.0 ELSE 2 * sin(s * pi() / 6) END AS s FROM rcov)"
+
+
+@query("c_sketch_connectivity_rank", f"WITH RECURSIVE {_RANK_CELLS}, {_RANK_COV}, {sql.regressions(300, 0.1)}, {sql.directed_walks(40, 400)} {sql.WALK_RESULT}")
+def c_sketch_connectivity_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sketch test on a rank-based estimate, for variables that are monotone functions of Gaussian ones."""
+    grams = [_rank_moments(spark, planted(spark, sf_dir, 400, 40, 0.35, 0.5), "spearman")]
+    return _verdict(connectivity.sketch_test_moments(spark, grams, None, None, None, 0.1, "raw", "lazy", "explored", fm.E, 0, "spark", 50))
+
+
+def _direct_sql(cells: str, d: int, cut: str = "x <> 0", lam: float | None = None) -> str:
+    cv = f"{sql.cross_validation(steps=200)}, " if lam is None else ""
+    edges = f"SELECT DISTINCT least(i, j) AS u, greatest(i, j) AS v FROM (SELECT j, unnest(range(d)) AS i, unnest(col) AS x FROM theta) WHERE i <> j AND {cut}"
+    return f"WITH RECURSIVE {cells}, {cv}{sql.moments()}, {sql.regressions(400, lam)}, {sql.components_of(d, edges)} SELECT CASE WHEN count(DISTINCT component) <= 1 THEN 'REJECT' ELSE 'ACCEPT' END AS decision, CAST((SELECT count(*) FROM linked) AS DOUBLE) AS statistic FROM home"
+
+
+query("c_direct_nodewise_planted", _direct_sql(sql.planted(400, 100, 0.3, 0.5), 100))(lambda s, d: baselines.direct_connectivity(planted(s, d, 400, 100, 0.3, 0.5)).select("decision", "statistic"))
+query("c_direct_nodewise_cut", _direct_sql(sql.planted(400, 60, 0.3, 0.5), 60, "abs(x) >= 0.1", 0.1))(lambda s, d: baselines.direct_connectivity(planted(s, d, 400, 60, 0.3, 0.5), lam=0.1, tau=0.1).select("decision", "statistic"))
+_SMALL_EDGES = "e AS (SELECT a.j, a.k FROM entries a JOIN entries b ON b.j = a.k AND b.k = a.j WHERE a.j < a.k AND least(abs(a.v), abs(b.v)) >= {cut}) SELECT CASE WHEN count(*) >= 2 THEN 'REJECT' ELSE 'ACCEPT' END AS decision, CAST(count(*) AS DOUBLE) AS statistic FROM e"
+_SMALL_CUT = "0.5 * sqrt(ln(3) / (SELECT count(DISTINCT row_id) FROM cells))"
+# three vertices are connected as soon as there are two edges
+query("c_direct_clime_flags", f"{_CLIME_3}, {_SMALL_EDGES.format(cut=_SMALL_CUT)}")(lambda s, d: baselines.direct_connectivity(matrices.return_weeks(s, d), "clime", lam=_THREE, scale=True).select("decision", "statistic"))
+query("c_direct_glasso_flags", f"{_GLASSO_3}, {_SMALL_EDGES.format(cut='0')}")(lambda s, d: baselines.direct_connectivity(matrices.return_weeks(s, d), "glasso", lam=_THREE, scale=True).select("decision", "statistic"))
 query("c_direct_clime_planted")(lambda s, d: baselines.direct_connectivity(planted(s, d, 400, 100, 0.3, 0.5), "clime"))
 query("c_direct_glasso_planted")(lambda s, d: baselines.direct_connectivity(planted(s, d, 400, 60, 0.3, 0.5), "glasso"))
 query("c_witness_planted")(lambda s, d: baselines.witness_connectivity(planted(s, d, 400, 100, 0.3, 0.5)))
-query("c_witness_max_degree_planted")(lambda s, d: baselines.witness_max_degree(planted(s, d, 800, 40, 0.35, 0.0), 1))
-query("b_sketch_bipartite_planted")(lambda s, d: subgraph.sketch_coloring(planted(s, d, 800, 60, 0.35, 0.0), 2, 0.5))
-query("b_sketch_3color_planted")(lambda s, d: subgraph.sketch_coloring(planted(s, d, 800, 60, 0.35, 0.0), 3, 0.9, m=40))
-query("b_direct_bipartite_planted")(lambda s, d: baselines.direct_colorable(planted(s, d, 800, 60, 0.35, 0.0), 2))
-query("q_sketch_clique_terms")(lambda s, d: subgraph.sketch_clique(_standard(matrices.document_terms(s, d, 60)), 0.2, 0.24, lam=0.1, m=45))
-query("q_direct_clique_terms")(lambda s, d: baselines.direct_clique(_standard(matrices.document_terms(s, d, 60)), None, lam=0.1))
+
+_HALF = sql.unit_sql(sql.key_sql(0, "half", "row_id").replace("AS STRING", "AS VARCHAR"), 1, "duckdb")
+_STAR_HALF = "SELECT row_id, var_id, value FROM both_halves WHERE {u} {side} 0.5"
+
+
+def _half_fit(side: str, d: int, lam: str) -> str:
+    return f"cells AS ({_STAR_HALF.format(u=_HALF, side=side)}), {sql.moments()}, pick AS (SELECT {lam} * sqrt(ln({d}) / (SELECT count(DISTINCT row_id) FROM cells)) AS lam), {sql.regressions(300)}, {sql.DEBIASED}"
+
+
+_STAR = f"""WITH RECURSIVE {sql.planted(800, 30, 0.35, 0.0).replace('cells AS', 'both_halves AS').replace('FROM cells c', 'FROM both_halves c')},
+star AS MATERIALIZED (WITH RECURSIVE {_half_fit('<', 30, '0.5')}, ranked AS (SELECT j, k, row_number() OVER (PARTITION BY j ORDER BY abs(theta_debiased) DESC, k) AS r, abs(theta_debiased) AS x FROM deb), hub AS (SELECT arg_max(j, (x, -j)) AS j FROM ranked WHERE r = 2) SELECT ranked.j, k FROM ranked JOIN hub ON hub.j = ranked.j WHERE r <= 2),
+done AS (WITH RECURSIVE {_half_fit('>=', 30, '0.5')}, {sql.quantile(0.05, 300, "(a.j, b.j) IN (SELECT j, k FROM star)")} SELECT CASE WHEN least > c THEN 'REJECT' ELSE 'ACCEPT' END AS decision, round(least, 6) AS statistic, round(c, 6) AS threshold FROM bound, (SELECT sqrt((SELECT n FROM bound)) * min(abs(theta_debiased)) AS least FROM deb WHERE (j, k) IN (SELECT j, k FROM star)))
+SELECT * FROM done"""
+
+
+_WITNESS = f"""WITH RECURSIVE {sql.planted(800, 20, 0.35, 0.0).replace('cells AS', 'both_halves AS').replace('FROM cells c', 'FROM both_halves c')},
+strength AS MATERIALIZED (WITH RECURSIVE {_half_fit('<', 20, '0.5')} SELECT a.j AS u, a.k AS v, row_number() OVER (ORDER BY least(abs(a.theta_debiased), abs(b.theta_debiased)) DESC, a.j, a.k) AS r FROM deb a JOIN deb b ON a.j = b.k AND a.k = b.j WHERE a.j < a.k),
+run AS (SELECT 0 AS r, range(20) AS home, CAST([] AS INTEGER[][]) AS tree UNION ALL SELECT r, CASE WHEN a = b THEN home ELSE list_transform(home, lambda h: CASE WHEN h = b THEN a ELSE h END) END, CASE WHEN a = b THEN tree ELSE list_append(tree, [u, v]) END
+  FROM (SELECT o.r, o.u, o.v, run.home, run.tree, run.home[o.u + 1] AS a, run.home[o.v + 1] AS b FROM run JOIN strength o ON o.r = run.r + 1)),
+tree AS MATERIALIZED (SELECT e[1] AS j, e[2] AS k FROM (SELECT unnest(tree) AS e FROM run WHERE r = 190)),
+done AS (WITH RECURSIVE {_half_fit('>=', 20, '0.5')}, {sql.quantile(0.05, 300, "(a.j, b.j) IN (SELECT j, k FROM tree)")} SELECT CASE WHEN least > c THEN 'REJECT' ELSE 'ACCEPT' END AS decision, round(least, 6) AS statistic FROM bound, (SELECT sqrt((SELECT n FROM bound)) * min(abs(theta_debiased)) AS least FROM deb WHERE (least(j, k), greatest(j, k)) IN (SELECT j, k FROM tree) AND j < k))
+SELECT decision, statistic FROM done"""
+
+
+@query("c_witness_nodewise_planted", _WITNESS)
+def c_witness_nodewise_planted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The witness test with node-wise columns at half the published penalty."""
+    x = planted(spark, sf_dir, 800, 20, 0.35, 0.0)
+    half = fm.lambda_rate
+    return baselines.witness_connectivity(x, lam=lambda n, d: half(n, d, 0.5), estimator="nodewise", reps=300).select("decision", F.round("statistic", 6).alias("statistic"))
+
+
+@query("c_witness_max_degree_planted", _STAR)
+def c_witness_max_degree_planted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Has some vertex of a chain more than one neighbour?"""
+    return baselines.witness_max_degree(planted(spark, sf_dir, 800, 30, 0.35, 0.0), 1, reps=300).select("decision", F.round("statistic", 6).alias("statistic"), F.round("threshold", 6).alias("threshold"))
+
+
+def _screen_sql(cells: str, alpha: float = 0.025, reps: int = 300, lam: float | None = None, steps: int = 300) -> str:
+    """``screened`` edges of all variables of ``cells``, by cross-validated penalty."""
+    cv = f"{sql.cross_validation(steps=200)}, " if lam is None else ""
+    return f"WITH RECURSIVE {cells}, {cv}{sql.moments()}, {sql.regressions(steps, lam)}, {sql.DEBIASED}, {sql.quantile(alpha, reps)}"
+
+
+_ODD_WALK = """both_ways AS (SELECT u, v FROM screened UNION ALL SELECT v, u FROM screened), ends AS (SELECT DISTINCT u AS v FROM both_ways), step AS (SELECT v AS root, v, 0 AS parity FROM ends UNION SELECT s.root, b.v, 1 - s.parity FROM step s JOIN both_ways b ON s.v = b.u)"""
+_TWO_COLOURS = f"{_ODD_WALK} SELECT CASE WHEN (SELECT count(*) FROM step a JOIN step b ON a.root = b.root AND a.v = b.v AND a.parity = 0 AND b.parity = 1 WHERE a.v = a.root) = 0 THEN 'ACCEPT' ELSE 'REJECT' END AS decision, CAST((SELECT count(*) FROM screened) AS DOUBLE) AS statistic, round(c, 6) AS threshold FROM bound"
+_K_COLOURS = "{core} SELECT CASE WHEN (SELECT count(*) FROM painted WHERE len(colours) = (SELECT count(*) FROM cv)) > 0 THEN 'ACCEPT' ELSE 'REJECT' END AS decision, CAST((SELECT count(*) FROM screened) AS DOUBLE) AS statistic, round(c, 6) AS threshold FROM bound"
+
+
+def _colour_result(result: DataFrame) -> DataFrame:
+    return result.select("decision", "statistic", F.round("threshold", 6).alias("threshold"))
+
+
+_CHAIN_60, _TRIANGLES, _FOURS = sql.planted(800, 60, 0.35, 0.0), sql.planted_blocks(800, 48, 3, 0.35), sql.planted_blocks(800, 48, 4, 0.35)
+query("b_sketch_bipartite_planted", f"{_screen_sql(_CHAIN_60)}, {_TWO_COLOURS}")(lambda s, d: _colour_result(subgraph.sketch_coloring(planted(s, d, 800, 60, 0.35, 0.0), 2, 0.24, reps=300)))
+query("b_sketch_bipartite_triangles", f"{_screen_sql(_TRIANGLES)}, {_TWO_COLOURS}")(lambda s, d: _colour_result(subgraph.sketch_coloring(planted_blocks(s, d, 800, 48, 3, 0.35), 2, 0.24, reps=300)))
+query("b_direct_bipartite_planted", f"{_screen_sql(_CHAIN_60)}, {_TWO_COLOURS}")(lambda s, d: _colour_result(baselines.direct_colorable(planted(s, d, 800, 60, 0.35, 0.0), 2, reps=300)))
+for _method in ("branch", "subsets"):
+    query(f"b_sketch_3color_{_method}", f"{_screen_sql(_FOURS)}, {_K_COLOURS.format(core=sql.cored(3))}")(lambda s, d, m=_method: _colour_result(subgraph.sketch_coloring(planted_blocks(s, d, 800, 48, 4, 0.35), 3, 0.9, reps=300, method=m)))
+query("b_direct_3color_planted", f"{_screen_sql(_FOURS)}, {_K_COLOURS.format(core=sql.cored(3))}")(lambda s, d: _colour_result(baselines.direct_colorable(planted_blocks(s, d, 800, 48, 4, 0.35), 3, reps=300)))
+query("b_sketch_3color_triangles", f"{_screen_sql(_TRIANGLES)}, {_K_COLOURS.format(core=sql.cored(3))}")(lambda s, d: _colour_result(subgraph.sketch_coloring(planted_blocks(s, d, 800, 48, 3, 0.35), 3, 0.9, reps=300)))
+
+_GIVEN = (2.0, 30)
+
+
+def _given_sql(tag: str, m: int) -> str:
+    sample = sql.hash_sample("(SELECT range AS v FROM range(30))", m, 0, tag)
+    return f"{_FIT}, {sql.DEBIASED}, sample AS {sample}, screened AS (SELECT CAST(j AS BIGINT) AS u, CAST(k AS BIGINT) AS v FROM deb WHERE j < k AND sqrt({_N}.0) * abs(theta_debiased) > {_GIVEN[0]} AND j IN (SELECT v FROM sample) AND k IN (SELECT v FROM sample)), bound AS (SELECT {_GIVEN[0]} AS c)"
+
+
+@query("b_sketch_bipartite_given", f"{_given_sql('coloring', 20)}, {_TWO_COLOURS}")
+def b_sketch_bipartite_given(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bias-removed entries and a quantile are given: only sampled pairs are looked at."""
+    _, m, columns = _fitted(spark, sf_dir)
+    return _colour_result(subgraph.sketch_coloring_given(spark, precision.debiased_entries(columns, m), _GIVEN[0], m.n, m.d, 2, 0.5))
+
+
+@query("q_sketch_clique_given", f"{_given_sql('clique', 30)}, {sql.cliques('screened')} SELECT round(max(size) / 30.0, 9)::DOUBLE AS density, CASE WHEN max(size) / 30.0 >= 0.2 - 0.12 THEN 'REJECT' ELSE 'ACCEPT' END AS decision FROM found")
+def q_sketch_clique_given(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, m, columns = _fitted(spark, sf_dir)
+    return subgraph.sketch_clique_given(spark, precision.debiased_entries(columns, m), _GIVEN[0], m.n, m.d, 0.2, 0.24).select(F.round("statistic", 9).alias("density"), "decision")
+
+
+_ONE_CLIQUE = sql.planted_blocks(800, 48, 12, 0.3, 1)
+_DENSITY = "{cliques}, top AS (SELECT coalesce(max(size), 1) AS size FROM found) SELECT {names}round(size / {m}.0, 9)::DOUBLE AS density, CASE WHEN size / {m}.0 >= {cut} THEN 'REJECT' ELSE 'ACCEPT' END AS decision FROM top{other}"
+
+
+def _density(result: DataFrame) -> DataFrame:
+    return result.select(F.round("statistic", 9).alias("density"), "decision")
+
+
+query("q_sketch_clique_planted", f"{_screen_sql(_ONE_CLIQUE)}, " + _DENSITY.format(cliques=sql.cliques("screened"), names="", m=48, cut="0.25 - 0.12", other=""))(lambda s, d: _density(subgraph.sketch_clique(planted_blocks(s, d, 800, 48, 12, 0.3, 1), 0.25, 0.24, reps=300, report="density")))
+
+
+@query("q_sketch_clique_listings", f"{_screen_sql(_ONE_CLIQUE)}, " + _DENSITY.format(cliques=sql.cliques("screened"), names="method, ", m=48, cut="0.25 - 0.12", other=", (VALUES ('plain'), ('pivot'), ('degeneracy')) v(method)"))
+def q_sketch_clique_listings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The test's search by listing all maximal cliques, in three ways."""
+    x, out = planted_blocks(spark, sf_dir, 800, 48, 12, 0.3, 1), None
+    for method in ("plain", "pivot", "degeneracy"):
+        got = _density(subgraph.sketch_clique(x, 0.25, 0.24, reps=300, method=method)).select(F.lit(method).alias("method"), "density", "decision")
+        out = got if out is None else out.unionAll(got)
+    return out
+
+
+_TERMS = f"{{matrix}}, {_STANDARD_SQL}"
+
+
+def _terms_sql(d: int, quality: int | None = None) -> str:
+    keep = "" if quality is None else f" WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = {quality})"
+    return f"""tok AS (SELECT doc_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS term FROM documents WHERE lang = 'en'), ct AS (SELECT doc_id, term, count(*) AS tf FROM tok GROUP BY ALL),
+top_terms AS (SELECT term, CAST(row_number() OVER (ORDER BY count(*) DESC, term) - 1 AS INTEGER) AS var_id FROM ct GROUP BY term QUALIFY row_number() OVER (ORDER BY count(*) DESC, term) <= {d}), lens AS (SELECT doc_id, sum(tf) AS len FROM ct{keep} GROUP BY doc_id),
+plain AS (SELECT l.doc_id AS row_id, t.var_id, coalesce(ln(1 + ct.tf) / ln(1 + l.len), 0.0) AS value FROM lens l CROSS JOIN top_terms t LEFT JOIN ct ON ct.doc_id = l.doc_id AND ct.term = t.term), {_STANDARD_SQL}"""
+
+
+query("q_sketch_clique_terms", f"{_screen_sql(_terms_sql(40), lam=0.1, steps=800)}, " + _DENSITY.format(cliques=sql.cliques("screened"), names="", m=40, cut="0.2 - 0.12", other=""))(lambda s, d: _density(subgraph.sketch_clique(_standard(matrices.document_terms(s, d, 40)), 0.2, 0.24, lam=0.1, reps=300, report="density")))
+query("q_direct_clique_terms", f"{_screen_sql(_terms_sql(40), lam=0.1, steps=800)}, {sql.cliques('screened')} SELECT round(coalesce(max(size), 1) / 40.0, 9)::DOUBLE AS density FROM found")(lambda s, d: baselines.direct_clique(_standard(matrices.document_terms(s, d, 40)), None, lam=0.1, reps=300).select(F.round("statistic", 9).alias("density")))
 
 
 # ---- experiments ---------------------------------------------------------
 
 
+#: Repetitions of a registered slice of the published grid; run_experiments.py runs the whole grid.
+_REPS = 10
+#: The walk over penalties ends so many behind the minimum: the same choice as the whole grid, for less work.
+_PATIENCE = 8
+
+
 @query("w_error_table")
 def w_error_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A small part of the published grid; the bench and the README hold more repetitions."""
-    trials = experiments.simulate_trials(spark, {"n": (400,), "d": (60,), "rho": (0.35,), "gamma": (0.05, 0.5)}, reps=2)
-    return metrics.error_table(experiments.run_trials(trials, folds=5, grid=20))
+    """The slice n = 400, d = 100, gamma = 0.05 of the published table, tuned as published."""
+    trials = experiments.simulate_trials(spark, {"n": (400,), "d": (100,), "gamma": (0.05,)}, reps=_REPS)
+    return metrics.error_table(experiments.run_trials(trials, patience=_PATIENCE))
+
+
+@query("w_time_by_gamma")
+def w_time_by_gamma(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cost of the sketch by the share of removed links: n = 400, d = 100, rho = 0.25, under the null."""
+    trials = experiments.simulate_trials(spark, {"n": (400,), "d": (100,), "rho": (0.25,)}, _REPS, ("sketch",)).where("hypothesis = 'null'")
+    return metrics.cost_table(experiments.run_trials(trials, patience=_PATIENCE), ["gamma"])
+
+
+@query("w_time_by_method")
+def w_time_by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cost of all methods: n = 400, d = 100, rho = 0.25, gamma = 0.5, under the null."""
+    trials = experiments.simulate_trials(spark, {"n": (400,), "d": (100,), "rho": (0.25,), "gamma": (0.5,)}, _REPS).where("hypothesis = 'null'")
+    return metrics.cost_table(experiments.run_trials(trials, patience=_PATIENCE), ["method"])
+
+
+@query("w_d500")
+def w_d500(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sketch against the witness test at d = 500, with the seconds of each."""
+    x = planted(spark, sf_dir, 400, 500, 0.3, 0.05)
+    x = SampleMatrix(x.rows().persist(), "rows")
+    out = None
+    for name, run in (("sketch", lambda: connectivity.sketch_test(x, patience=_PATIENCE)), ("witness", lambda: baselines.witness_connectivity(x))):
+        seconds, result = metrics.timed(run)
+        one = result.select(F.lit(name).alias("method"), "decision", "d", "regressions", F.lit(seconds).alias("seconds"))
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+@query("w_ablations", f"WITH t(growth, reading) AS (VALUES ('lazy', 'explored'), ('eager', 'explored'), ('lazy', 'or')) SELECT growth, reading, decision FROM t, ({_walk_sql(sql.planted(400, 60, 0.3, 0.5), 60, 400, lam=0.1)})")
+def w_ablations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ways to grow and to read neighbourhoods; they agree where components are well apart."""
+    x, out = planted(spark, sf_dir, 400, 60, 0.3, 0.5), None
+    for growth, symmetric in (("lazy", "explored"), ("eager", "explored"), ("lazy", "or")):
+        one = connectivity.sketch_test(x, lam=0.1, growth=growth, symmetric=symmetric).select(F.lit(growth).alias("growth"), F.lit(symmetric).alias("reading"), "decision")
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+def _recovery_matrix(spark: SparkSession, sf_dir: str, members: int) -> SampleMatrix:
+    """Event bins of the first 823 users in standard units, with a dense group planted on every other of the first users: noise coloured to a clique of ``members``."""
+    base = _standard(matrices.event_bins(spark, sf_dir, users=823))
+    theta = np.eye(base.d) + 0.0
+    at = np.arange(0, 2 * members, 2)
+    theta[np.ix_(at, at)] += 0.6 * (1 - np.eye(members))
+    return matrices.coloured(base, theta)
+
+
+@query("w_clique_recovery")
+def w_clique_recovery(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Largest cliques of two groups of event bins with planted groups of 12 and 8, by the sketch of the published size and directly; cross-validated penalty."""
+    rows = []
+    for group, members in (("larger", 12), ("smaller", 8)):
+        x = _recovery_matrix(spark, sf_dir, members)
+        x = SampleMatrix(x.rows().persist(), "rows")
+        lam = precision.lambda_by_cv(x, seed=0, patience=_PATIENCE)
+        found = {}
+        for name, run in (("sketch", lambda: subgraph.sketch_clique(x, None, 0.24, rule="reported", lam=lam, reps=200)), ("direct", lambda: baselines.direct_clique(x, None, lam=lam, reps=200))):  # noqa: B023
+            seconds, result = metrics.timed(run)
+            found[name] = (seconds, result.first())
+        m = found["sketch"][1]["m"]
+        sample = draw_values(list(range(x.d)), m, 0, "clique")
+        share = subgraph.recovery(np.array(found["sketch"][1]["witness"]), np.array(found["direct"][1]["witness"]), np.array(sample))
+        for name, (seconds, row) in found.items():
+            rows.append((group, name, row["m"], len(row["witness"]), row["statistic"], share["of_sampled"], share["of_all"], seconds))
+    return spark.createDataFrame(rows, "group string, method string, m int, omega int, density double, of_sampled double, of_all double, seconds double")
+
+
+def _dense_graph(spark: SparkSession, sf_dir: str, d: int = 823, clique: int = 60, share: float = 0.4) -> tuple[DataFrame, DataFrame]:
+    """Part keys as vertices, pairs linked by hash with probability ``share``, and a clique on the first keys."""
+    parts = _table(spark, sf_dir, "part").select(F.col("p_partkey").alias("v")).orderBy("v").limit(d)
+    parts = parts.select((F.row_number().over(Window.orderBy("v")) - 1).cast("long").alias("v"))
+    pairs = parts.select(F.col("v").alias("u"), F.explode(F.sequence(F.col("v") + 1, F.lit(d).cast("long"))).alias("v")).where(F.col("v") < d)
+    near = unit(0, "dense", "concat(u, ':', v)") < share
+    return pairs.where(near | (F.col("v") < clique)), parts
+
+
+@query("w_clique_time")
+def w_clique_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Search time on a dense graph of 823 vertices with a planted clique: the sketch of the published size against all vertices, each by one exact search."""
+    edges, vertices = _dense_graph(spark, sf_dir)
+    table = [(r["u"], r["v"]) for r in edges.collect()]
+    names = sorted(r["v"] for r in vertices.collect())
+    rows = []
+    for name, m in (("sketch", fm.sample_size_clique(0.24, 0.05, len(names), "reported")), ("direct", len(names))):
+        kept = set(draw_values(names, m, 0, "clique"))
+        _, adj = search.adjacency(kept, [(u, v) for u, v in table if u in kept and v in kept])
+        start = time.perf_counter()
+        best = search.max_clique(adj)
+        rows.append((name, m, len(best), round(len(best) / m, 9), time.perf_counter() - start))
+    return spark.createDataFrame(rows, "method string, m int, omega int, density double, seconds double")
 
 
 @query("w_subgraph_trials")
@@ -686,11 +1062,15 @@ def w_ship_day_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return matrices.ship_days(spark, sf_dir).cells().select("row_id", "var_id", _r("value", 2).alias("value"))
 
 
-@query("w_group_clique_compare")
+def _group_sql(quality: int) -> str:
+    return f"SELECT * FROM ({_screen_sql(_terms_sql(30, quality), lam=0.15, steps=600)}, {sql.cliques('screened')}, top AS (SELECT coalesce(max(size), 1) AS size FROM found) SELECT 'quality{quality}' AS \"group\", 30 AS m, CAST(size AS INTEGER) AS omega, round(size / 30.0, 9)::DOUBLE AS density FROM top)"
+
+
+@query("w_group_clique_compare", f"{_group_sql(1)} UNION ALL {_group_sql(0)}")
 def w_group_clique_compare(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Clique density of English documents of good and of poor quality."""
-    groups = {f"quality{q}": _standard(matrices.document_terms(spark, sf_dir, 40, quality=q)) for q in (1, 0)}
-    return subgraph.compare_groups(groups, m=30, lam=0.15, reps=200)
+    groups = {f"quality{q}": _standard(matrices.document_terms(spark, sf_dir, 30, quality=q)) for q in (1, 0)}
+    return subgraph.compare_groups(groups, lam=0.15, reps=300).select("group", "m", "omega", F.round("density", 9).alias("density"))
 
 
 # ---- operators around the methods ----------------------------------------
@@ -732,8 +1112,8 @@ def o_cube_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.cube("event_type", "shard").agg(F.count("*").alias("n"), _r(F.sum("value"), 2).alias("total"))
 
 
-@query("o_rollup_trials", _CUBE + "ROLLUP (event_type, CAST(user_id % 4 AS VARCHAR))")
-def o_rollup_trials(spark: SparkSession, sf_dir: str) -> DataFrame:
+@query("o_rollup_events", _CUBE + "ROLLUP (event_type, CAST(user_id % 4 AS VARCHAR))")
+def o_rollup_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = _table(spark, sf_dir, "events").select("event_type", (F.col("user_id") % 4).cast("string").alias("shard"), "value")
     return e.rollup("event_type", "shard").agg(F.count("*").alias("n"), _r(F.sum("value"), 2).alias("total"))
 

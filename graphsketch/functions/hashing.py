@@ -31,6 +31,16 @@ def unit_value(seed: int, tag: str, value: object) -> float:
     return int(hashlib.md5(f"{seed}:{tag}:{value}".encode()).hexdigest()[:13], 16) / SCALE
 
 
+def part_of(seed: int, tag: str, column: str, parts: int) -> Column:
+    """One of ``parts`` equal shares, by hash: the same in every engine."""
+    return F.floor(unit(seed, tag, column) * parts).cast("int") if parts > 1 else F.lit(0)
+
+
+def parts_of(seed: int, tag: str, ids: np.ndarray, parts: int) -> np.ndarray:
+    """The same shares for ids in this process."""
+    return np.array([int(unit_value(seed, tag, int(i)) * parts) for i in ids], int)
+
+
 def draw(vertices: DataFrame, m: int, seed: int, tag: str, column: str = "v") -> DataFrame:
     """A uniform sample of ``m`` rows without replacement: those of the least hash, with their ``u``."""
     return vertices.withColumn("u", unit(seed, tag, column)).orderBy("u", column).limit(m)

@@ -107,6 +107,19 @@ def chromatic_by_subsets(adj: list[int]) -> int:
     return number((1 << len(adj)) - 1)
 
 
+def colorable_by_subsets(adj: list[int], k: int) -> bool:
+    """Whether K colours are enough, by the subset programme on each component left after vertices of low degree are peeled."""
+    core = (1 << len(adj)) - 1
+    while low := [v for v in bits(core) if (adj[v] & core).bit_count() < k]:
+        for v in low:
+            core &= ~(1 << v)
+    for part in component_masks(adj, core) if core else []:
+        at = {v: i for i, v in enumerate(bits(part))}
+        if chromatic_by_subsets([sum(1 << at[w] for w in bits(adj[v] & part)) for v in at]) > k:
+            return False
+    return True
+
+
 def k_coloring(adj: list[int], k: int, node_limit: int = NODE_LIMIT) -> list[int] | None:
     """Colours 0..k-1 or None; branch and bound in the order of saturation, after exact reductions.
 
@@ -173,18 +186,24 @@ def chromatic_number(adj: list[int], node_limit: int = NODE_LIMIT) -> int:
 # ---- cliques -------------------------------------------------------------
 
 
-def maximal_clique_masks(adj: list[int], within: int | None = None, variant: str = "pivot") -> Iterator[int]:
-    """All maximal cliques; ``plain``, ``pivot`` and ``degeneracy`` list the same ones."""
+def maximal_clique_masks(adj: list[int], within: int | None = None, variant: str = "pivot", excluded: int = 0) -> Iterator[int]:
+    """All maximal cliques; ``plain``, ``pivot`` and ``degeneracy`` list the same ones.
+
+    With ``excluded``, the cliques inside ``within`` that none of the excluded
+    vertices could join; the empty one counts if nothing can join it.
+    """
     allowed = (1 << len(adj)) - 1 if within is None else within
     if not allowed:
+        if within is not None and not excluded:
+            yield 0
         return
     if variant == "degeneracy":
         rest = allowed
         for v in degeneracy_order(adj, allowed):
             rest &= ~(1 << v)
-            yield from _extend(adj, 1 << v, adj[v] & rest, adj[v] & allowed & ~rest & ~(1 << v), True)
+            yield from _extend(adj, 1 << v, adj[v] & rest, adj[v] & ((allowed & ~rest & ~(1 << v)) | excluded), True)
     else:
-        yield from _extend(adj, 0, allowed, 0, variant == "pivot")
+        yield from _extend(adj, 0, allowed, excluded, variant == "pivot")
 
 
 def _extend(adj: list[int], clique: int, candidates: int, excluded: int, pivoting: bool) -> Iterator[int]:

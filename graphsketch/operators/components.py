@@ -58,6 +58,8 @@ def components(edges: DataFrame, vertices: DataFrame | None = None, seed: int =
             hop = pick.select(F.col("u").alias("rep"), F.col("rep").alias("next"))
             label = label.join(hop, "rep", "left").select("v", F.coalesce("next", "rep").alias("rep"))
         label, _ = stored(label, "label")
+        for _, path in picks:
+            release(spark, path)
         least = label.groupBy("rep").agg(F.min("v").alias("component"))
         found = label.join(least, "rep").select("v", "component")
     if vertices is None:

@@ -19,8 +19,7 @@ from graphsketch.results import Decision, Property, result_frame, result_row
 from graphsketch.sources.matrices import SampleMatrix
 
 MODES = ("support", "full", "raw")
-#: Largest d whose regressions run on the driver under the automatic engine.
-LOCAL_DIM = 2_000
+ENGINES = ("spark", "local")
 
 
 @dataclass
@@ -140,11 +139,11 @@ def small_component(walks: list[int], around: Neighbourhoods, cap: int, d: int,
     return None, [], visits
 
 
-def run_sketch(around: Neighbourhoods, d: int, s: int, eps: float, seed: int = 0, growth: str = "lazy", log_base: str | float = fm.E) -> dict[str, object]:
+def run_sketch(around: Neighbourhoods, d: int, s: int, eps: float, seed: int = 0, growth: str = "lazy", log_base: str | float = fm.E, together: int = 1) -> dict[str, object]:
     """The level loop: stops at the first level in which some walk closes below its length.
 
-    Seeds of a level are walked in growing groups, so that columns are fitted
-    many at a time without giving up the early stop.
+    Seeds of a level are walked in growing groups, from ``together`` on, so that
+    columns are fitted many at a time without giving up the early stop.
     """
     if growth not in ("lazy", "eager"):
         raise ValueError(f"growth must be lazy or eager, not {growth!r}")
@@ -155,28 +154,31 @@ def run_sketch(around: Neighbourhoods, d: int, s: int, eps: float, seed: int = 0
     plan, visited = fm.level_plan(eps, s, d, log_base), 0
     for level, m, cap in plan:
         seeds = draw_values(list(range(d)), m, seed, f"level{level}")
-        at, step = 0, 1
+        at, step = 0, together
         while at < len(seeds):
             hit, component, seen = small_component(seeds[at : at + step], around, cap, d, growth)
             visited += seen
             if hit is not None:
                 return {"decision": Decision.ACCEPT, "levels": len(plan), "level_hit": level, "witness": component, "visited": visited}
-            at, step = at + step, min(step * 2, 256)
+            at, step = at + step, min(step * 2, max(256, together))
     return {"decision": Decision.REJECT, "levels": len(plan), "level_hit": None, "witness": [], "visited": visited}
 
 
-def sketch_test(x: SampleMatrix, s: int | None = None, eps: float | None = None, tau: float | None = None, lam: float | None = None, mode: str = "raw", growth: str = "lazy", symmetric: str = "explored", log_base: str | float = fm.E, seed: int = 0, engine: str = "auto", scale: bool = True, folds: int = 10, grid: int = 50) -> DataFrame:
+def sketch_test(x: SampleMatrix, s: int | None = None, eps: float | None = None, tau: float | None = None, lam: float | None = None, mode: str = "raw", growth: str = "lazy", symmetric: str = "explored", log_base: str | float = fm.E, seed: int = 0, engine: str = "spark", scale: bool = False, folds: int = 10, grid: int = 50, patience: int | None = None) -> DataFrame:
     """One-row result of the sketch connectivity test.
 
     What is not given is estimated: the penalty by cross-validation of the first
     variable, the degree from its column, the distance and the truncation from
-    their rates.  ``engine`` says where regressions run: ``local``, ``spark``,
-    or ``auto`` by the number of variables.
+    their rates.  ``engine`` says where regressions run: as ``spark`` tasks, or
+    ``local`` on the driver.  The rates suppose variables of about unit variance;
+    ``scale`` divides each by its standard deviation first.
     """
+    if engine not in ENGINES:
+        raise ValueError(f"engine must be one of {ENGINES}, not {engine!r}")
     grams = fold_grams(x, folds if lam is None else 1, seed)
     if scale:
         grams = standardized(grams)
-    return sketch_test_moments(x.spark, grams, s, eps, tau, lam, mode, growth, symmetric, log_base, seed, engine, grid)
+    return sketch_test_moments(x.spark, grams, s, eps, tau, lam, mode, growth, symmetric, log_base, seed, engine, grid, patience)
 
 
 def standardized(grams: list[Moments]) -> list[Moments]:
@@ -187,14 +189,14 @@ def standardized(grams: list[Moments]) -> list[Moments]:
     return [Moments(g.n, g.cov / np.outer(sd, sd), g.mean / sd) for g in grams]
 
 
-def sketch_test_moments(spark: SparkSession, grams: list[Moments], s: int | None, eps: float | None, tau: float | None, lam: float | None, mode: str, growth: str, symmetric: str, log_base: str | float, seed: int, engine: str, grid: int) -> DataFrame:
-    row, _ = connectivity_row(grams, s, eps, tau, lam, mode, growth, symmetric, log_base, seed, spark if engine == "spark" or (engine == "auto" and len(grams[0].cov) > LOCAL_DIM) else None, grid)
+def sketch_test_moments(spark: SparkSession, grams: list[Moments], s: int | None, eps: float | None, tau: float | None, lam: float | None, mode: str, growth: str, symmetric: str, log_base: str | float, seed: int, engine: str, grid: int, patience: int | None = None) -> DataFrame:
+    row, _ = connectivity_row(grams, s, eps, tau, lam, mode, growth, symmetric, log_base, seed, spark if engine == "spark" else None, grid, patience)
     return result_frame(spark, row)
 
 
-def connectivity_row(grams: list[Moments], s: int | None = None, eps: float | None = None, tau: float | None = None, lam: float | None = None, mode: str = "raw", growth: str = "lazy", symmetric: str = "explored", log_base: str | float = fm.E, seed: int = 0, spark: SparkSession | None = None, grid: int = 50) -> tuple[tuple, Neighbourhoods]:
+def connectivity_row(grams: list[Moments], s: int | None = None, eps: float | None = None, tau: float | None = None, lam: float | None = None, mode: str = "raw", growth: str = "lazy", symmetric: str = "explored", log_base: str | float = fm.E, seed: int = 0, spark: SparkSession | None = None, grid: int = 50, patience: int | None = None) -> tuple[tuple, Neighbourhoods]:
     whole = combined(grams)
-    lam = choose_lambda(grams, grid=grid) if lam is None else lam
+    lam = choose_lambda(grams, grid=grid, patience=patience) if lam is None else lam
     memo = ColumnMemo(whole, lam, spark)
     if s is None:
         memo.fit([0])
@@ -202,7 +204,7 @@ def connectivity_row(grams: list[Moments], s: int | None = None, eps: float | No
     eps = fm.epsilon_default(s, whole.d) if eps is None else eps
     tau = fm.tau_rate(whole.n, whole.d) if tau is None else tau
     around = Neighbourhoods(memo, tau, mode, symmetric)
-    got = run_sketch(around, whole.d, s, eps, seed, growth, log_base)
+    got = run_sketch(around, whole.d, s, eps, seed, growth, log_base, 1 if spark is None else 4 * spark.sparkContext.defaultParallelism)
     row = result_row(
         test="sketch_connectivity", property=Property.CONNECTED, decision=got["decision"], statistic=float(len(got["witness"])), threshold=tau, n=whole.n, d=whole.d,
         m=fm.seeds_at(1, eps, s, whole.d, log_base) if whole.d > 1 else 1, s=s, epsilon=eps, levels=got["levels"], level_hit=got["level_hit"], witness=got["witness"],

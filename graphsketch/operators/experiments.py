@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from graphsketch.functions import estimators as est
 from graphsketch.functions import formulas as fm
-from graphsketch.functions.hashing import unit_value
+from graphsketch.functions.hashing import parts_of, unit_value
 from graphsketch.operators.baselines import direct_connectivity_row, witness_row
 from graphsketch.operators.connectivity import connectivity_row
 from graphsketch.operators.moments import Moments, combined
@@ -49,28 +49,29 @@ def simulate_trials(spark: SparkSession, grid: dict[str, tuple] | None = None, r
 
 
 def fold_moments(x: np.ndarray, folds: int) -> list[Moments]:
-    parts = [x[f::folds] for f in range(folds)]
+    fold = parts_of(0, "fold", np.arange(len(x)), folds)
+    parts = [x[fold == f] for f in range(folds)]
     return [Moments(len(p), p.T @ p, p.sum(axis=0)) for p in parts]
 
 
-def run_trial(x: np.ndarray, method: str, alpha: float = 0.05, folds: int = 10, grid: int = 50, seed: int = 0, mode: str = "raw", reps: int = 200) -> dict[str, object]:
-    """One method on one data matrix, tuned as the published experiment tunes it."""
+def run_trial(x: np.ndarray, method: str, alpha: float = 0.05, folds: int = 10, grid: int = 50, seed: int = 0, mode: str = "raw", reps: int = 500, patience: int | None = None) -> dict[str, object]:
+    """One method on one data matrix, tuned as the published experiment tunes it; the same method as over a sample matrix with row ids 0, 1, ..."""
     n, d = x.shape
     start = time.perf_counter()
     if method == "witness":
-        order = np.argsort([unit_value(seed, "half", i) for i in range(n)])
-        row = witness_row(x[order[: n // 2]], x[order[n // 2 :]], alpha, None, "clime", reps, seed)
+        half = parts_of(seed, "half", np.arange(n), 2)
+        row = witness_row(x[half == 0], x[half == 1], alpha, None, "clime", reps, seed, np.flatnonzero(half == 1))
     elif method == "sketch":
-        row, _ = connectivity_row(fold_moments(x, folds), mode=mode, seed=seed, grid=grid)
+        row, _ = connectivity_row(fold_moments(x, folds), mode=mode, seed=seed, grid=grid, patience=patience)
     else:
         grams = fold_moments(x, folds)
         estimator = method.removeprefix("direct_")
-        lam = choose_lambda(grams, grid=grid) if estimator == "nodewise" else fm.lambda_rate(n, d)
+        lam = choose_lambda(grams, grid=grid, patience=patience) if estimator == "nodewise" else fm.lambda_rate(n, d)
         row = direct_connectivity_row(combined(grams), estimator, lam)
     return dict(zip(RESULT_FIELDS, row, strict=True)) | {"seconds": time.perf_counter() - start}
 
 
-def run_trials(trials: DataFrame, seed: int = 0, folds: int = 10, grid: int = 50, mode: str = "raw") -> DataFrame:
+def run_trials(trials: DataFrame, seed: int = 0, folds: int = 10, grid: int = 50, mode: str = "raw", patience: int | None = None) -> DataFrame:
     """Adds outcome and cost to each trial; trials are spread over all tasks."""
 
     def kernel(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -78,7 +79,7 @@ def run_trials(trials: DataFrame, seed: int = 0, folds: int = 10, grid: int = 50
             out = []
             for t in frame.itertuples(index=False):
                 x = simulate(t.n, t.d, t.rho, t.gamma, t.rep, t.hypothesis, seed)
-                got = run_trial(x, t.method, folds=folds, grid=grid, seed=seed, mode=mode)
+                got = run_trial(x, t.method, folds=folds, grid=grid, seed=seed, mode=mode, patience=patience)
                 out.append((*t, got["decision"], got["statistic"], got["seconds"], got["regressions"], got["vertices_visited"], got["level_hit"], got["s"]))
             yield pd.DataFrame(out, columns=[f.split()[0] for f in OUTCOMES.split(", ")])
 
@@ -118,6 +119,14 @@ def screened_edges(x: np.ndarray, sample: np.ndarray, alpha1: float, lam: float,
     return [(int(sample[a]), int(sample[b])) for a, b in zip(j[kept], k[kept], strict=True)]
 
 
+def planted_cliques(d: int, size: int, blocks: int | None = None) -> np.ndarray:
+    """Adjacency of ``blocks`` cliques of ``size`` vertices side by side, as many as fit by default."""
+    a = planted_graph("cliques", d, size)
+    if blocks is not None:
+        a[blocks * size :] = 0
+    return a
+
+
 SUBGRAPH_TRIALS = "test string, hypothesis string, n int, d int, m int, rep int"
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphsketch.operators.components import components
-from graphsketch.plans.durable import materialize
+from graphsketch.plans.durable import materialize, release, stored
 
 __all__ = [
     "adjacency", "bounded_bfs", "canonical", "components", "degrees", "degree_histogram", "induced", "is_bipartite",
@@ -115,15 +115,16 @@ def two_coloring(edges: DataFrame) -> DataFrame:
 
 def k_core(edges: DataFrame, k: int) -> DataFrame:
     """Edges left after vertices of degree below ``k`` are removed again and again."""
-    live = materialize(edges.select("u", "v"), "core")
+    live, path = stored(edges.select("u", "v"), "core")
     n = live.count()
     while n:
         keep = degrees(live).where(F.col("degree") >= k).select("v")
-        new = materialize(induced(live, keep), "core")
+        new, new_path = stored(induced(live, keep), "core")
+        release(edges.sparkSession, path)
         m = new.count()
         if m == n:
             return new
-        live, n = new, m
+        live, path, n = new, new_path, m
     return live
 
 

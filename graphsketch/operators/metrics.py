@@ -36,6 +36,11 @@ def error_table(results: DataFrame) -> DataFrame:
     return results.groupBy("n", "d", "rho", "gamma", "method").agg(F.avg(F.when(null, reject)).alias("type1"), F.avg(F.when(power, reject)).alias("power"), F.avg("seconds").alias("seconds"), F.avg(F.when(null, F.col("regressions"))).alias("null_regressions"), F.count("*").alias("trials"))
 
 
+def cost_table(results: DataFrame, by: list[str]) -> DataFrame:
+    """Mean seconds, regressions and visited vertices per group of trial results."""
+    return results.groupBy(*by).agg(F.count("*").alias("trials"), F.avg("seconds").alias("seconds"), F.avg("regressions").alias("regressions"), F.avg("vertices_visited").alias("visits"))
+
+
 def error_cube(results: DataFrame) -> DataFrame:
     """Rejections over all groupings of method, gamma and rho."""
     return results.cube("method", "gamma", "rho").agg(F.count("*").alias("trials"), F.sum(F.when(F.col("decision") == "REJECT", 1).otherwise(0)).alias("rejected"))

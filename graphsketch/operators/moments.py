@@ -11,10 +11,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from graphsketch.functions.hashing import part_of
 from graphsketch.sources.matrices import SampleMatrix
 
-#: Largest d whose d-by-d covariance the driver may hold (3.2 GB); above it only columns are computed.
-MAX_DENSE = 20_000
+#: Bytes of dense moments that the driver may hold and broadcast, all folds together; above it only columns are computed.
+DENSE_BYTES = 1 << 30
 BLOCK = 64
 
 
@@ -57,11 +58,16 @@ def covariance_frame(x: SampleMatrix, center: bool = True, scale: bool = False)
     return z.join(other, "row_id").where("var_id <= k").groupBy(F.col("var_id").alias("j"), "k").agg(F.avg(F.col("z") * F.col("zk")).alias("s"))
 
 
-def fold_grams(x: SampleMatrix, folds: int = 1, seed: int = 0) -> list[Moments]:
+def check_dense(d: int, folds: int = 1) -> None:
+    """Raise where ``folds`` matrices of d by d would pass :data:`DENSE_BYTES`."""
+    if 8 * folds * d * d > DENSE_BYTES:
+        raise ValueError(f"{folds} x {d} x {d} moments are too many for the driver: " + ("give the penalty" if 8 * d * d <= DENSE_BYTES else "use cross_columns and fit_columns_wide"))
+
+
+def fold_grams(x: SampleMatrix, folds: int = 1, seed: int = 0, tag: str = "fold") -> list[Moments]:
     """Uncentred moments per fold in one scan: partial Gram blocks per partition, summed in a fixed order."""
     d = x.d
-    if d > MAX_DENSE:
-        raise ValueError(f"d = {d} is above {MAX_DENSE}: use cross_columns")
+    check_dense(d, folds)
 
     def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pd.DataFrame]:
         gram, total, count = np.zeros((folds, d, d)), np.zeros((folds, d)), np.zeros(folds, np.int64)
@@ -86,8 +92,7 @@ def fold_grams(x: SampleMatrix, folds: int = 1, seed: int = 0) -> list[Moments]:
         return pd.DataFrame({"fold": [key[0]], "block": [key[1]], "n": [rows["n"].sum()], "total": [total.tobytes()], "gram": [gram.tobytes()]})
 
     schema = "fold int, block int, n long, total binary, gram binary"
-    fold = F.pmod(F.xxhash64(F.lit(seed), "row_id"), F.lit(folds)).cast("int")
-    parts = x.rows().select(fold.alias("fold"), "x").mapInArrow(partial, schema)
+    parts = x.rows().select(part_of(seed, tag, "row_id", folds).alias("fold"), "x").mapInArrow(partial, schema)
     found = parts.groupBy("fold", "block").applyInPandas(add, schema).toPandas()
     out = []
     for f in range(folds):
@@ -152,30 +157,58 @@ def average_ranks(x: SampleMatrix) -> DataFrame:
     return x.cells().withColumn("r", F.rank().over(w) + (F.count("*").over(tie) - 1) / 2).select("row_id", "var_id", F.col("r").cast("double").alias("value"))
 
 
-def rank_correlation(x: SampleMatrix, kind: str = "spearman", max_rows: int = 2000, seed: int = 0) -> DataFrame:
+def rank_correlation(x: SampleMatrix, kind: str = "spearman") -> DataFrame:
     """``(j, k, s)``: rank correlations mapped to those of the Gaussian model behind.
 
-    ``spearman``: 2 sin(pi r / 6).  ``kendall``: sin(pi t / 2), over the
-    ``max_rows`` rows of least hash, since pairs of rows are compared.
+    ``spearman``: 2 sin(pi r / 6).  ``kendall``: sin(pi t / 2), over all pairs
+    of rows, counted in n log n steps a pair of variables.
     """
     if kind == "spearman":
         r = covariance_frame(SampleMatrix(average_ranks(x)), scale=True)
         return r.select("j", "k", F.when(F.col("j") == F.col("k"), 1.0).otherwise(2 * F.sin(F.col("s") * np.pi / 6)).alias("s"))
-    picked = x.df.select("row_id").distinct().orderBy(F.xxhash64(F.lit(seed), "row_id"), "row_id").limit(max_rows) if x.layout != "columns" else None
-    cells = x.cells() if picked is None else x.cells().join(F.broadcast(picked), "row_id", "left_semi")
-    other = cells.select(F.col("row_id").alias("r2"), "var_id", F.col("value").alias("v2"))
-    signs = cells.join(other, "var_id").where("row_id < r2").select("row_id", "r2", "var_id", F.signum(F.col("value") - F.col("v2")).alias("g"))
-    right = signs.select("row_id", "r2", F.col("var_id").alias("k"), F.col("g").alias("gk"))
-    tau = signs.join(right, ["row_id", "r2"]).where("var_id <= k").groupBy(F.col("var_id").alias("j"), "k").agg(F.avg(F.col("g") * F.col("gk")).alias("t"))
+    cols = x.columns()
+    partners = F.explode(F.sequence(F.col("var_id"), F.lit(x.d - 1)))
+    left = cols.select(F.col("var_id").alias("j"), F.col("x").alias("xj"), partners.alias("k"))
+    pairs = left.join(cols.select(F.col("var_id").alias("k"), F.col("x").alias("xk")), "k").select("j", "k", "xj", "xk")
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            t = [kendall(a.as_py(), b.as_py()) for a, b in zip(batch.column(2), batch.column(3), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(t, pa.float64())], ["j", "k", "t"])
+
+    tau = pairs.mapInArrow(count, "j int, k int, t double")
     return tau.select("j", "k", F.when(F.col("j") == F.col("k"), 1.0).otherwise(F.sin(F.col("t") * np.pi / 2)).alias("s"))
 
 
+def kendall(a: list[float], b: list[float]) -> float:
+    """Mean product of the signs of differences over all pairs; ties count zero."""
+    x, y = np.unique(a, return_inverse=True)[1], np.unique(b, return_inverse=True)[1]
+    n = len(x)
+    if n < 2:
+        return 0.0
+    tied = lambda v: int((c := np.unique(v, return_counts=True)[1].astype(np.int64)) @ (c - 1)) // 2
+    order = np.lexsort((y, x))
+    rank = y[order].astype(np.int64)
+    swaps, width = 0, 1
+    while width < n:
+        # of each pair of sorted runs: how many on the left are larger than each on the right
+        block, place = np.arange(n) // (2 * width), np.arange(n) // width % 2
+        key = block * (n + 1) + rank
+        left, right = key[place == 0], key[place == 1]
+        upto = np.searchsorted(left, block[place == 1] * (n + 1) + n, side="right")
+        swaps += int((upto - np.searchsorted(left, right, side="right")).sum())
+        rank = rank[np.lexsort((rank, block))]
+        width *= 2
+    both = tied(x.astype(np.int64) * (n + 1) + y)
+    total = n * (n - 1) // 2
+    return (total - tied(x) - tied(y) + both - 2 * swaps) / total
+
+
 def from_frame(frame: DataFrame, n: int) -> Moments:
     """Moments from an upper triangle ``(j, k, s)`` whose size the caller knows to be small."""
     got = frame.toPandas()
     d = int(got["k"].max()) + 1
-    if d > MAX_DENSE:
-        raise ValueError(f"d = {d} is above {MAX_DENSE}")
+    check_dense(d)
     cov = np.zeros((d, d))
     cov[got["j"], got["k"]] = cov[got["k"], got["j"]] = got["s"]
     return Moments(n, cov, np.zeros(d))

@@ -9,13 +9,14 @@ from statistics import NormalDist
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsketch.functions import estimators as est
 from graphsketch.functions.hashing import hash_normals
 from graphsketch.operators.components import components
 from graphsketch.operators.moments import Moments, covariance, fold_grams
+from graphsketch.plans.durable import materialize
 from graphsketch.sources.matrices import SampleMatrix
 
 COLUMNS = "j int, support array<int>, coef array<double>, lambda double, iterations int, kkt_gap double"
@@ -175,12 +176,12 @@ def lambda_grid(cov: np.ndarray, vertex: int, size: int = 50, ratio: float = 100
     return top * np.logspace(0, -math.log10(ratio), size)
 
 
-def cv_scores(grams: list[Moments], vertex: int, grid: np.ndarray, center: bool = True, patience: int = 8) -> np.ndarray:
+def cv_scores(grams: list[Moments], vertex: int, grid: np.ndarray, center: bool = True, patience: int | None = None) -> np.ndarray:
     """Mean squared prediction error of ``vertex``, per fold and penalty, from fold moments alone.
 
-    The grid is walked from the largest penalty on, all folds at once; the walk
-    ends once the least mean lies ``patience`` penalties back, and the scores
-    of the smaller penalties, whose fits would cost most, are infinite.
+    The grid is walked from the largest penalty on, all folds at once, to its
+    end.  With ``patience`` the walk ends once the least mean lies so many
+    penalties back, and the scores of the smaller penalties are infinite.
     """
     from graphsketch.operators.moments import combined
 
@@ -189,28 +190,28 @@ def cv_scores(grams: list[Moments], vertex: int, grid: np.ndarray, center: bool
     means = np.stack([r.mean if center else np.zeros_like(r.mean) for r in rests])
     seconds = np.stack([h.cov / h.n - np.outer(h.mean, m) / h.n - np.outer(m, h.mean) / h.n + np.outer(m, m) for h, m in zip(grams, means, strict=True)])
     out = np.full((len(grams), len(grid)), np.inf)
-    b = np.zeros(covs.shape[:2])
+    b, top = np.zeros(covs.shape[:2]), np.linalg.eigvalsh(covs)[:, -1:]
     for g, lam in enumerate(grid):
-        b = est.lasso_over_folds(covs, vertex, float(lam), b)
+        b = est.lasso_over_folds(covs, vertex, float(lam), b, top=top)
         r = -b
         r[:, vertex] = 1.0
         out[:, g] = np.einsum("fk,fkl,fl->f", r, seconds, r)
-        if g - int(out[:, : g + 1].mean(axis=0).argmin()) >= patience:
+        if patience is not None and g - int(out[:, : g + 1].mean(axis=0).argmin()) >= patience:
             break
     return out
 
 
-def lambda_by_cv(x: SampleMatrix, vertex: int = 0, folds: int = 10, grid: int = 50, rule: str = "min", seed: int = 0) -> float:
+def lambda_by_cv(x: SampleMatrix, vertex: int = 0, folds: int = 10, grid: int = 50, rule: str = "min", seed: int = 0, patience: int | None = None) -> float:
     """Penalty by cross-validation of one variable's regression: one scan gives the moments of all folds."""
-    return choose_lambda(fold_grams(x, folds, seed), vertex, grid, rule)
+    return choose_lambda(fold_grams(x, folds, seed), vertex, grid, rule, patience)
 
 
-def choose_lambda(grams: list[Moments], vertex: int = 0, grid: int = 50, rule: str = "min") -> float:
+def choose_lambda(grams: list[Moments], vertex: int = 0, grid: int = 50, rule: str = "min", patience: int | None = None) -> float:
     from graphsketch.operators.moments import combined
 
     grams = [g for g in grams if g.n]
     lams = lambda_grid(combined(grams).cov, vertex, grid)
-    scores = cv_scores(grams, vertex, lams)
+    scores = cv_scores(grams, vertex, lams, patience=patience)
     mean = scores.mean(axis=0)
     best = int(mean.argmin())
     if rule == "1se":
@@ -225,9 +226,39 @@ def degree_of_column(theta: np.ndarray, count_diagonal: bool = True) -> int:
 # ---- bias removal and thresholds -----------------------------------------
 
 
-def debiased_entries(columns: DataFrame, moments: Moments, pairs: DataFrame, symmetrize: str = "none") -> DataFrame:
-    """``(j, k, theta, theta_debiased)`` for ``pairs (j, k)``, whose columns must both be in ``columns``."""
+def debiased_entries(columns: DataFrame, moments: Moments, pairs: DataFrame | None = None, symmetrize: str = "none", beyond: float | None = None, fitted: tuple[np.ndarray, np.ndarray] | None = None) -> DataFrame:
+    """``(j, k, theta, theta_debiased)`` for ``pairs (j, k)``, whose columns must both be in ``columns``.
+
+    Without ``pairs``: all j < k among the columns, as one blocked product per
+    task, so no table of pairs exists; with ``beyond`` only entries of larger
+    magnitude leave the tasks.  ``symmetrize`` combines both directions of a
+    pair by ``mean`` or ``min`` (of magnitudes).
+    """
     spark, d = columns.sparkSession, moments.d
+    schema = "j int, k int, theta double, theta_debiased double"
+    if pairs is None:
+        ids, theta = dense_columns(columns, d) if fitted is None else fitted
+        sent = spark.sparkContext.broadcast((ids, theta, moments.cov))
+
+        def blocks(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            names, t, cov = sent.value
+            scale = (t * cov[:, names]).sum(axis=0)
+            for frame in frames:
+                for lo in range(0, len(frame), 64):
+                    at = frame["id"].to_numpy(int)[lo : lo + 64]
+                    part = t[:, at]
+                    clean = part[names] - (t.T @ (cov @ part) - t[names[at]].T) / scale[:, None]
+                    if symmetrize != "none":
+                        back = (t[names[at]] - (part.T @ (cov @ t) - part[names].T) / scale[at][:, None]).T
+                        clean = (clean + back) / 2 if symmetrize == "mean" else np.where(np.abs(clean) <= np.abs(back), clean, back)
+                    keep = np.arange(len(names))[:, None] < at
+                    if beyond is not None:
+                        keep &= np.abs(clean) > beyond
+                    r, c = np.nonzero(keep)
+                    yield pd.DataFrame({"j": names[r], "k": names[at[c]], "theta": part[names[r], c], "theta_debiased": clean[r, c]})
+
+        tasks = max(1, min(len(ids), 4 * spark.sparkContext.defaultParallelism))
+        return spark.range(len(ids)).repartition(tasks, "id").mapInPandas(blocks, schema)
     left = columns.select("j", F.col("support").alias("sj"), F.col("coef").alias("cj"))
     right = columns.select(F.col("j").alias("k"), F.col("support").alias("sk"), F.col("coef").alias("ck"))
     cov = spark.sparkContext.broadcast(moments.cov)
@@ -245,39 +276,48 @@ def debiased_entries(columns: DataFrame, moments: Moments, pairs: DataFrame, sym
     directed = pairs.select("j", "k")
     if symmetrize != "none":
         directed = directed.unionAll(pairs.select(F.col("k").alias("j"), F.col("j").alias("k")))
-    got = directed.join(left, "j").join(right, "k").select("j", "k", "sj", "cj", "sk", "ck").mapInPandas(kernel, "j int, k int, theta double, theta_debiased double")
-    if symmetrize == "none":
-        return got
-    lo, hi = F.least("j", "k").alias("j"), F.greatest("j", "k").alias("k")
-    one = F.avg if symmetrize == "mean" else lambda c: F.min_by(c, F.abs(c))
-    return got.groupBy(lo, hi).agg(one("theta").alias("theta"), one("theta_debiased").alias("theta_debiased"))
+    got = directed.join(left, "j").join(right, "k").select("j", "k", "sj", "cj", "sk", "ck").mapInPandas(kernel, schema)
+    if symmetrize != "none":
+        lo, hi = F.least("j", "k").alias("j"), F.greatest("j", "k").alias("k")
+        one = F.avg if symmetrize == "mean" else lambda c: F.min_by(c, F.abs(c))
+        got = got.groupBy(lo, hi).agg(one("theta").alias("theta"), one("theta_debiased").alias("theta_debiased"))
+    return got if beyond is None else got.where(F.abs("theta_debiased") > beyond)
 
 
-def all_pairs(ids: DataFrame, column: str = "var_id") -> DataFrame:
-    """Unordered pairs of a vertex sample, whose size does not grow with the data."""
-    left = ids.select(F.col(column).cast("int").alias("j"))
-    return left.crossJoin(F.broadcast(ids.select(F.col(column).cast("int").alias("k")))).where("j < k")
+def statistic_max(sums: np.ndarray, n: int, pairs: tuple[np.ndarray, np.ndarray] | None, scale: np.ndarray | float, two_sided: bool) -> float:
+    """Largest scaled entry of a replicate's sums over the pairs, or over all pairs of a symmetric matrix."""
+    if pairs is not None:
+        return est.multiplier_maximum(sums, n, *pairs, scale, two_sided)
+    x = sums / np.sqrt(n) / scale
+    np.fill_diagonal(x, 0.0 if two_sided else -np.inf)
+    return float(max(np.abs(x).max() if two_sided else x.max(), 0.0)) if len(x) > 1 else 0.0
 
 
-def multiplier_quantile(x: SampleMatrix, columns: DataFrame, moments: Moments, pairs: DataFrame, alpha: float, reps: int = 500, seed: int = 0, two_sided: bool = True, studentize: bool = False, engine: str = "auto") -> float:
-    """Quantile of the largest deviation over ``pairs`` by Gaussian multiplier replicates.
+def multiplier_quantile(x: SampleMatrix, columns: DataFrame, moments: Moments, pairs: DataFrame | None, alpha: float, reps: int = 500, seed: int = 0, two_sided: bool = True, studentize: bool = False, engine: str = "auto", fitted: tuple[np.ndarray, np.ndarray] | None = None) -> float:
+    """Quantile of the largest deviation over ``pairs`` by Gaussian multiplier replicates; over all pairs of the columns for None.
 
     ``broadcast`` sends the projected samples (n times sampled columns, checked
     against a bound) to tasks of whole replicates; ``rows`` leaves the samples
     where they are, and partitions send sums per replicate.  Multipliers are
     hashes of row and replicate, so both engines and every partitioning agree.
+    Listed pairs go to the driver; their number is checked against the same bound.
     """
     if not 0 < alpha < 1:
         raise ValueError(f"alpha must lie in (0, 1), not {alpha}")
     spark = columns.sparkSession
-    ids, theta = dense_columns(columns, moments.d)
-    at = {int(v): i for i, v in enumerate(ids)}
-    listed = pairs.select("j", "k").toPandas()
-    rows, cols = listed["j"].map(at).to_numpy(int), listed["k"].map(at).to_numpy(int)
-    if not len(rows):
+    ids, theta = dense_columns(columns, moments.d) if fitted is None else fitted
+    places = None
+    if pairs is not None:
+        at = {int(v): i for i, v in enumerate(ids)}
+        listed = pairs.select("j", "k").limit(BROADCAST_CELLS + 1).toPandas()
+        if len(listed) > BROADCAST_CELLS:
+            raise ValueError("too many listed pairs: pass None for all pairs of the columns")
+        places = listed["j"].map(at).to_numpy(int), listed["k"].map(at).to_numpy(int)
+    if len(ids) < 2 or (places is not None and not len(places[0])):
         return 0.0
     center = theta.T @ moments.cov @ theta
-    scale = est.pair_scale(center, rows, cols, studentize)
+    spread = est.pair_spread(center) if studentize else 1.0
+    scale = spread[places] if studentize and places is not None else spread
     sent = spark.sparkContext.broadcast((theta, moments.mean))
 
     def project(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -289,17 +329,18 @@ def multiplier_quantile(x: SampleMatrix, columns: DataFrame, moments: Moments, p
     projected = x.rows().mapInArrow(project, "row_id long, w array<double>")
     if engine == "auto":
         engine = "broadcast" if moments.n * len(ids) <= BROADCAST_CELLS else "rows"
+    fixed = spark.sparkContext.broadcast((center, places, scale))
     if engine == "broadcast":
         got = projected.toPandas().sort_values("row_id")
         w = spark.sparkContext.broadcast((got["row_id"].to_numpy(), np.stack(got["w"])))
 
         def replicate(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            names, z = w.value
+            (names, z), (middle, where, unit) = w.value, fixed.value
             for frame in frames:
                 found = []
                 for b in frame["id"]:
                     g = hash_normals(names, seed, int(b))
-                    found.append(est.multiplier_maximum((z * g[:, None]).T @ z - g.sum() * center, len(z), rows, cols, scale, two_sided))
+                    found.append(statistic_max((z * g[:, None]).T @ z - g.sum() * middle, len(z), where, unit, two_sided))
                 yield pd.DataFrame({"stat": found})
 
         stats = spark.range(reps).repartition(max(1, min(reps, spark.sparkContext.defaultParallelism))).mapInPandas(replicate, "stat double")
@@ -315,12 +356,11 @@ def multiplier_quantile(x: SampleMatrix, columns: DataFrame, moments: Moments, p
                 who, z = np.concatenate(names), np.concatenate(parts)
                 for b in range(reps):
                     g = hash_normals(who, seed, b)
-                    block = ((z * g[:, None]).T @ z - g.sum() * center)[rows, cols]
-                    yield pa.RecordBatch.from_pydict({"b": pa.array([b], pa.int32()), "sums": [block.tobytes()]})
+                    yield pa.RecordBatch.from_pydict({"b": pa.array([b], pa.int32()), "sums": [((z * g[:, None]).T @ z - g.sum() * fixed.value[0]).tobytes()]})
 
         def largest(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-            total = sum(np.frombuffer(v) for v in frame["sums"]) / np.sqrt(moments.n) / scale
-            return pd.DataFrame({"stat": [float((np.abs(total) if two_sided else total).max())]})
+            total = sum(np.frombuffer(v) for v in frame["sums"]).reshape(m, m)
+            return pd.DataFrame({"stat": [statistic_max(total, moments.n, *fixed.value[1:], two_sided)]})
 
         stats = projected.mapInArrow(sums, "b int, sums binary").groupBy("b").applyInPandas(largest, "stat double")
     return float(stats.agg(F.percentile("stat", F.lit(1 - alpha))).first()[0])
@@ -333,7 +373,11 @@ def bonferroni_quantile(pairs: int, alpha: float, two_sided: bool = True, exact:
 
 
 def p_values(entries: DataFrame, columns: DataFrame, n: int) -> DataFrame:
-    """Adds ``z`` and ``p`` from the asymptotic spread of the bias-removed entries."""
+    """Adds ``z`` and ``p`` from the asymptotic spread of the bias-removed entries.
+
+    The normal tail is a rational approximation: its relative error is 0.05 %
+    at z = 4 and 2 % at z = 10.
+    """
     diag = columns.select("j", F.element_at("coef", F.array_position("support", F.col("j")).cast("int")).alias("djj"))
     joined = entries.join(diag, "j").join(diag.select(F.col("j").alias("k"), F.col("djj").alias("dkk")), "k")
     z = F.sqrt(F.lit(float(n))) * F.col("theta_debiased") / F.sqrt(F.col("djj") * F.col("dkk") + F.col("theta") * F.col("theta"))
@@ -343,20 +387,28 @@ def p_values(entries: DataFrame, columns: DataFrame, n: int) -> DataFrame:
     return joined.withColumn("z", z).withColumn("p", F.least(F.lit(1.0), tail)).select(*entries.columns, "z", "p")
 
 
-def select_edges(x: SampleMatrix, moments: Moments, columns: DataFrame, pairs: DataFrame, alpha: float = 0.05, **kw: object) -> DataFrame:
+def select_edges(x: SampleMatrix, moments: Moments, columns: DataFrame, pairs: DataFrame | None = None, alpha: float = 0.05, **kw: object) -> DataFrame:
     """Pairs whose entries exceed the simultaneous quantile: family-wise error at most ``alpha`` in the limit."""
-    c = multiplier_quantile(x, columns, moments, pairs, alpha, **kw)
-    found = debiased_entries(columns, moments, pairs)
-    return found.where(F.sqrt(F.lit(float(moments.n))) * F.abs("theta_debiased") > c).select("j", "k", "theta_debiased")
+    fitted = dense_columns(columns, moments.d)
+    c = multiplier_quantile(x, columns, moments, pairs, alpha, fitted=fitted, **kw)
+    return debiased_entries(columns, moments, pairs, beyond=c / math.sqrt(moments.n), fitted=fitted).select("j", "k", "theta_debiased")
 
 
 def select_edges_fdr(entries: DataFrame, columns: DataFrame, n: int, q: float = 0.05) -> DataFrame:
-    """Step-up selection at false discovery rate ``q`` over the pairs of ``entries``."""
-    tested = p_values(entries, columns, n)
-    m = tested.count()
-    ranked = tested.withColumn("r", F.row_number().over(Window.orderBy("p", "j", "k")))
-    cut = ranked.where(F.col("p") <= F.lit(q) * F.col("r") / m).agg(F.max("r")).first()[0]
-    return ranked.where(F.col("r") <= (cut or 0)).select("j", "k", "theta_debiased", "p")
+    """Step-up selection at false discovery rate ``q`` over the pairs of ``entries``.
+
+    The number selected is the largest r with r p-values up to ``q r / m``.
+    From r = m down, r is replaced by the count of p-values up to its bound until
+    it stays; each turn is a count, so no task ranks all pairs.
+    """
+    tested = materialize(p_values(entries, columns, n), "fdr")
+    m = r = tested.count()
+    while r:
+        below = tested.where(F.col("p") <= F.lit(q) * r / m).count()
+        if below == r:
+            break
+        r = below
+    return tested.where(F.col("p") <= F.lit(q) * r / max(m, 1) if r else F.lit(False)).select("j", "k", "theta_debiased", "p")
 
 
 # ---- checks --------------------------------------------------------------

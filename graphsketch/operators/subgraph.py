@@ -15,7 +15,8 @@ from graphsketch.functions import search
 from graphsketch.functions.hashing import draw, draw_values
 from graphsketch.operators.graph import components, induced, is_bipartite, k_core
 from graphsketch.operators.moments import Moments, covariance
-from graphsketch.operators.precision import all_pairs, debiased_entries, fit_columns, lambda_by_cv, multiplier_quantile
+from graphsketch.plans.durable import materialize
+from graphsketch.operators.precision import debiased_entries, dense_columns, fit_columns, lambda_by_cv, multiplier_quantile
 from graphsketch.results import Decision, Property, result_frame, result_row
 from graphsketch.sources.matrices import SampleMatrix
 
@@ -46,13 +47,11 @@ def screen(x: SampleMatrix, sample: list[int], alpha1: float, lam: float | None
     moments = covariance(x, scale=False) if moments is None else moments
     lam = lambda_by_cv(x, seed=seed) if lam is None else lam
     ids = None if estimate == "all" or estimator == "glasso" else sample
-    columns = fit_columns(spark, moments, lam, ids, estimator).persist()
-    used = columns.where(F.col("j").isin(*sample)) if ids is None else columns
-    pairs = all_pairs(spark.createDataFrame([(int(v),) for v in sample], "var_id int"))
-    c = multiplier_quantile(x, used, moments, pairs, alpha1, reps, seed, engine=engine)
-    kept = debiased_entries(used, moments, pairs).where(F.sqrt(F.lit(float(moments.n))) * F.abs("theta_debiased") > c).select("j", "k").toPandas()
+    columns = fit_columns(spark, moments, lam, ids, estimator)
+    found = dense_columns(columns if ids is not None else columns.where(F.col("j").isin(*sample)), moments.d)
+    c = multiplier_quantile(x, columns, moments, None, alpha1, reps, seed, engine=engine, fitted=found)
+    kept = debiased_entries(columns, moments, beyond=c / math.sqrt(moments.n), fitted=found).select("j", "k").toPandas()
     fitted = moments.d if ids is None else len(sample)
-    columns.unpersist()
     return Screened(sorted(sample), [(int(a), int(b)) for a, b in zip(kept["j"], kept["k"], strict=True)], c, fitted, len(sample) * (len(sample) - 1) // 2, moments.n, moments.d)
 
 
@@ -64,9 +63,12 @@ def coloring_sample_size(k: int, eps: float, alpha: float, d: int, ceil: str = "
     return fm.sample_size_bipartite(eps, delta, d, ceil, log_base) if k == 2 else fm.sample_size_kcolor(k, eps, delta, d, log_base)
 
 
-def coloring_row(found: Screened, k: int, eps: float | None, alpha: float, seed: int, mode: str, test: str = "sketch_coloring") -> tuple:
+def coloring_row(found: Screened, k: int, eps: float | None, alpha: float, seed: int, mode: str, test: str = "sketch_coloring", method: str = "branch") -> tuple:
+    """``method``: ``branch`` searches in the order of saturation, ``subsets`` by dynamic programming over vertex subsets."""
     names, adj = search.adjacency(found.vertices, found.edges)
-    if k == 2:
+    if method == "subsets":
+        colours, witness = ([] if search.colorable_by_subsets(adj, k) else None), []
+    elif k == 2:
         colours, clash = search.two_coloring(adj)
         witness = colours if colours is not None else [names[v] for v in clash]
     else:
@@ -78,7 +80,7 @@ def coloring_row(found: Screened, k: int, eps: float | None, alpha: float, seed:
     )
 
 
-def sketch_coloring(x: SampleMatrix, k: int = 2, eps: float = 0.5, alpha: float = 0.05, lam: float | None = None, m: int | None = None, reps: int = 500, estimator: str = "nodewise", estimate: str = "sample", seed: int = 0, engine: str = "auto", ceil: str = "inner", log_base: str | float = fm.E) -> DataFrame:
+def sketch_coloring(x: SampleMatrix, k: int = 2, eps: float = 0.5, alpha: float = 0.05, lam: float | None = None, m: int | None = None, reps: int = 500, estimator: str = "nodewise", estimate: str = "sample", seed: int = 0, engine: str = "auto", ceil: str = "inner", log_base: str | float = fm.E, method: str = "branch") -> DataFrame:
     """One-row result of the sketch test of K-colourability (K = 2: bipartite)."""
     if k < 1:
         raise ValueError("K must be at least 1")
@@ -91,7 +93,7 @@ def sketch_coloring(x: SampleMatrix, k: int = 2, eps: float = 0.5, alpha: float
         found = Screened(sorted(sample), [], 0.0, 0, 0, x.n, d)
     else:
         found = screen(x, sample, alpha1, lam, estimator, estimate, reps, seed, engine)
-    return result_frame(x.spark, coloring_row(found, k, eps, alpha, seed, f"{estimator},{estimate}"))
+    return result_frame(x.spark, coloring_row(found, k, eps, alpha, seed, f"{estimator},{estimate}", method=method))
 
 
 def sketch_coloring_given(spark: SparkSession, entries: DataFrame, c: float, n: int, d: int, k: int = 2, eps: float = 0.5, alpha: float = 0.05, m: int | None = None, seed: int = 0) -> DataFrame:
@@ -186,14 +188,33 @@ def max_clique(edges: DataFrame, target: int | None = None, node_limit: int = se
 
 
 def maximal_cliques(edges: DataFrame, variant: str = "pivot") -> DataFrame:
-    """``(clique ARRAY<BIGINT>)``: all maximal cliques, one task per component."""
-    home = components(edges).withColumnRenamed("v", "u")
+    """``(clique ARRAY<BIGINT>)``: all maximal cliques, each listed by the first of its vertices in the order of degree.
+
+    A task holds one vertex and the edges among its neighbours; candidates are
+    the later neighbours, the earlier ones exclude what is not maximal.
+    """
+    from graphsketch.operators.graph import canonical, degrees
+
+    plain = canonical(edges)
+    deg = degrees(plain)
+    ranked = plain.join(deg.select(F.col("v").alias("u"), F.col("degree").alias("du")), "u").join(deg.select("v", F.col("degree").alias("dv")), "v")
+    up = F.struct("du", "u") < F.struct("dv", "v")
+    out = materialize(ranked.select(F.when(up, F.col("u")).otherwise(F.col("v")).alias("a"), F.when(up, F.col("v")).otherwise(F.col("u")).alias("b")), "clique-edges")
+    wedge = out.join(out.select("a", F.col("b").alias("c")), "a").where("b <> c").select("a", "b", "c")
+    ring = wedge.join(out.select(F.col("a").alias("b"), F.col("b").alias("c")), ["b", "c"])
+    none = F.lit(None).cast("long")
+    inner = ring.select(F.inline(F.array(*[F.struct(F.col(x).alias("v"), F.col(y).alias("p"), F.col(z).alias("q"), F.lit(False).alias("later")) for x, y, z in (("a", "b", "c"), ("b", "a", "c"), ("c", "a", "b"))])))
+    tasks = inner.unionAll(out.select(F.col("a").alias("v"), F.col("b").alias("p"), none.alias("q"), F.lit(True).alias("later"))).unionAll(out.select(F.col("b").alias("v"), F.col("a").alias("p"), none.alias("q"), F.lit(False).alias("later")))
 
-    def listed(rows: pd.DataFrame) -> pd.DataFrame:
-        names, adj = search.adjacency([], zip(rows["u"].tolist(), rows["v"].tolist(), strict=True))
-        return pd.DataFrame({"clique": [[int(names[v]) for v in search.bits(m)] for m in search.maximal_clique_masks(adj, variant=variant)]})
+    def listed(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        own, both = rows[rows["q"].isna()], rows.dropna(subset=["q"])
+        names, adj = search.adjacency(own["p"].tolist(), zip(both["p"].tolist(), both["q"].astype("int64").tolist(), strict=True))
+        after = set(own.loc[own["later"], "p"])
+        later = sum(1 << i for i, v in enumerate(names) if v in after)
+        found = search.maximal_clique_masks(adj, later, variant, ((1 << len(names)) - 1) & ~later)
+        return pd.DataFrame({"clique": pd.Series([sorted([int(key[0]), *(int(names[v]) for v in search.bits(m))]) for m in found], dtype=object)})
 
-    return edges.join(home, "u").groupBy("component").applyInPandas(listed, "clique array<long>")
+    return tasks.groupBy("v").applyInPandas(listed, "clique array<long>").where(F.size("clique") > 1)
 
 
 def clique_membership(edges: DataFrame) -> DataFrame:
@@ -205,12 +226,16 @@ def clique_membership(edges: DataFrame) -> DataFrame:
     return counted.select(F.explode("clique").alias("v")).groupBy("v").agg(F.count("*").alias("n_max_cliques")).withColumn("share", F.col("n_max_cliques") / F.lit(max(total, 1)))
 
 
-def clique_row(found: Screened, rho: float | None, eps: float, alpha: float, seed: int, mode: str, test: str = "sketch_clique", report: str = "decision") -> tuple:
+def clique_row(found: Screened, rho: float | None, eps: float, alpha: float, seed: int, mode: str, test: str = "sketch_clique", report: str = "decision", method: str = "bounds") -> tuple:
+    """``method``: ``bounds`` for branch and bound, or a listing of all maximal cliques by ``plain``, ``pivot`` or ``degeneracy`` order."""
     m = len(found.vertices)
     threshold = None if rho is None else rho - eps / 2
     target = math.ceil(threshold * m - 1e-12) if threshold is not None and report == "decision" else None
     names, adj = search.adjacency(found.vertices, found.edges)
-    best = [names[v] for v in search.max_clique(adj, target=target)] if m else []
+    if method == "bounds":
+        best = [names[v] for v in search.max_clique(adj, target=target)] if m else []
+    else:
+        best = [names[v] for v in search.bits(max(search.maximal_clique_masks(adj, variant=method), key=lambda c: (c.bit_count(), -c), default=0))]
     density = len(best) / m if m else 0.0
     decision = None if threshold is None else Decision.REJECT if density >= threshold else Decision.ACCEPT
     return result_row(
@@ -225,7 +250,7 @@ def check_density(rho: float | None, eps: float) -> None:
         raise ValueError(f"rho = {rho} is not above epsilon / 2 = {eps / 2}: every graph would be rejected")
 
 
-def sketch_clique(x: SampleMatrix, rho: float | None, eps: float, alpha: float = 0.05, lam: float | None = None, m: int | None = None, rule: str = "printed", reps: int = 500, estimator: str = "nodewise", estimate: str = "sample", report: str = "decision", seed: int = 0, engine: str = "auto", log_base: str | float = fm.E) -> DataFrame:
+def sketch_clique(x: SampleMatrix, rho: float | None, eps: float, alpha: float = 0.05, lam: float | None = None, m: int | None = None, rule: str = "printed", reps: int = 500, estimator: str = "nodewise", estimate: str = "sample", report: str = "decision", seed: int = 0, engine: str = "auto", log_base: str | float = fm.E, method: str = "bounds") -> DataFrame:
     """One-row result of the sketch test of clique density; ``rho`` may be None to report the density alone."""
     check_density(rho, eps)
     _, alpha1 = fm.budget(alpha)
@@ -233,7 +258,7 @@ def sketch_clique(x: SampleMatrix, rho: float | None, eps: float, alpha: float =
     m = fm.sample_size_clique(eps, alpha, d, rule, log_base) if m is None else min(m, d)
     sample = draw_values(list(range(d)), m, seed, "clique")
     found = screen(x, sample, alpha1, lam, estimator, estimate, reps, seed, engine)
-    return result_frame(x.spark, clique_row(found, rho, eps, alpha, seed, f"{estimator},{estimate},{rule}", report=report if rho is not None else "density"))
+    return result_frame(x.spark, clique_row(found, rho, eps, alpha, seed, f"{estimator},{estimate},{rule}", report=report if rho is not None else "density", method=method))
 
 
 def sketch_clique_given(spark: SparkSession, entries: DataFrame, c: float, n: int, d: int, rho: float | None, eps: float, alpha: float = 0.05, m: int | None = None, rule: str = "printed", seed: int = 0) -> DataFrame:

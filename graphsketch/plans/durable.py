@@ -18,7 +18,7 @@ def shared_dir(spark: SparkSession) -> str:
 
     ``spark.checkpoint.dir`` where it is set; else the checkpoint folder set on
     the context; else, in local mode only, a new temporary folder; else a
-    folder below the warehouse, which all executors share.
+    folder below the warehouse, which all executors share, if one was named.
     """
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir")
@@ -30,7 +30,10 @@ def shared_dir(spark: SparkSession) -> str:
     if sc.master.startswith("local[") or sc.master == "local":
         made = "file://" + tempfile.mkdtemp(prefix="graphsketch-")
     else:
-        made = spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_intermediate"
+        warehouse = sc.getConf().get("spark.sql.warehouse.dir")
+        if not warehouse:
+            raise RuntimeError("no folder that all executors share: set spark.checkpoint.dir or spark.sql.warehouse.dir")
+        made = warehouse.rstrip("/") + "/_intermediate"
     sc.setCheckpointDir(made)
     return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
 
@@ -53,6 +56,11 @@ def stored(df: DataFrame, tag: str) -> tuple[DataFrame, str]:
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def release_all(spark: SparkSession) -> None:
+    """Delete every intermediate table of this application; results that read one must have been written before."""
+    release(spark, f"{shared_dir(spark)}/{spark.sparkContext.applicationId}")
+
+
 def release(spark: SparkSession, path: str) -> None:
     """Delete a table that nothing will read again."""
     jvm = spark.sparkContext._jvm

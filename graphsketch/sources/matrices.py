@@ -7,9 +7,12 @@ variable, in the order of the row ids).
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import cached_property
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -182,6 +185,18 @@ def planted_noise(spark: SparkSession, sf_dir: str, n: int, d: int, seed: int =
     return SampleMatrix(cells.select("row_id", "var_id", F.expr(z).alias("value")))
 
 
+def coloured(noise: SampleMatrix, theta: np.ndarray) -> SampleMatrix:
+    """Independent noise turned into rows whose precision is ``theta``; the factor, d by d, goes to the tasks."""
+    root = noise.spark.sparkContext.broadcast(np.linalg.cholesky(theta).T)
+
+    def colour(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            z = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(np.linalg.solve(root.value, z.T).T), pa.list_(pa.float64()))], ["row_id", "x"])
+
+    return SampleMatrix(noise.rows().mapInArrow(colour, "row_id long, x array<double>"), "rows")
+
+
 FIXTURES = {
     "emb_rows": embedding_rows,
     "events_bins": event_bins,

@@ -6,6 +6,10 @@ both sides of a comparison start from the same rows.
 
 from __future__ import annotations
 
+import math
+
+import numpy as np
+
 from graphsketch.functions.hashing import key_sql, normal_sql, unit_sql
 from graphsketch.sources.graphs import GADGETS, NATION, PART, REGION, SUPPLIER, URL
 
@@ -50,28 +54,168 @@ def rounded(expression: str, name: str, digits: int = 6) -> str:
     return f"round({expression}, {digits}) + 0.0 AS {name}"
 
 
-# ---- fixed-step proximal regressions, de-biasing -------------------------
+def planted(n: int, d: int, rho: float, gamma: float) -> str:
+    """Hash noise coloured along the chain: its factor by recursion over the links, then each row from its last variable to its first."""
+    gone = int(gamma * (d - 1) + 0.5)
+    u = unit_sql("concat('0:link:', CAST(i AS VARCHAR))", 1, "duckdb")
+    return f"""{planted_noise(n, d).replace('cells AS', 'noise AS')},
+links AS (SELECT i, CASE WHEN row_number() OVER (ORDER BY {u}, i) > {gone} THEN {rho!r}::DOUBLE ELSE 0.0::DOUBLE END AS c FROM range({d - 1}) t(i)),
+factor AS (SELECT 0 AS i, 1.0::DOUBLE AS l, (SELECT c FROM links WHERE i = 0) AS m UNION ALL SELECT f.i + 1, sqrt(1 - f.m * f.m), coalesce(k.c, 0) / sqrt(1 - f.m * f.m) FROM factor f LEFT JOIN links k ON k.i = f.i + 1 WHERE f.i < {d - 1}),
+cells AS (SELECT row_id, var_id, value / l AS value FROM noise JOIN factor ON i = var_id WHERE var_id = {d - 1}
+  UNION ALL SELECT z.row_id, z.var_id, (z.value - f.m * c.value) / f.l FROM cells c JOIN noise z ON z.row_id = c.row_id AND z.var_id = c.var_id - 1 JOIN factor f ON f.i = z.var_id)"""
+
+
+def planted_blocks(n: int, d: int, size: int, rho: float, blocks: int | None = None) -> str:
+    """Hash noise coloured to cliques of ``size`` variables side by side; the factor of one clique's precision is a table."""
+    theta = np.full((size, size), rho) + (1 - rho) * np.eye(size)
+    root = np.linalg.inv(np.linalg.cholesky(theta).T)
+    entries = ", ".join(f"({i}, {k}, {float(root[i, k])!r}::DOUBLE)" for i in range(size) for k in range(i, size))
+    count = d // size if blocks is None else blocks
+    return f"""{planted_noise(n, d).replace('cells AS', 'noise AS')},
+root(i, k, w) AS (VALUES {entries}),
+cells AS (SELECT z.row_id, CAST((z.var_id // {size}) * {size} + r.i AS INTEGER) AS var_id, sum(r.w * z.value) AS value FROM noise z JOIN root r ON r.k = z.var_id % {size} WHERE z.var_id < {count * size} GROUP BY ALL UNION ALL SELECT row_id, var_id, value FROM noise WHERE var_id >= {count * size})"""
+
+
+# ---- penalty, regressions, bias removal ----------------------------------
+
+_STEP = "sign({x}) * greatest(abs({x}) - {lam} / norm, 0)"
+
 
+def _proximal(row: str, j: str, lam: str) -> str:
+    """One coordinate (i, from 0) of a proximal step from ``b``, given the list of covariance rows ``row``."""
+    x = f"b[i + 1] - (list_dot_product({row}[i + 1], b) - {row}[i + 1][{j} + 1]) / norm"
+    return f"CASE WHEN i = {j} THEN 0.0::DOUBLE ELSE {_STEP.format(x='(' + x + ')', lam=lam)} END"
 
-def ista(lam: float, steps: int) -> str:
-    """Columns of the node-wise estimate after a fixed number of proximal steps, from ``cov``."""
+
+def cross_validation(folds: int = 10, grid: int = 50, steps: int = 300, scale: bool = False, ratio: float = 100.0) -> str:
+    """``scores (fold, g, lam, mse)`` of variable 0 and ``pick (lam)``, the penalty of least mean error; folds by hash of the row id."""
+    fold = f"CAST(floor({unit_sql(key_sql(0, 'fold', 'row_id').replace('AS STRING', 'AS VARCHAR'), 1, 'duckdb')} * {folds}) AS INTEGER)"
+    value = "value / sd" if scale else "value"
+    return f"""
+cv_sd AS (SELECT var_id, sqrt(avg(value * value) - avg(value) * avg(value)) AS sd FROM cells GROUP BY var_id),
+cv_x AS (SELECT c.row_id, c.var_id, {value} AS x, {fold} AS fold FROM cells c JOIN cv_sd s ON s.var_id = c.var_id),
+cv_n AS (SELECT fold, count(*) AS n FROM cv_x WHERE var_id = 0 GROUP BY fold),
+cv_s AS (SELECT fold, var_id, sum(x) AS s FROM cv_x GROUP BY ALL),
+cv_g AS (SELECT a.fold, a.var_id AS j, b.var_id AS k, sum(a.x * b.x) AS g FROM cv_x a JOIN cv_x b ON a.row_id = b.row_id GROUP BY ALL),
+cv_t AS (SELECT j, k, sum(g) AS g FROM cv_g GROUP BY ALL),
+cv_u AS (SELECT var_id, sum(s) AS s FROM cv_s GROUP BY var_id),
+cv_all AS (SELECT sum(n) AS n FROM cv_n),
+cv_top AS (SELECT max(abs(t.g / n - a.s / n * b.s / n)) AS top FROM cv_t t, cv_all, cv_u a, cv_u b WHERE t.j = 0 AND t.k <> 0 AND a.var_id = t.j AND b.var_id = t.k),
+cv_m AS (SELECT s.fold, s.var_id, (u.s - s.s) / (a.n - n.n) AS m FROM cv_s s JOIN cv_u u ON u.var_id = s.var_id JOIN cv_n n ON n.fold = s.fold, cv_all a),
+cv_rest AS (SELECT g.fold, g.j, g.k, (t.g - g.g) / (a.n - n.n) - mj.m * mk.m AS c, g.g / n.n - sj.s * mk.m / n.n - mj.m * sk.s / n.n + mj.m * mk.m AS h
+  FROM cv_g g JOIN cv_t t ON t.j = g.j AND t.k = g.k JOIN cv_n n ON n.fold = g.fold JOIN cv_m mj ON mj.fold = g.fold AND mj.var_id = g.j JOIN cv_m mk ON mk.fold = g.fold AND mk.var_id = g.k
+  JOIN cv_s sj ON sj.fold = g.fold AND sj.var_id = g.j JOIN cv_s sk ON sk.fold = g.fold AND sk.var_id = g.k, cv_all a),
+cv_rows AS (SELECT fold, j, list(c ORDER BY k) AS c, list(h ORDER BY k) AS h FROM cv_rest GROUP BY ALL),
+cv_mat AS MATERIALIZED (SELECT fold, list(c ORDER BY j) AS c, list(h ORDER BY j) AS h, count(*) AS d, max(list_sum(list_transform(c, lambda v: abs(v)))) AS norm FROM cv_rows GROUP BY fold),
+cv_walk AS (
+  SELECT fold, g, top * pow(10, -{math.log10(ratio)!r} * g / {grid - 1}.0) AS lam, 0 AS t, list_transform(range(d), lambda i: 0.0::DOUBLE) AS b FROM cv_mat, cv_top, range({grid}) r(g)
+  UNION ALL
+  SELECT w.fold, w.g, w.lam, w.t + 1, list_transform(range(m.d), lambda i: {_proximal('m.c', '0', 'w.lam').replace('b[', 'w.b[').replace(', b)', ', w.b)').replace('norm', 'm.norm')}) FROM cv_walk w JOIN cv_mat m ON m.fold = w.fold WHERE w.t < {steps}),
+cv_fit AS (SELECT w.fold, g, lam, h, list_transform(range(d), lambda i: CASE WHEN i = 0 THEN 1.0::DOUBLE ELSE -b[i + 1] END) AS r FROM cv_walk w JOIN cv_mat m ON m.fold = w.fold WHERE t = {steps}),
+scores AS MATERIALIZED (SELECT fold, g, lam, list_dot_product(r, list_transform(h, lambda x: list_dot_product(x, r))) AS mse FROM cv_fit),
+pick AS MATERIALIZED (SELECT arg_min(lam, (m, g)) AS lam FROM (SELECT g, any_value(lam) AS lam, avg(mse) AS m FROM scores GROUP BY g))"""
+
+
+def regressions(steps: int = 400, lam: float | None = None, where: str = "true") -> str:
+    """``theta (j, s, d, col)``: node-wise columns from ``cov`` at a fixed penalty or that of ``pick``, by proximal steps until rounding hides the rest."""
+    pen = "(SELECT lam FROM pick)" if lam is None else f"{lam!r}::DOUBLE"
     return f"""
 srow AS (SELECT j, list(s ORDER BY k) AS row FROM cov GROUP BY j),
-smat AS (SELECT list(row ORDER BY j) AS s, count(*) AS d, max(list_sum(list_transform(row, lambda v: abs(v)))) AS norm FROM srow),
+smat AS MATERIALIZED (SELECT list(row ORDER BY j) AS s, count(*) AS d, max(list_sum(list_transform(row, lambda v: abs(v)))) AS norm, {pen} AS pen FROM srow),
 walk AS (
-  SELECT j, 0 AS t, list_transform(range(d), lambda i: 0.0::DOUBLE) AS b, s, d, norm FROM srow, smat
+  SELECT j, 0 AS t, list_transform(range(d), lambda i: 0.0::DOUBLE) AS b FROM srow, smat WHERE {where}
   UNION ALL
-  SELECT j, t + 1, list_transform(range(d), lambda i: CASE WHEN i = j THEN 0.0::DOUBLE ELSE
-      sign(b[i + 1] - (list_dot_product(s[i + 1], b) - s[i + 1][j + 1]) / norm) * greatest(abs(b[i + 1] - (list_dot_product(s[i + 1], b) - s[i + 1][j + 1]) / norm) - {lam!r} / norm, 0) END), s, d, norm
-  FROM walk WHERE t < {steps}),
-fit AS (SELECT j, b, s, d FROM walk WHERE t = {steps}),
-scaled AS (SELECT j, b, s, d, s[j + 1][j + 1] - 2 * list_dot_product(b, s[j + 1]) + list_sum(list_transform(range(d), lambda i: b[i + 1] * list_dot_product(s[i + 1], b))) + {lam!r} * list_sum(list_transform(b, lambda v: abs(v))) AS scale FROM fit),
-theta AS (SELECT j, s, d, list_transform(range(d), lambda i: CASE WHEN i = j THEN 1 / scale ELSE -b[i + 1] / scale END) AS col FROM scaled)"""
+  SELECT w.j, w.t + 1, list_transform(range(m.d), lambda i: {_proximal('m.s', 'w.j', 'm.pen').replace('b[', 'w.b[').replace(', b)', ', w.b)').replace('norm', 'm.norm')}) FROM walk w, smat m WHERE w.t < {steps}),
+fit AS (SELECT j, b, s, d, pen FROM walk, smat WHERE t = {steps}),
+scaled AS (SELECT j, b, s, d, s[j + 1][j + 1] - 2 * list_dot_product(b, s[j + 1]) + list_sum(list_transform(range(d), lambda i: b[i + 1] * list_dot_product(s[i + 1], b))) + pen * list_sum(list_transform(b, lambda v: abs(v))) AS scale FROM fit),
+theta AS MATERIALIZED (SELECT j, s, d, list_transform(range(d), lambda i: CASE WHEN i = j THEN 1 / scale ELSE -b[i + 1] / scale END) AS col FROM scaled)"""
 
 
+#: Bias-removed entries of all ordered pairs: row products first, then one dot product a pair.
 DEBIASED = """
-deb AS (SELECT a.j AS j, b.j AS k, b.col[a.j + 1] AS theta, b.col[a.j + 1] - (list_sum(list_transform(range(a.d), lambda i: a.col[i + 1] * list_dot_product(a.s[i + 1], b.col))) - a.col[b.j + 1]) / list_dot_product(a.col, a.s[a.j + 1]) AS theta_debiased
-  FROM theta a JOIN theta b ON a.j <> b.j)"""
+pushed AS (SELECT j, list_transform(s, lambda r: list_dot_product(r, col)) AS v FROM theta),
+deb AS (SELECT a.j AS j, b.j AS k, b.col[a.j + 1] AS theta, b.col[a.j + 1] - (list_dot_product(a.col, p.v) - a.col[b.j + 1]) / list_dot_product(a.col, a.s[a.j + 1]) AS theta_debiased
+  FROM theta a, theta b JOIN pushed p ON p.j = b.j WHERE a.j <> b.j)"""
+
+
+def directed_walks(d: int, n: int | str, tau: float | None = None, edges: str | None = None) -> str:
+    """Decision of the connectivity sketch in closed form: what each seed reaches along its own neighbours, against the levels.
+
+    ``edges (u, v)`` are directed; by default the entries of ``theta`` of at least the truncation rate.
+    The degree is the number of non-zero entries of column 0, epsilon = 2 / (s d).
+    """
+    cut = f"0.5 * sqrt(ln({d}) / CAST({n} AS DOUBLE))" if tau is None else repr(tau)
+    edges = edges or f"SELECT j AS u, i AS v FROM (SELECT j, unnest(range(d)) AS i, unnest(col) AS x FROM theta) WHERE i <> j AND abs(x) >= {cut}"
+    levels = []
+    for i in range(1, 16):
+        u = unit_sql(key_sql(0, f"level{i}", "v").replace("AS STRING", "AS VARCHAR"), 1, "duckdb")
+        levels.append(f"SELECT {i} AS level, v, size, row_number() OVER (ORDER BY {u}, v) AS r, least(ceil(32 * ln(4 * {d}) / ({2**i} * (2.0 / {d}))), {d}) AS m FROM reached WHERE {i} <= least(ceil(ln(4 * {d})), {d})")
+    return f"""
+next AS MATERIALIZED ({edges}),
+reach AS (SELECT v AS root, v FROM range({d}) t(v) UNION SELECT r.root, n.v FROM reach r JOIN next n ON n.u = r.v),
+reached AS MATERIALIZED (SELECT root AS v, count(*) AS size FROM reach GROUP BY root),
+seeds AS ({' UNION ALL '.join(levels)}),
+hits AS (SELECT * FROM seeds WHERE r <= m AND size < least(pow(2, level), {d})),
+verdict AS (SELECT level, size FROM hits ORDER BY level, r LIMIT 1)"""
+
+
+WALK_RESULT = "SELECT CASE WHEN count(*) = 0 THEN 'REJECT' ELSE 'ACCEPT' END AS decision, CAST(coalesce(max(level), 0) AS INTEGER) AS level_hit, CAST(coalesce(max(size), 0) AS DOUBLE) AS statistic FROM verdict"
+
+
+def components_of(d: int, edges: str) -> str:
+    """``home (v, component)`` of 0..d-1 under ``edges (u, v)``."""
+    return f"""
+linked AS MATERIALIZED ({edges}),
+ways AS (SELECT u, v FROM linked UNION ALL SELECT v, u FROM linked),
+spread AS (SELECT v AS root, v FROM range({d}) t(v) UNION SELECT r.root, w.v FROM spread r JOIN ways w ON w.u = r.v),
+home AS (SELECT v, min(root) AS component FROM spread GROUP BY v)"""
+
+
+def _mixed(name: str, source: str, keep: str) -> str:
+    """Two multiply-and-shift rounds over the column ``x`` of ``source``, all modulo 2^64."""
+    times = lambda c: f"CAST((CAST(x AS UHUGEINT) * CAST({c} AS UHUGEINT)) % CAST(18446744073709551616 AS UHUGEINT) AS UBIGINT)"
+    return f"""
+{name}1 AS (SELECT {keep}, xor(x, x >> 30) AS x FROM {source}), {name}2 AS (SELECT {keep}, {times(0xBF58476D1CE4E5B9)} AS x FROM {name}1),
+{name}3 AS (SELECT {keep}, xor(x, x >> 27) AS x FROM {name}2), {name}4 AS (SELECT {keep}, {times(0x94D049BB133111EB)} AS x FROM {name}3),
+{name} AS (SELECT {keep}, xor(x, x >> 31) AS x FROM {name}4)"""
+
+
+def multipliers(rows: str, reps: int, seed: int = 0) -> str:
+    """``gauss (row_id, b, g)``: one normal number per row of ``rows (row_id)`` and replicate, by hashes."""
+    wrap = "CAST(({}) % CAST(18446744073709551616 AS UHUGEINT) AS UBIGINT)"
+    first = wrap.format(f"CAST(row_id AS UHUGEINT) * CAST({0x9E3779B97F4A7C15} AS UHUGEINT) + CAST({seed * 1_000_003 + 1} + 2 * b AS UHUGEINT)")
+    second = wrap.format(f"CAST(x AS UHUGEINT) + CAST(salt AS UHUGEINT)")
+    return f"""
+mk AS (SELECT row_id, b, {first} AS x FROM {rows}, range({reps}) t(b)), {_mixed('ma', 'mk', 'row_id, b')},
+ms AS (SELECT row_id, b, which, {second} AS x FROM ma, (VALUES (0, {0x9E3779B97F4A7C15}::UBIGINT), (1, {0x3C6EF372FE94F82A}::UBIGINT)) s(which, salt)), {_mixed('mb', 'ms', 'row_id, b, which')},
+mu AS (SELECT row_id, b, which, CAST(x >> 11 AS DOUBLE) / 9007199254740992.0 AS u FROM mb),
+gauss AS (SELECT p.row_id, p.b, sqrt(-2 * ln(1 - p.u)) * cos(2 * pi() * q.u) AS g FROM mu p JOIN mu q ON p.row_id = q.row_id AND p.b = q.b WHERE p.which = 0 AND q.which = 1)"""
+
+
+def quantile(alpha: float, reps: int, pairs: str = "a.j < b.j") -> str:
+    """``tops (b, stat)`` and ``bound (c, n)``: the largest deviation over the pairs of the fitted columns, per replicate, and its quantile; ``zs`` are the centred cells."""
+    return f"""
+samples AS (SELECT DISTINCT row_id FROM zs), {multipliers('samples', reps)},
+zl AS (SELECT row_id, list(z ORDER BY var_id) AS z FROM zs GROUP BY row_id),
+pw AS MATERIALIZED (SELECT row_id, j, list_dot_product(z, col) AS w FROM zl, theta),
+pairs AS MATERIALIZED (SELECT a.j, b.j AS k, list(a.w * b.w ORDER BY a.row_id) AS p FROM pw a JOIN pw b ON a.row_id = b.row_id AND {pairs} GROUP BY ALL),
+middle AS (SELECT a.j, b.j AS k, list_dot_product(a.col, list_transform(b.s, lambda r: list_dot_product(r, b.col))) AS c FROM theta a, theta b),
+gl AS MATERIALIZED (SELECT b, list(g ORDER BY row_id) AS g, sum(g) AS total, count(*) AS n FROM gauss GROUP BY b),
+tops AS (SELECT g.b, max(abs(list_dot_product(p.p, g.g) - g.total * m.c) / sqrt(g.n)) AS stat FROM pairs p JOIN middle m ON m.j = p.j AND m.k = p.k, gl g GROUP BY g.b),
+bound AS MATERIALIZED (SELECT quantile_cont(stat, {1 - alpha!r}) AS c, (SELECT count(*) FROM samples) AS n FROM tops),
+screened AS MATERIALIZED (SELECT CAST(j AS BIGINT) AS u, CAST(k AS BIGINT) AS v FROM deb, bound WHERE j < k AND sqrt(n) * abs(theta_debiased) > c)"""
+
+
+def cored(k: int, turns: int = 40) -> str:
+    """``core (u, v)``: what is left of ``screened`` after vertices of degree below k are peeled; ``colourings`` of its vertices with k colours, one by one in id order."""
+    return f"""
+es AS (SELECT coalesce(list([u, v]), []) AS es FROM screened),
+peel AS (SELECT es, 0 AS t FROM es UNION ALL SELECT list_filter(es, lambda e: len(list_filter(es, lambda f: f[1] = e[1] OR f[2] = e[1])) >= {k} AND len(list_filter(es, lambda f: f[1] = e[2] OR f[2] = e[2])) >= {k}), t + 1 FROM peel WHERE t < {turns}),
+core AS (SELECT e[1] AS u, e[2] AS v FROM (SELECT unnest(es) AS e FROM peel WHERE t = {turns})),
+cv AS (SELECT v, row_number() OVER (ORDER BY v) AS i FROM (SELECT u AS v FROM core UNION SELECT v FROM core)),
+ce AS (SELECT a.i AS i, list(b.i) AS earlier FROM (SELECT u, v FROM core UNION ALL SELECT v, u FROM core) c JOIN cv a ON a.v = c.u JOIN cv b ON b.v = c.v AND b.i < a.i GROUP BY a.i),
+painted AS (SELECT CAST([] AS INTEGER[]) AS colours UNION ALL SELECT list_append(p.colours, k) FROM painted p JOIN cv ON cv.i = len(p.colours) + 1 LEFT JOIN ce ON ce.i = cv.i, range({k}) t(k) WHERE k <= coalesce(list_max(p.colours), -1) + 1 AND len(list_filter(coalesce(ce.earlier, []), lambda e: p.colours[e] = k)) = 0)"""
+
 
 # ---- graphs --------------------------------------------------------------
 

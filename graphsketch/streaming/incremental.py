@@ -81,6 +81,22 @@ class RunningMoments:
         return stream.writeStream.foreachBatch(self.merge).option("checkpointLocation", scratch_path(self.spark, f"{name}-state")).trigger(availableNow=True).start()
 
 
+def _earlier(tops: DataFrame, level: int, most_levels: int = 3) -> DataFrame:
+    """``(block, earlier)``: the largest ``top`` of all blocks before each, by running maxima inside groups of 4,096 blocks and the same over the groups.
+
+    At the last level one task holds what is left: a row for 4,096 ** 4 rows.
+    """
+    from pyspark.sql import Window
+
+    if level == most_levels:
+        return tops.withColumn("earlier", F.max("top").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1))).drop("top")
+    inside = Window.partitionBy("group").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
+    grouped = tops.withColumn("group", F.floor(F.col("block") / 4096))
+    above = _earlier(grouped.groupBy(F.col("group").alias("block")).agg(F.max("top").alias("top")), level + 1, most_levels)
+    joined = grouped.withColumn("inside", F.max("top").over(inside)).join(above.select(F.col("block").alias("group"), F.col("earlier").alias("outside")), "group")
+    return joined.select("block", F.greatest(F.col("inside"), F.col("outside")).alias("earlier"))
+
+
 def late_rows(events: DataFrame, width_seconds: int, allowed_seconds: int) -> DataFrame:
     """``(bin, kept, late)`` under arrival by event_id: a row is late if it is more than the allowance behind the newest before it.
 
@@ -94,7 +110,7 @@ def late_rows(events: DataFrame, width_seconds: int, allowed_seconds: int) -> Da
     before = Window.partitionBy("block").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1)
     rows = events.select("event_id", second.alias("sec")).withColumn("block", F.floor(F.col("event_id") / 4096))
     tops = rows.groupBy("block").agg(F.max("sec").alias("top"))
-    tops = tops.withColumn("earlier", F.max("top").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1))).drop("top")
+    tops = _earlier(tops, 0)
     seen = rows.withColumn("inner", F.max("sec").over(before)).join(tops, "block").withColumn("newest", F.greatest(F.coalesce("inner", F.lit(-1)), F.coalesce("earlier", F.lit(-1))))
     late = F.col("sec") < F.col("newest") - allowed_seconds
     return seen.withColumn("day", day).groupBy(F.floor(F.col("sec") / width_seconds).alias("bin")).agg(F.sum(F.when(late, 0).otherwise(1)).alias("kept"), F.sum(F.when(late, 1).otherwise(0)).alias("late"))

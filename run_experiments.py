@@ -25,7 +25,7 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     thin = experiments.simulate_trials(spark, {"gamma": (0.05,)}, reps)
     wide = experiments.simulate_trials(spark, {"gamma": (0.275, 0.5)}, reps, ("sketch",)).where("hypothesis = 'null'")
-    done = experiments.run_trials(thin.unionAll(wide)).persist()
+    done = experiments.run_trials(thin.unionAll(wide), patience=8).persist()
     table = metrics.error_table(done).toPandas().round(3)
     print("| n | d | rho | gamma | method | type-I | power | mean seconds | regressions under the null |\n|---|---|---|---|---|---|---|---|---|")
     for r in table.sort_values(["gamma", "n", "d", "method", "rho"]).itertuples():

@@ -107,7 +107,7 @@ def test_bootstrap_engines_agree_and_behave(spark):
     m = moments.covariance(x)
     cols = precision.fit_columns(spark, m, 0.05).persist()
     few = spark.createDataFrame([(0, 1), (2, 3)], "j int, k int")
-    many = precision.all_pairs(spark.range(8).withColumnRenamed("id", "var_id"))
+    many = None
     q = lambda pairs, alpha, engine="broadcast": precision.multiplier_quantile(x, cols, m, pairs, alpha, 80, engine=engine)
     assert np.isclose(q(few, 0.1), q(few, 0.1, "rows"))
     assert q(many, 0.1) >= q(few, 0.1) and q(few, 0.05) >= q(few, 0.3)
@@ -267,7 +267,7 @@ def test_false_discovery_selection_contains_strong_edges(spark):
     x = chain(600, 8, 0.35)
     m = moments.covariance(matrix(spark, x))
     cols = precision.fit_columns(spark, m, 0.05)
-    pairs = precision.all_pairs(spark.range(8).withColumnRenamed("id", "var_id"))
+    pairs = None
     got = {(r["j"], r["k"]) for r in precision.select_edges_fdr(precision.debiased_entries(cols, m, pairs), cols, m.n, 0.1).collect()}
     assert {(i, i + 1) for i in range(7)} <= got and len(got) <= 10
 
