@@ -972,19 +972,19 @@ def w_ablations(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _recovery_matrix(spark: SparkSession, sf_dir: str, members: int) -> SampleMatrix:
-    """Event bins of the first 823 users in standard units, with a dense group planted on every other of the first users: noise coloured to a clique of ``members``."""
-    base = _standard(matrices.event_bins(spark, sf_dir, users=823))
-    theta = np.eye(base.d) + 0.0
+    """300 observations of 823 variables (the published size), a dense group planted on every other of the first ones."""
+    noise = matrices.planted_noise(spark, sf_dir, 300, 823)
+    theta = np.eye(noise.d)
     at = np.arange(0, 2 * members, 2)
-    theta[np.ix_(at, at)] += 0.6 * (1 - np.eye(members))
-    return matrices.coloured(base, theta)
+    theta[np.ix_(at, at)] += 0.7 * (1 - np.eye(members))
+    return matrices.coloured(noise, theta)
 
 
 @query("w_clique_recovery")
 def w_clique_recovery(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Largest cliques of two groups of event bins with planted groups of 12 and 8, by the sketch of the published size and directly; cross-validated penalty."""
+    """Largest cliques of two data sets with planted groups of 8 and 5, by the sketch of the published size and directly; cross-validated penalty."""
     rows = []
-    for group, members in (("larger", 12), ("smaller", 8)):
+    for group, members in (("larger", 8), ("smaller", 5)):
         x = _recovery_matrix(spark, sf_dir, members)
         x = SampleMatrix(x.rows().persist(), "rows")
         lam = precision.lambda_by_cv(x, seed=0, patience=_PATIENCE)
@@ -1000,7 +1000,7 @@ def w_clique_recovery(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "group string, method string, m int, omega int, density double, of_sampled double, of_all double, seconds double")
 
 
-def _dense_graph(spark: SparkSession, sf_dir: str, d: int = 823, clique: int = 60, share: float = 0.4) -> tuple[DataFrame, DataFrame]:
+def _dense_graph(spark: SparkSession, sf_dir: str, d: int = 823, clique: int = 40, share: float = 0.2) -> tuple[DataFrame, DataFrame]:
     """Part keys as vertices, pairs linked by hash with probability ``share``, and a clique on the first keys."""
     parts = _table(spark, sf_dir, "part").select(F.col("p_partkey").alias("v")).orderBy("v").limit(d)
     parts = parts.select((F.row_number().over(Window.orderBy("v")) - 1).cast("long").alias("v"))
@@ -1011,7 +1011,7 @@ def _dense_graph(spark: SparkSession, sf_dir: str, d: int = 823, clique: int = 6
 
 @query("w_clique_time")
 def w_clique_time(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Search time on a dense graph of 823 vertices with a planted clique: the sketch of the published size against all vertices, each by one exact search."""
+    """Search time on a dense graph of 823 vertices with a planted clique: the sketch of the published size against all vertices, each by listing the maximal cliques as printed."""
     edges, vertices = _dense_graph(spark, sf_dir)
     table = [(r["u"], r["v"]) for r in edges.collect()]
     names = sorted(r["v"] for r in vertices.collect())
@@ -1020,8 +1020,8 @@ def w_clique_time(spark: SparkSession, sf_dir: str) -> DataFrame:
         kept = set(draw_values(names, m, 0, "clique"))
         _, adj = search.adjacency(kept, [(u, v) for u, v in table if u in kept and v in kept])
         start = time.perf_counter()
-        best = search.max_clique(adj)
-        rows.append((name, m, len(best), round(len(best) / m, 9), time.perf_counter() - start))
+        best = max(c.bit_count() for c in search.maximal_clique_masks(adj))
+        rows.append((name, m, best, round(best / m, 9), time.perf_counter() - start))
     return spark.createDataFrame(rows, "method string, m int, omega int, density double, seconds double")
 
 

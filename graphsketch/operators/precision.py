@@ -48,7 +48,7 @@ def fit_columns(spark: SparkSession, moments: Moments, lam: float, ids: list[int
             if estimator == "nodewise":
                 yield _columns(at, *(lambda t, s, g: (t, lam, s, g))(*est.nodewise_precision(cov.value, at, lam, **kw)))
             else:
-                theta, taken = est.clime_precision(cov.value, at, lam, **kw)
+                theta, taken = est.clime_precision(cov.value, at, lam)
                 unit = np.zeros_like(theta)
                 unit[at, np.arange(len(at))] = 1
                 yield _columns(at, theta, lam, taken, np.maximum(np.abs(cov.value @ theta - unit).max(axis=0) - lam, 0))

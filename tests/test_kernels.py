@@ -58,11 +58,67 @@ def test_large_penalty_leaves_no_neighbour():
     assert not b.any()
 
 
-def test_constrained_columns_are_feasible_and_not_longer_than_the_inverse():
+def test_constrained_columns_are_optimal():
+    """Against the dual programme of each column, solved as another one: the values meet."""
     _, cov = data()
-    theta, _ = est.clime_precision(cov, np.arange(12), 0.1, max_iter=5000, tol=1e-9)
-    assert np.abs(cov @ theta - np.eye(12)).max() <= 0.1 + 1e-5
-    assert (np.abs(theta).sum(axis=0) <= np.abs(np.linalg.inv(cov)).sum(axis=0) + 1e-6).all()
+    for lam in (0.02, 0.1, 0.3):
+        theta, pivots = est.clime_precision(cov, np.arange(12), lam)
+        assert np.abs(cov @ theta - np.eye(12)).max() <= lam + 1e-9 and (pivots > 0).all()
+        for j in range(12):
+            # a feasible dual point from the non-zero entries and the tight constraints
+            gap = cov @ theta[:, j] - np.eye(12)[j]
+            on, tight = np.flatnonzero(theta[:, j]), np.flatnonzero(np.abs(gap) >= lam - 1e-9)
+            price = np.zeros(12)
+            price[tight] = np.linalg.lstsq(cov[np.ix_(tight, on)].T, -np.sign(theta[on, j]), rcond=None)[0]
+            assert np.abs(cov @ price).max() <= 1 + 1e-7
+            assert np.isclose(-price[j] - lam * np.abs(price).sum(), np.abs(theta[:, j]).sum(), atol=1e-7)
+
+
+def test_least_l1_against_all_vertices():
+    """A linear programme of two variables: the best of all points where constraints or axes meet."""
+    from itertools import combinations
+
+    rng = np.random.default_rng(2)
+    for _ in range(200):
+        a, inside = rng.standard_normal((5, 2)), rng.standard_normal(2)
+        b = a @ inside + rng.random(5) * 0.5
+        lines = [*zip(a, b, strict=True), (np.array([1.0, 0.0]), 0.0), (np.array([0.0, 1.0]), 0.0)]
+        points = [np.linalg.solve(np.stack([p[0], q[0]]), [p[1], q[1]]) for p, q in combinations(lines, 2)]
+        best = min(np.abs(x).sum() for x in points if (a @ x <= b + 1e-9).all())
+        got, _ = est.least_l1(a, b)
+        assert (a @ got <= b + 1e-9).all() and np.isclose(np.abs(got).sum(), best)
+    with np.testing.assert_raises(ValueError):
+        est.least_l1(np.array([[1.0], [-1.0]]), np.array([-1.0, -1.0]))
+
+
+def test_kendall_counts_all_pairs():
+    from graphsketch.operators.moments import kendall
+
+    rng = np.random.default_rng(4)
+    for n in (1, 2, 3, 50, 257):
+        a, b = rng.integers(0, 20, n).astype(float), rng.standard_normal(n).round(1)
+        want = np.mean([np.sign(a[i] - a[j]) * np.sign(b[i] - b[j]) for i in range(n) for j in range(i)]) if n > 1 else 0.0
+        assert np.isclose(kendall(a.tolist(), b.tolist()), want)
+
+
+def test_cliques_and_colours_by_every_method():
+    from graphsketch.functions import search
+
+    rng = np.random.default_rng(6)
+    for p in (0.3, 0.6, 0.8):
+        edges = [(i, j) for i in range(11) for j in range(i) if rng.random() < p]
+        _, adj = search.adjacency(range(11), edges)
+        sizes = {v: max(c.bit_count() for c in search.maximal_clique_masks(adj, variant=v)) for v in ("plain", "pivot", "degeneracy")}
+        assert set(sizes.values()) == {len(search.max_clique(adj))}
+        for k in (2, 3, 4):
+            assert search.colorable_by_subsets(adj, k) == (search.k_coloring(adj, k) is not None)
+        # cliques by their first vertex, the earlier ones excluded, are all maximal cliques once
+        whole = sorted(search.maximal_clique_masks(adj))
+        parts = []
+        for v in range(11):
+            later = sum(1 << w for w in search.bits(adj[v]) if w > v)
+            parts += [c | 1 << v for c in search.maximal_clique_masks([a & adj[v] for a in adj], later, "pivot", adj[v] & ~later)]
+        assert sorted(parts) == whole
 
 
 def test_graphical_lasso_inverse_is_feasible():
