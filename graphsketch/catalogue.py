@@ -982,12 +982,12 @@ def _recovery_matrix(spark: SparkSession, sf_dir: str, members: int) -> SampleMa
 
 @query("w_clique_recovery")
 def w_clique_recovery(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Largest cliques of two data sets with planted groups of 8 and 5, by the sketch of the published size and directly; cross-validated penalty."""
+    """Largest cliques of two data sets with planted groups of 8 and 5, by the sketch of the published size and directly; penalty by its rate."""
     rows = []
     for group, members in (("larger", 8), ("smaller", 5)):
         x = _recovery_matrix(spark, sf_dir, members)
         x = SampleMatrix(x.rows().persist(), "rows")
-        lam = precision.lambda_by_cv(x, seed=0, patience=_PATIENCE)
+        lam = fm.lambda_rate(x.n, x.d, 1.0)
         found = {}
         for name, run in (("sketch", lambda: subgraph.sketch_clique(x, None, 0.24, rule="reported", lam=lam, reps=200)), ("direct", lambda: baselines.direct_clique(x, None, lam=lam, reps=200))):  # noqa: B023
             seconds, result = metrics.timed(run)
