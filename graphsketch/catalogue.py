@@ -349,7 +349,7 @@ def k_screen_edges_tau(spark: SparkSession, sf_dir: str) -> DataFrame:
 _ALPHAS = (0.05, 0.25)
 
 
-@query("k_multiplier_quantile", f"{_FIT}, {sql.DEBIASED}, {sql.quantile(0.05, 200)} SELECT engine, alpha, round(c, 6) AS c FROM (VALUES ('broadcast'), ('rows')) e(engine), (SELECT 0.05 AS alpha, quantile_cont(stat, 0.95) AS c FROM tops UNION ALL SELECT 0.25, quantile_cont(stat, 0.75) FROM tops)")
+@query("k_multiplier_quantile", f"{_FIT}, {sql.DEBIASED}, {sql.quantile(0.05, 200)} SELECT engine, alpha, round(c, 6) AS c FROM (VALUES ('broadcast'), ('rows')) e(engine), (SELECT 0.05::DOUBLE AS alpha, quantile_cont(stat, 0.95) AS c FROM tops UNION ALL SELECT 0.25, quantile_cont(stat, 0.75) FROM tops)")
 def k_multiplier_quantile(spark: SparkSession, sf_dir: str) -> DataFrame:
     x, m, columns = _fitted(spark, sf_dir)
     fitted = precision.dense_columns(columns, m.d)
