@@ -11,6 +11,7 @@ import __spark_entry__ as entry
 
 MOVED = (
     "d_to_class",
+    "d_to_properties",
 )
 
 
