@@ -12,6 +12,7 @@ import __spark_entry__ as entry
 MOVED = (
     "d_to_class",
     "d_to_properties",
+    "s_chain_smallest_eigen",
 )
 
 
