@@ -13,6 +13,7 @@ MOVED = (
     "d_to_class",
     "d_to_properties",
     "s_chain_smallest_eigen",
+    "t_cost_model",
 )
 
 
