@@ -14,6 +14,7 @@ MOVED = (
     "d_to_properties",
     "s_chain_smallest_eigen",
     "t_cost_model",
+    "t_level_plan",
 )
 
 
