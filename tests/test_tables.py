@@ -15,6 +15,7 @@ MOVED = (
     "s_chain_smallest_eigen",
     "t_cost_model",
     "t_level_plan",
+    "t_sample_sizes",
 )
 
 
