@@ -16,6 +16,7 @@ MOVED = (
     "t_cost_model",
     "t_level_plan",
     "t_sample_sizes",
+    "t_theory_bounds",
 )
 
 
