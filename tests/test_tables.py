@@ -17,6 +17,7 @@ MOVED = (
     "t_level_plan",
     "t_sample_sizes",
     "t_theory_bounds",
+    "s_chain_precision",
 )
 
 
