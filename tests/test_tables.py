@@ -19,6 +19,7 @@ MOVED = (
     "t_theory_bounds",
     "s_chain_precision",
     "s_planted_chain_edges",
+    "w_error_table",
 )
 
 
