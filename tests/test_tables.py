@@ -20,6 +20,7 @@ MOVED = (
     "s_chain_precision",
     "s_planted_chain_edges",
     "w_error_table",
+    "w_family_wise_error",
     "w_subgraph_trials",
 )
 
